@@ -1,0 +1,70 @@
+"""Encoding of texts by their space-separated chunks, each distinct chunk once while it is remembered.
+
+The pre-tokenisers' pattern breaks before every single space that stands between non-space characters, so the text
+is the concatenation of its first chunk and of " " + chunk for the others. Texts with a space before white space or
+at the end are encoded whole.
+"""
+
+from __future__ import annotations
+
+import re
+from collections.abc import Callable, Sequence
+from typing import Any
+
+JOINED = re.compile(r" \s| \Z")
+
+
+class Chunks:
+    """``encode`` gives a value for each string of a list; values of at most ``most`` chunks are remembered."""
+
+    def __init__(self, encode: Callable[[list[str]], Sequence[Any]], most: int = 300_000):
+        self.encode, self.most, self.known = encode, most, {}
+
+    def run(self, texts: list[str]) -> list[list[Any]]:
+        """For each text the values of its chunks in order."""
+        known, split, whole, missing = self.known, [], {}, set()
+        for text in texts:
+            if not text:
+                split.append([])
+            elif JOINED.search(text):
+                split.append(None)
+                whole[text] = None
+            else:
+                chunks = text.split(" ")
+                if chunks[0]:
+                    whole[chunks[0]] = None
+                split.append(chunks)
+                missing.update(chunks[1:])
+        missing.difference_update(known)
+        ask = [*whole, *(" " + x for x in missing)]
+        values = self.encode(ask) if ask else []
+        whole = dict(zip(whole, values, strict=False))
+        fresh = dict(zip(missing, values[len(whole) :], strict=True))
+        if fresh:
+            room = self.most - len(known)
+            if room > 0:
+                known.update(list(fresh.items())[:room])
+            get = (lambda x: known[x] if x in known else fresh[x]) if len(fresh) > room else known.__getitem__
+        else:
+            get = known.__getitem__
+        out = []
+        for text, chunks in zip(texts, split, strict=True):
+            if chunks is None:
+                out.append([whole[text]])
+            elif not chunks:
+                out.append([])
+            else:
+                out.append([*([whole[chunks[0]]] if chunks[0] else []), *map(get, chunks[1:])])
+        return out
+
+
+def batches_of(texts: list[str], chars: int = 4_000_000):
+    """Slices (start, stop) of about ``chars`` characters."""
+    start, size = 0, 0
+    for k, text in enumerate(texts):
+        size += len(text)
+        if size >= chars:
+            yield start, k + 1
+            start, size = k + 1, 0
+    if start < len(texts):
+        yield start, len(texts)
