@@ -8,7 +8,9 @@ windows with one anchor form a *run*; rounds then refine:
 
 1. anchor buckets that hold one run only are finished (nothing in them repeats);
 2. buckets whose runs all have the same content are finished (everything in them repeats);
-3. what is left is refined by run content, and one run of each content is refined down to single windows.
+3. of what is left one run of each content goes on: a repeated window has at least half of what surrounds the anchor on
+   its left or on its right, so the side whose bucket at that depth holds nothing else is finished too;
+4. the sides that remain are refined down to single windows.
 
 Every round is a partial aggregation and an equi-join on 64-bit keys, so hot buckets are combined before the shuffle
 and large join groups can be split. No pairs within a bucket are made.
@@ -28,6 +30,7 @@ from .common import Stages, WordHashes, pair_hash
 
 CHUNK = 1 << 20  # symbols handled at once
 SHIFT = np.uint64(22)
+LEFT, RIGHT = 1, 2
 
 
 @dataclass(frozen=True)
@@ -39,6 +42,20 @@ class Ladder:
     anchor: int
     window: int
 
+    @property
+    def half(self) -> int:
+        return (self.window - self.anchor) // 2
+
+
+def pack(start: np.ndarray, offset: np.ndarray, count: np.ndarray, flag: np.ndarray) -> np.ndarray:
+    """Start of a run, offset of its anchor, windows in it (both below 4096) and two bits, in one long."""
+    return start << 26 | offset << 14 | (count - 1) << 2 | flag
+
+
+def unpack(packs: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    x = np.array(packs, np.int64)
+    return x >> 26, x >> 14 & 0xFFF, (x >> 2 & 0xFFF) + 1, x & 3
+
 
 def symbols(data: bytes, ladder: Ladder, hashes: WordHashes | None) -> np.ndarray:
     return np.frombuffer(data, np.uint8) if ladder.unit == "bytes" else hashes.array(data.split())
@@ -64,9 +81,10 @@ def base_ids(sym: np.ndarray, ladder: Ladder) -> np.ndarray:
 
 
 def runs_of(sym: np.ndarray, ends: np.ndarray, ladder: Ladder) -> tuple[np.ndarray, ...]:
-    """Start, windows in it, anchor bucket and content of every run; ``ends``: where each piece in ``sym`` ends."""
+    """Start, windows, anchor offset, anchor bucket, content and the buckets of either side of every run; ``ends``: where each piece in ``sym`` ends."""
     anchors, depth = deepen(base_ids(sym, ladder), ladder.base, ladder.anchor)
-    wide, _ = deepen(anchors, depth, ladder.window)
+    sides, depth = deepen(anchors, depth, ladder.anchor + ladder.half)
+    wide, _ = deepen(sides, depth, ladder.window)
     n = len(sym) - ladder.window + 1
     span = ladder.window - ladder.anchor + 1
     low = (pair_hash(anchors, anchors) >> SHIFT << SHIFT) | np.arange(len(anchors), dtype=np.uint64)
@@ -81,12 +99,14 @@ def runs_of(sym: np.ndarray, ends: np.ndarray, ladder: Ladder) -> tuple[np.ndarr
     room = np.repeat(ends, ends - starts)[:n]
     idx = np.flatnonzero(np.arange(n) + ladder.window <= room)
     if not len(idx):
-        return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.uint64),) * 2
+        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 4
     own = at[idx]
     new = np.flatnonzero(np.concatenate(([True], (own[1:] != own[:-1]) | (idx[1:] != idx[:-1] + 1))))
     first, count = idx[new], np.diff(np.concatenate((new, [len(idx)])))
     content = pair_hash(pair_hash(wide[first], wide[first + count - 1]), count.astype(np.uint64))
-    return first, count, anchors[own[new]], content
+    anchor = own[new]
+    left, right = sides[np.maximum(anchor - ladder.half, 0)], sides[np.minimum(anchor, len(sides) - 1)]
+    return first, count, anchor - first, anchors[anchor], content, left, right
 
 
 def emit_runs(ladder: Ladder):
@@ -116,26 +136,25 @@ def table(held: list[tuple[int, np.ndarray]], ladder: Ladder) -> Iterator[pa.Rec
     for piece in [*pieces, None]:
         if group and (piece is None or size + len(piece[2]) > 2 * CHUNK):
             ends = np.cumsum([len(x) for _, _, x in group])
-            first, count, bucket, content = runs_of(np.concatenate([x for _, _, x in group]), ends, ladder)
+            first, *rest = runs_of(np.concatenate([x for _, _, x in group]), ends, ladder)
             of = np.searchsorted(ends, first, "right")
             move = np.array([b for _, b, _ in group]) - np.concatenate(([0], ends[:-1]))
-            found.append((np.array([k for k, _, _ in group])[of], first + move[of], count, bucket, content))
+            found.append((np.array([k for k, _, _ in group])[of], first + move[of], *rest))
             group, size = [], 0
         if piece is not None:
             group.append(piece)
             size += len(piece[2])
-    doc, start, count, bucket, content = (np.concatenate(x) for x in zip(*found, strict=True))
+    doc, start, count, offset, bucket, content, left, right = (np.concatenate(x) for x in zip(*found, strict=True))
     order = np.lexsort((start, content, bucket, doc))
     same = np.concatenate(([False], (doc[order][1:] == doc[order][:-1]) & (bucket[order][1:] == bucket[order][:-1]) & (content[order][1:] == content[order][:-1])))
     again = np.empty(len(order), bool)
     again[order] = same
     ids = pa.array([x for x, _ in held], pa.int64()).take(pa.array(doc))
-    packed = start << 17 | (count - 1) << 1 | again
-    yield pa.RecordBatch.from_arrays([ids, pa.array(bucket.view(np.int64)), pa.array(content.view(np.int64)), pa.array(packed)], names=["doc_id", "bucket", "content", "packed"])
+    yield pa.RecordBatch.from_arrays([ids, *(pa.array(x.view(np.int64)) for x in (bucket, content, left, right)), pa.array(pack(start, offset, count, again.astype(np.int64)))], names=["doc_id", "bucket", "content", "left", "right", "packed"])
 
 
 def emit_windows(ladder: Ladder):
-    """Single windows of the runs asked for: anchor bucket, window bucket, start, and whether the document has it before."""
+    """Single windows of the sides asked for: anchor bucket, window bucket, start, and whether the document has it before."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -146,8 +165,10 @@ def emit_windows(ladder: Ladder):
                     continue
                 sym = symbols(data, ladder, hashes)
                 wide, _ = deepen(base_ids(sym, ladder), ladder.base, ladder.window)
-                packed = np.array(packs, np.int64)
-                start, count = packed >> 17, (packed >> 1 & 0xFFFF) + 1
+                start, offset, count, side = unpack(packs)
+                on_left = np.clip(offset - ladder.half + 1, 0, count)  # the first windows of a run reach far to the left
+                skip = np.where(side & LEFT, 0, on_left)
+                start, count = start + skip, np.where(side & RIGHT, count, on_left) - skip
                 keep = start + count <= len(wide)
                 start, count, bucket = start[keep], count[keep], np.array(buckets, np.int64)[keep]
                 at = np.repeat(start - np.concatenate(([0], np.cumsum(count)[:-1])), count) + np.arange(count.sum())
@@ -155,7 +176,7 @@ def emit_windows(ladder: Ladder):
                 order = np.lexsort((at, own))
                 again = np.empty(len(at), bool)
                 again[order] = np.concatenate(([False], own[order][1:] == own[order][:-1]))[: len(at)]
-                out.append((doc, np.repeat(bucket, count), own.view(np.int64), at << 17 | again))
+                out.append((doc, np.repeat(bucket, count), own.view(np.int64), pack(at, np.int64(0), np.int64(1), again.astype(np.int64))))
             if out:
                 ids = pa.array([x[0] for x in out], pa.int64()).take(pa.array(np.repeat(np.arange(len(out)), [len(x[1]) for x in out])))
                 yield pa.RecordBatch.from_arrays([ids, *(pa.array(np.concatenate([x[i] for x in out])) for i in (1, 2, 3))], names=["doc_id", "bucket", "content", "packed"])
@@ -164,10 +185,11 @@ def emit_windows(ladder: Ladder):
 
 
 ROW = "doc_id long, bucket long, content long, packed long"
+RUN_ROW = "doc_id long, bucket long, content long, left long, right long, packed long"
 
 
 def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool, name: str) -> tuple[DataFrame, Stages]:
-    """Runs of repeated windows as ``doc_id, packed`` (start << 17 | windows - 1 << 1 | flag).
+    """Runs of repeated windows as ``doc_id, packed`` (see :func:`pack`).
 
     ``data``: doc_id and bytes. With ``earlier`` only windows are returned whose content also starts in a smaller doc_id
     or earlier in the same document; otherwise all whose content also starts anywhere else.
@@ -176,17 +198,23 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
     again = F.col("packed").bitwiseAND(1) == 1
     hit = (lambda first, _: (first < F.col("doc_id")) | again) if earlier else (lambda _, n: n > 1)
 
-    runs = stages.write(data.mapInArrow(emit_runs(ladder), ROW), "runs")
+    runs = stages.write(data.mapInArrow(emit_runs(ladder), RUN_ROW), "runs")
     shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("content").alias("lo"), F.max("content").alias("hi"), F.min("doc_id").alias("d0")).filter("n > 1")
     multi = stages.write(runs.join(shared, "bucket"), "multi")
     stages.drop("runs")
     whole = multi.filter(F.col("lo") == F.col("hi")).filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
 
-    mixed = multi.filter(F.col("lo") != F.col("hi")).select("doc_id", "bucket", "content", "packed")
+    mixed = multi.filter(F.col("lo") != F.col("hi")).drop("n", "lo", "hi", "d0")
     by_content = mixed.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0"))
-    mixed = mixed.join(by_content, ["bucket", "content"])
+    mixed = stages.write(mixed.join(by_content, ["bucket", "content"]), "mixed")
     copies = mixed.filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
-    ask = mixed.filter((F.col("d0") == F.col("doc_id")) & ~again).groupBy("doc_id").agg(F.collect_list(F.struct("bucket", "packed")).alias("ask"))
+    single = mixed.filter((F.col("d0") == F.col("doc_id")) & ~again)
+    for side, bit in (("left", LEFT), ("right", RIGHT)):
+        common = single.groupBy("bucket", side).agg(F.count(F.lit(1)).alias("n_side")).filter("n_side > 1").select("bucket", side, F.lit(bit).alias(f"on_{side}"))
+        single = single.join(common, ["bucket", side], "left")
+    sides = F.coalesce("on_left", F.lit(0)) + F.coalesce("on_right", F.lit(0))
+    told = single.filter(sides > 0).select("doc_id", "bucket", (F.shiftleft(F.shiftright("packed", 2), 2) + sides).alias("packed"))
+    ask = told.groupBy("doc_id").agg(F.collect_list(F.struct("bucket", "packed")).alias("ask"))
     asked = data.join(ask, "doc_id", "left").select("doc_id", "data", F.col("ask.bucket").alias("b"), F.col("ask.packed").alias("p"))
     windows = stages.write(asked.mapInArrow(emit_windows(ladder), ROW), "windows")
     by_window = windows.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0")).filter("n > 1")
@@ -198,8 +226,8 @@ def covered(packs: list[int] | None, n: int, window: int) -> np.ndarray:
     """Which of ``n`` symbols a repeated window covers; what lies outside the sequence is ignored."""
     if not packs:
         return np.zeros(n, bool)
-    packed = np.array(packs, np.int64)
-    start, end = packed >> 17, (packed >> 17) + (packed >> 1 & 0xFFFF) + window
+    start, _, count, _ = unpack(packs)
+    end = start + count - 1 + window
     ok = end <= n
     edge = np.zeros(n + 1, np.int64)
     np.add.at(edge, start[ok], 1)

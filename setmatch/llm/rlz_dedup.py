@@ -22,14 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .anchors import Ladder, repeated
+from .anchors import Ladder, repeated, unpack
 from .common import bytes_of
 
 
 def factors(packs: list[int] | None, n: int, window: int) -> list[tuple[int, int, bool]]:
     """The parse of ``n`` words: (start, end, copied); literals between two factors are one entry."""
-    packed = np.unique(np.array(packs or [], np.int64) >> 1)
-    start, last = packed >> 16, (packed >> 16) + (packed & 0xFFFF)
+    start, _, count, _ = unpack(packs or [])
+    last = start + count - 1
     spans: list[list[int]] = []
     for a, b in sorted(zip(start.tolist(), last.tolist(), strict=True)):
         if b + window > n:
