@@ -8,9 +8,10 @@ windows with one anchor form a *run*; rounds then refine:
 
 1. anchor buckets that hold one run only are finished (nothing in them repeats);
 2. buckets whose runs all have the same content are finished (everything in them repeats);
-3. of what is left one run of each content goes on: a repeated window has at least half of what surrounds the anchor on
-   its left or on its right, so the side whose bucket at that depth holds nothing else is finished too;
-4. the sides that remain are refined down to single windows.
+3. of what is left one run of each content goes on, cut into *blocks* of neighbouring windows (by their distance from
+   the anchor, so equal windows fall into equal blocks); a block's bucket is what all its windows share, its content all
+   they span, and rules 1 and 2 hold for it again;
+4. one block of each content that is still undecided is refined to single windows.
 
 Every round is a partial aggregation and an equi-join on 64-bit keys, so hot buckets are combined before the shuffle
 and large join groups can be split. No pairs within a bucket are made.
@@ -30,25 +31,26 @@ from .common import Stages, WordHashes, pair_hash
 
 CHUNK = 1 << 20  # symbols handled at once
 SHIFT = np.uint64(22)
-LEFT, RIGHT = 1, 2
 
 
 @dataclass(frozen=True)
 class Ladder:
-    """unit: bytes or words; base: symbols in the first identifiers; anchor: symbols in an anchor-gram; window: symbols in a window."""
+    """unit: bytes or words; base: symbols in the first identifiers; anchor: symbols in an anchor-gram; window: symbols in a window; block: windows in a block."""
 
     unit: str
     base: int
     anchor: int
     window: int
+    block: int
 
     @property
-    def half(self) -> int:
-        return (self.window - self.anchor) // 2
+    def core(self) -> int:
+        """Symbols that all windows of a block share."""
+        return self.window - self.block + 1
 
 
 def pack(start: np.ndarray, offset: np.ndarray, count: np.ndarray, flag: np.ndarray) -> np.ndarray:
-    """Start of a run, offset of its anchor, windows in it (both below 4096) and two bits, in one long."""
+    """Start of a run, offset of its anchor, windows in it (both below 4096) and a flag, in one long."""
     return start << 26 | offset << 14 | (count - 1) << 2 | flag
 
 
@@ -81,10 +83,9 @@ def base_ids(sym: np.ndarray, ladder: Ladder) -> np.ndarray:
 
 
 def runs_of(sym: np.ndarray, ends: np.ndarray, ladder: Ladder) -> tuple[np.ndarray, ...]:
-    """Start, windows, anchor offset, anchor bucket, content and the buckets of either side of every run; ``ends``: where each piece in ``sym`` ends."""
+    """Start, windows, anchor offset, anchor bucket and content of every run; ``ends``: where each piece in ``sym`` ends."""
     anchors, depth = deepen(base_ids(sym, ladder), ladder.base, ladder.anchor)
-    sides, depth = deepen(anchors, depth, ladder.anchor + ladder.half)
-    wide, _ = deepen(sides, depth, ladder.window)
+    wide, _ = deepen(anchors, depth, ladder.window)
     n = len(sym) - ladder.window + 1
     span = ladder.window - ladder.anchor + 1
     low = (pair_hash(anchors, anchors) >> SHIFT << SHIFT) | np.arange(len(anchors), dtype=np.uint64)
@@ -99,14 +100,13 @@ def runs_of(sym: np.ndarray, ends: np.ndarray, ladder: Ladder) -> tuple[np.ndarr
     room = np.repeat(ends, ends - starts)[:n]
     idx = np.flatnonzero(np.arange(n) + ladder.window <= room)
     if not len(idx):
-        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 4
+        return (np.zeros(0, np.int64),) * 3 + (np.zeros(0, np.uint64),) * 2
     own = at[idx]
     new = np.flatnonzero(np.concatenate(([True], (own[1:] != own[:-1]) | (idx[1:] != idx[:-1] + 1))))
     first, count = idx[new], np.diff(np.concatenate((new, [len(idx)])))
     content = pair_hash(pair_hash(wide[first], wide[first + count - 1]), count.astype(np.uint64))
     anchor = own[new]
-    left, right = sides[np.maximum(anchor - ladder.half, 0)], sides[np.minimum(anchor, len(sides) - 1)]
-    return first, count, anchor - first, anchors[anchor], content, left, right
+    return first, count, anchor - first, anchors[anchor], content
 
 
 def emit_runs(ladder: Ladder):
@@ -144,17 +144,47 @@ def table(held: list[tuple[int, np.ndarray]], ladder: Ladder) -> Iterator[pa.Rec
         if piece is not None:
             group.append(piece)
             size += len(piece[2])
-    doc, start, count, offset, bucket, content, left, right = (np.concatenate(x) for x in zip(*found, strict=True))
+    doc, start, count, offset, bucket, content = (np.concatenate(x) for x in zip(*found, strict=True))
     order = np.lexsort((start, content, bucket, doc))
     same = np.concatenate(([False], (doc[order][1:] == doc[order][:-1]) & (bucket[order][1:] == bucket[order][:-1]) & (content[order][1:] == content[order][:-1])))
     again = np.empty(len(order), bool)
     again[order] = same
     ids = pa.array([x for x, _ in held], pa.int64()).take(pa.array(doc))
-    yield pa.RecordBatch.from_arrays([ids, *(pa.array(x.view(np.int64)) for x in (bucket, content, left, right)), pa.array(pack(start, offset, count, again.astype(np.int64)))], names=["doc_id", "bucket", "content", "left", "right", "packed"])
+    yield pa.RecordBatch.from_arrays([ids, *(pa.array(x.view(np.int64)) for x in (bucket, content)), pa.array(pack(start, offset, count, again.astype(np.int64)))], names=["doc_id", "bucket", "content", "packed"])
+
+
+def blocks_of(sym: np.ndarray, bucket: np.ndarray, packs: list[int], ladder: Ladder) -> tuple[np.ndarray, ...]:
+    """Bucket, content, start, anchor offset and windows of the blocks of some runs of one document."""
+    core, depth = deepen(base_ids(sym, ladder), ladder.base, ladder.core)
+    wide, _ = deepen(core, depth, ladder.window)
+    start, offset, count, _ = unpack(packs)
+    low = np.maximum(offset - count + 1, 0) // ladder.block
+    n = offset // ladder.block - low + 1
+    run = np.repeat(np.arange(len(n)), n)
+    j = low[run] + np.arange(len(run)) - np.repeat(np.cumsum(n) - n, n)
+    top = np.minimum(offset[run], (j + 1) * ladder.block - 1)
+    end = np.maximum(offset[run] - count[run] + 1, j * ladder.block)
+    at, windows = start[run] + offset[run] - top, top - end + 1
+    shared = start[run] + offset[run] - j * ladder.block
+    ok = (at + windows <= len(wide)) & (shared < len(core))
+    run, j, at, windows, shared, top = (x[ok] for x in (run, j, at, windows, shared, top))
+    inner = pair_hash(pair_hash(bucket[run], core[shared]), j.astype(np.uint64))
+    return inner, pair_hash(pair_hash(wide[at], wide[at + windows - 1]), (windows << 12 | top).astype(np.uint64)), at, top, windows
+
+
+def windows_of(sym: np.ndarray, bucket: np.ndarray, packs: list[int], ladder: Ladder) -> tuple[np.ndarray, ...]:
+    """Bucket, content, start, offset and count (0 and 1) of the single windows of some blocks of one document."""
+    wide, _ = deepen(base_ids(sym, ladder), ladder.base, ladder.core)
+    wide, _ = deepen(wide, ladder.core, ladder.window)
+    start, _, count, _ = unpack(packs)
+    ok = start + count <= len(wide)
+    start, count, bucket = start[ok], count[ok], bucket[ok]
+    at = np.arange(count.sum()) + np.repeat(start - (np.cumsum(count) - count), count)
+    return np.repeat(bucket, count), wide[at], at, np.zeros_like(at), np.ones_like(at)
 
 
-def emit_windows(ladder: Ladder):
-    """Single windows of the sides asked for: anchor bucket, window bucket, start, and whether the document has it before."""
+def emit_finer(ladder: Ladder, refine):
+    """Rows of the parts that ``refine`` makes of the rows asked for, with the flag that the document has them before."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
@@ -163,20 +193,11 @@ def emit_windows(ladder: Ladder):
             for doc, data, buckets, packs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if not packs:
                     continue
-                sym = symbols(data, ladder, hashes)
-                wide, _ = deepen(base_ids(sym, ladder), ladder.base, ladder.window)
-                start, offset, count, side = unpack(packs)
-                on_left = np.clip(offset - ladder.half + 1, 0, count)  # the first windows of a run reach far to the left
-                skip = np.where(side & LEFT, 0, on_left)
-                start, count = start + skip, np.where(side & RIGHT, count, on_left) - skip
-                keep = start + count <= len(wide)
-                start, count, bucket = start[keep], count[keep], np.array(buckets, np.int64)[keep]
-                at = np.repeat(start - np.concatenate(([0], np.cumsum(count)[:-1])), count) + np.arange(count.sum())
-                own = wide[at]
-                order = np.lexsort((at, own))
-                again = np.empty(len(at), bool)
-                again[order] = np.concatenate(([False], own[order][1:] == own[order][:-1]))[: len(at)]
-                out.append((doc, np.repeat(bucket, count), own.view(np.int64), pack(at, np.int64(0), np.int64(1), again.astype(np.int64))))
+                bucket, content, at, offset, count = refine(symbols(data, ladder, hashes), np.array(buckets, np.int64).view(np.uint64), packs, ladder)
+                order = np.lexsort((at, content, bucket))
+                again = np.empty(len(at), np.int64)
+                again[order] = np.concatenate(([False], (content[order][1:] == content[order][:-1]) & (bucket[order][1:] == bucket[order][:-1])))[: len(at)]
+                out.append((doc, bucket.view(np.int64), content.view(np.int64), pack(at, offset, count, again)))
             if out:
                 ids = pa.array([x[0] for x in out], pa.int64()).take(pa.array(np.repeat(np.arange(len(out)), [len(x[1]) for x in out])))
                 yield pa.RecordBatch.from_arrays([ids, *(pa.array(np.concatenate([x[i] for x in out])) for i in (1, 2, 3))], names=["doc_id", "bucket", "content", "packed"])
@@ -185,7 +206,6 @@ def emit_windows(ladder: Ladder):
 
 
 ROW = "doc_id long, bucket long, content long, packed long"
-RUN_ROW = "doc_id long, bucket long, content long, left long, right long, packed long"
 
 
 def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool, name: str) -> tuple[DataFrame, Stages]:
@@ -198,28 +218,31 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
     again = F.col("packed").bitwiseAND(1) == 1
     hit = (lambda first, _: (first < F.col("doc_id")) | again) if earlier else (lambda _, n: n > 1)
 
-    runs = stages.write(data.mapInArrow(emit_runs(ladder), RUN_ROW), "runs")
-    shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.min("content").alias("lo"), F.max("content").alias("hi"), F.min("doc_id").alias("d0")).filter("n > 1")
+    def settle(rows: DataFrame, name: str) -> tuple[DataFrame, DataFrame]:
+        """What is found at this level, and one row of each content in the buckets that hold several."""
+        contents = rows.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0"))
+        several = contents.groupBy("bucket").agg(F.count(F.lit(1)).alias("contents"))
+        told = stages.write(rows.join(contents.join(several, "bucket").filter("n > 1 or contents > 1"), ["bucket", "content"]), name)
+        found = told.filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
+        return found, told.filter((F.col("contents") > 1) & (F.col("d0") == F.col("doc_id")) & ~again).select("doc_id", "bucket", "packed")
+
+    def finer(rows: DataFrame, refine, name: str) -> DataFrame:
+        ask = rows.groupBy("doc_id").agg(F.collect_list(F.struct("bucket", "packed")).alias("ask"))
+        asked = data.join(ask, "doc_id", "left").select("doc_id", "data", F.col("ask.bucket").alias("b"), F.col("ask.packed").alias("p"))
+        return stages.write(asked.mapInArrow(emit_finer(ladder, refine), ROW), name)
+
+    runs = stages.write(data.mapInArrow(emit_runs(ladder), ROW), "runs")
+    shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("bucket")
     multi = stages.write(runs.join(shared, "bucket"), "multi")
     stages.drop("runs")
-    whole = multi.filter(F.col("lo") == F.col("hi")).filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
-
-    mixed = multi.filter(F.col("lo") != F.col("hi")).drop("n", "lo", "hi", "d0")
-    by_content = mixed.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0"))
-    mixed = stages.write(mixed.join(by_content, ["bucket", "content"]), "mixed")
-    copies = mixed.filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
-    single = mixed.filter((F.col("d0") == F.col("doc_id")) & ~again)
-    for side, bit in (("left", LEFT), ("right", RIGHT)):
-        common = single.groupBy("bucket", side).agg(F.count(F.lit(1)).alias("n_side")).filter("n_side > 1").select("bucket", side, F.lit(bit).alias(f"on_{side}"))
-        single = single.join(common, ["bucket", side], "left")
-    sides = F.coalesce("on_left", F.lit(0)) + F.coalesce("on_right", F.lit(0))
-    told = single.filter(sides > 0).select("doc_id", "bucket", (F.shiftleft(F.shiftright("packed", 2), 2) + sides).alias("packed"))
-    ask = told.groupBy("doc_id").agg(F.collect_list(F.struct("bucket", "packed")).alias("ask"))
-    asked = data.join(ask, "doc_id", "left").select("doc_id", "data", F.col("ask.bucket").alias("b"), F.col("ask.packed").alias("p"))
-    windows = stages.write(asked.mapInArrow(emit_windows(ladder), ROW), "windows")
+    in_runs, undecided = settle(multi, "told-runs")
+    stages.drop("multi")
+    in_blocks, undecided = settle(finer(undecided, blocks_of, "blocks"), "told-blocks")
+    stages.drop("blocks")
+    windows = finer(undecided, windows_of, "windows")
     by_window = windows.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0")).filter("n > 1")
     single = windows.join(by_window, ["bucket", "content"]).filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
-    return whole.unionByName(copies).unionByName(single), stages
+    return in_runs.unionByName(in_blocks).unionByName(single), stages
 
 
 def covered(packs: list[int] | None, n: int, window: int) -> np.ndarray:

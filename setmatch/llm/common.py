@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -49,7 +50,11 @@ class Stages:
         self.spark, self.root = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
     def write(self, df: DataFrame, name: str) -> DataFrame:
+        """Writes and reads again; shuffle files that only earlier plans used are given back (Spark frees them on collection)."""
         df.write.mode("overwrite").option("compression", "zstd").parquet(f"{self.root}/{name}")
+        del df
+        gc.collect()
+        self.spark._jvm.System.gc()
         return self.read(name)
 
     def read(self, name: str) -> DataFrame:

@@ -71,6 +71,6 @@ SCHEMA = "doc_id long, n_words long, n_removed long, kept_sha256 string"
 def remove_copied(spark: SparkSession, docs: DataFrame, window: int = 20, anchor: int = 4, texts: bool = False) -> DataFrame:
     """One row per document; with ``texts`` also the kept words and the factors copied from earlier text."""
     data = bytes_of(docs)
-    found, _ = repeated(spark, data, Ladder("words", 1, anchor, window), earlier=True, name="rlz")
+    found, _ = repeated(spark, data, Ladder("words", 1, anchor, window, 4), earlier=True, name="rlz")
     lists = found.groupBy("doc_id").agg(F.collect_list("packed").alias("packs"))
     return data.join(lists, "doc_id", "left").select("doc_id", "data", "packs").mapInArrow(report(window, texts), SCHEMA + (", kept string, factors array<struct<start: long, end: long>>" if texts else ""))

@@ -50,6 +50,6 @@ SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 s
 def remove_repeats(spark: SparkSession, docs: DataFrame, window: int = 200, anchor: int = 32, texts: bool = False) -> DataFrame:
     """One row per document; with ``texts`` also the kept bytes and the removed spans. ``window`` >= ``anchor`` >= 8."""
     data = bytes_of(docs)
-    found, _ = repeated(spark, data, Ladder("bytes", 8, anchor, window), earlier=False, name="suffix")
+    found, _ = repeated(spark, data, Ladder("bytes", 8, anchor, window, 16), earlier=False, name="suffix")
     lists = found.groupBy("doc_id").agg(F.collect_list("packed").alias("packs"))
     return data.join(lists, "doc_id", "left").select("doc_id", "data", "packs").mapInArrow(report(window, texts), SCHEMA + (", kept binary, spans array<struct<start: long, end: long>>" if texts else ""))
