@@ -222,7 +222,8 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
         """What is found at this level, and one row of each content in the buckets that hold several."""
         contents = rows.groupBy("bucket", "content").agg(F.count(F.lit(1)).alias("n"), F.min("doc_id").alias("d0"))
         several = contents.groupBy("bucket").agg(F.count(F.lit(1)).alias("contents"))
-        told = stages.write(rows.join(contents.join(several, "bucket").filter("n > 1 or contents > 1"), ["bucket", "content"]), name)
+        judged = stages.write(contents.join(several, "bucket").filter("n > 1 or contents > 1"), f"{name}-judged")
+        told = stages.write(rows.join(judged, ["bucket", "content"]), name)
         found = told.filter(hit(F.col("d0"), F.col("n"))).select("doc_id", "packed")
         return found, told.filter((F.col("contents") > 1) & (F.col("d0") == F.col("doc_id")) & ~again).select("doc_id", "bucket", "packed")
 
@@ -232,7 +233,8 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
         return stages.write(asked.mapInArrow(emit_finer(ladder, refine), ROW), name)
 
     runs = stages.write(data.mapInArrow(emit_runs(ladder), ROW), "runs")
-    shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("bucket")
+    # Written, so that the join deals its rows anew and large buckets can be split, which an aggregation above would forbid.
+    shared = stages.write(runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("bucket"), "shared")
     multi = stages.write(runs.join(shared, "bucket"), "multi")
     stages.drop("runs")
     in_runs, undecided = settle(multi, "told-runs")
