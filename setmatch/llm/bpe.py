@@ -187,6 +187,16 @@ class Bpe:
         known = self.encode_pieces(list(set(chain.from_iterable(split))))
         return [known[s[0]] if len(s) == 1 else tuple(chain.from_iterable(map(known.__getitem__, s))) for s in split]
 
+    def encode_chunks(self, chunks: list[str]) -> list[tuple[int, ...]]:
+        """Ids of " " + chunk for many chunks: split as one text, in which only a chunk's first piece begins with a space."""
+        pieces = [x.encode() for x in self.pattern.findall(" " + " ".join(chunks))]
+        starts = [k for k, x in enumerate(pieces) if x[0] == 32]
+        if len(starts) != len(chunks):
+            return self.encode([" " + x for x in chunks])
+        known = self.encode_pieces(list(set(pieces)))
+        ids = list(map(known.__getitem__, pieces))
+        return [ids[a] if b == a + 1 else tuple(chain.from_iterable(ids[a:b])) for a, b in zip(starts, [*starts[1:], len(ids)], strict=True)]
+
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.tokens.__getitem__, ids))
 
@@ -194,7 +204,8 @@ class Bpe:
 def emit(path: str, pattern: str, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = Bpe(path, pattern)
-        chunks = Chunks(lambda texts: [(x, " ".join(map(str, x))) for x in bpe.encode(texts)])
+        told = lambda many: [(x, " ".join(map(str, x))) for x in many]
+        chunks = Chunks(lambda texts: told(bpe.encode(texts)), lambda texts: told(bpe.encode_chunks(texts)))
         for batch in batches:
             docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for a, b in batches_of(texts, 2_000_000):

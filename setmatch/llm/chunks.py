@@ -9,16 +9,17 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable, Sequence
+from itertools import islice
 from typing import Any
 
 JOINED = re.compile(r" \s| \Z")
 
 
 class Chunks:
-    """``encode`` gives a value for each string of a list; values of at most ``most`` chunks are remembered."""
+    """``encode`` gives a value for each string of a list, ``encode_chunks`` for each " " + chunk; values of at most ``most`` chunks are remembered."""
 
-    def __init__(self, encode: Callable[[list[str]], Sequence[Any]], most: int = 300_000):
-        self.encode, self.most, self.known = encode, most, {}
+    def __init__(self, encode: Callable[[list[str]], Sequence[Any]], encode_chunks: Callable[[list[str]], Sequence[Any]], most: int = 300_000):
+        self.encode, self.encode_chunks, self.most, self.known = encode, encode_chunks, most, {}
 
     def run(self, texts: list[str]) -> list[list[Any]]:
         """For each text the values of its chunks in order."""
@@ -36,17 +37,11 @@ class Chunks:
                 split.append(chunks)
                 missing.update(chunks[1:])
         missing.difference_update(known)
-        ask = [*whole, *(" " + x for x in missing)]
-        values = self.encode(ask) if ask else []
-        whole = dict(zip(whole, values, strict=False))
-        fresh = dict(zip(missing, values[len(whole) :], strict=True))
-        if fresh:
-            room = self.most - len(known)
-            if room > 0:
-                known.update(list(fresh.items())[:room])
-            get = (lambda x: known[x] if x in known else fresh[x]) if len(fresh) > room else known.__getitem__
-        else:
-            get = known.__getitem__
+        whole = dict(zip(whole, self.encode([*whole]), strict=True)) if whole else whole
+        fresh = dict(zip(missing, self.encode_chunks([*missing]), strict=True)) if missing else {}
+        room = max(self.most - len(known), 0)
+        known.update(fresh)
+        get = known.__getitem__
         out = []
         for text, chunks in zip(texts, split, strict=True):
             if chunks is None:
@@ -55,6 +50,8 @@ class Chunks:
                 out.append([])
             else:
                 out.append([*([whole[chunks[0]]] if chunks[0] else []), *map(get, chunks[1:])])
+        for chunk in islice(fresh, room, None):
+            del known[chunk]
         return out
 
 

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import struct
 import zlib
+from functools import cached_property
 
 import numpy as np
 
@@ -40,19 +41,24 @@ class Table:
         self.symbols = np.frombuffer(raw, "<u4", n, 5)
         self.share = np.frombuffer(raw, "<u4", n, 5 + 4 * n).astype(np.uint64)
         self.below = np.cumsum(self.share) - self.share
-        self._slots = None
 
-    @property
+    @cached_property
     def slots(self) -> np.ndarray:
-        if self._slots is None:
-            self._slots = np.repeat(np.arange(len(self.share), dtype=np.uint32), self.share.astype(np.int64))
-        return self._slots
+        """The symbol's place in the table for each of the 2**precision slots."""
+        return np.repeat(np.arange(len(self.share), dtype=np.uint32), self.share.astype(np.int64))
+
+    @cached_property
+    def places(self) -> np.ndarray:
+        """The place in the table of each symbol."""
+        out = np.zeros(int(self.symbols[-1]) + 1 if len(self.symbols) else 1, np.uint32)
+        out[self.symbols] = np.arange(len(self.symbols), dtype=np.uint32)
+        return out
 
 
 def encode_block(docs: list[tuple[int, np.ndarray]], table: Table) -> bytes:
     """One block with the ids of whole documents; ``docs`` are (doc_id, ids)."""
     ids = np.concatenate([x for _, x in docs]) if docs else np.zeros(0, np.uint32)
-    at = np.searchsorted(table.symbols, ids)
+    at = table.places[ids]
     share, below = table.share[at], table.below[at]
     full = share << np.uint64(63 - table.precision)
     shift = np.uint64(table.precision)

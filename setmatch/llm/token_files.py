@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 from .chunks import Chunks, batches_of
 from .rans import Table, decode_block, encode_block, frequency_table
 
+SPACE = "\u0120"  # how the vocabulary file writes a space
 NULL_ID = -(1 << 63)
 BLOCK, GROUP = 1 << 20, 1 << 23  # tokens in a block and in a group, before whole documents
 
@@ -36,12 +37,26 @@ def chunk_encoder(path: str) -> Chunks:
     tokenizer.encode_special_tokens = True
 
     def encode(texts: list[str]) -> list[bytes]:
+        return [np.array(x.ids, "<u4").tobytes() for x in tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    opens = np.zeros(tokenizer.get_vocab_size() + 1, bool)  # tokens that begin with the space before a chunk
+    opens[[i for token, i in tokenizer.get_vocab().items() if token.startswith(SPACE)]] = True
+
+    def encode_chunks(chunks: list[str]) -> list[bytes]:
+        """Many chunks in one text: a chunk begins where a token begins with a space, and holds no other."""
         out: list[bytes] = []
-        for at in range(0, len(texts), 20_000):
-            out += [np.array(x.ids, "<u4").tobytes() for x in tokenizer.encode_batch_fast(texts[at : at + 20_000], add_special_tokens=False)]
+        for at in range(0, len(chunks), 2000):
+            own = chunks[at : at + 2000]
+            ids = np.array(tokenizer.encode_batch_fast([" " + " ".join(own)], add_special_tokens=False)[0].ids, "<u4")
+            starts = np.flatnonzero(opens[ids])
+            if len(starts) != len(own):  # a chunk that is empty or holds white space of another kind
+                out += encode([" " + x for x in own])
+                continue
+            raw, ends = ids.tobytes(), [*(4 * starts[1:]).tolist(), 4 * len(ids)]
+            out += [raw[a:b] for a, b in zip((4 * starts).tolist(), ends, strict=True)]
         return out
 
-    return Chunks(encode)
+    return Chunks(encode, encode_chunks, most=700_000)
 
 
 def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[int, bytes, list[bytes]]:
