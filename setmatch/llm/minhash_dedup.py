@@ -8,8 +8,9 @@ missed with probability (P[at least two of ``rows`` symbols differ]) ** chunks,
 
 Sets that are equal are joined first, by two 64-bit hashes of the whole set, and only one document of each goes on.
 Within an index entry nobody is paired with everybody: each round links the members to a pivot and checks those links
-on the full sets. What a pivot leaves apart is then paired across components only, so no link between different texts
-that share an entry is lost, and links that connect nothing new are not made.
+on the full sets. The first pivot is the member that shares most entries with most others, later ones change from
+entry to entry and only meet members of other components. What the rounds leave apart is then paired across components
+only, so no link between different texts that share an entry is lost, and links that connect nothing new are not made.
 
 Defined cases: null or empty text, or only white space: no shingles, linked with nothing; fewer words than a shingle
 has: the whole sequence is the one shingle; ``doc_id`` names a document, rows that repeat an id count as one node and
@@ -25,7 +26,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Stages, WordHashes, bytes_of, pair_hash
@@ -39,7 +40,8 @@ class NearSpec:
     chunks: int = 13
     rows: int = 6
     bits: int = 16
-    reach: float = 0.6  # candidates that differ in more than this share of symbols are left unchecked: 1e-15 at 0.8
+    rounds: int = 2  # rounds of pivots before the rest is paired across components
+    reach: float = 0.5  # candidates that differ in more than this share of symbols are left unchecked: below 1e-9 at 0.8
     broadcast_ids: int = 2_000_000  # ids that may be broadcast; beyond that a shuffled join
 
     @property
@@ -160,12 +162,12 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     data = bytes_of(docs)
     sigs = stages.write(data.mapInArrow(emit_signatures(spec), "doc_id long, n long, k1 long, k2 long, sig binary"), "sigs")
     full = sigs.filter("n > 0 and doc_id is not null")
-    rep = full.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
+    rep = stages.write(full.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep")), "rep")  # written, so that the join can split a large group
     reps = stages.write(full.join(rep, ["k1", "k2", "n"]).select(F.col("doc_id").alias("id"), "rep", "n", "sig"), "reps")
     one = reps.filter("id = rep").dropDuplicates(["id", "n", "sig"]).select("id", "n", "sig")
 
     keys = stages.write(one.select("id", "sig").mapInArrow(emit_keys(spec), "id long, key long"), "keys")
-    shared = keys.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("top")).filter("pivot < top").select("key", "pivot")
+    shared = stages.write(keys.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo < hi").select("key", "size"), "shared")
     multi = stages.write(keys.join(shared, "key"), "multi")
     stages.drop("keys")
 
@@ -175,25 +177,46 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
         wide = pairs.join(a, "u").join(b, "v").select("u", "v", "nu", "nv", "su", "sv")
         return stages.write(wide.mapInArrow(emit_near(spec), "u long, v long"), name)
 
-    def linked(pairs: DataFrame, name: str) -> DataFrame:
-        ids = stages.write(pairs.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct(), f"{name}-ids")
+    def sets_of(ids: DataFrame, name: str) -> DataFrame:
+        ids = stages.write(ids, f"{name}-ids")
         small = ids.count() <= spec.broadcast_ids
-        own = stages.write(data.join(F.broadcast(ids) if small else ids, "doc_id", "left_semi").mapInArrow(emit_sets(spec), "id long, hashes binary"), f"{name}-sets")
+        wanted = ids.withColumnRenamed("id", "doc_id")
+        return stages.write(data.join(F.broadcast(wanted) if small else wanted, "doc_id", "left_semi").mapInArrow(emit_sets(spec), "id long, hashes binary"), f"{name}-sets")
+
+    def linked(pairs: DataFrame, name: str) -> DataFrame:
+        own = sets_of(pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct(), name)
         wide = pairs.join(own.select(F.col("id").alias("u"), F.col("hashes").alias("hu")), "u").join(own.select(F.col("id").alias("v"), F.col("hashes").alias("hv")), "v")
         out = stages.write(wide.select("u", "v", "hu", "hv").mapInArrow(emit_linked(spec), "u long, v long"), name)
         stages.drop(f"{name}-sets")
         return out
 
-    stars = near(multi.filter("id <> pivot").select(F.col("pivot").alias("u"), F.col("id").alias("v")).distinct(), "stars")
-    edges = linked(stars, "star-links")
-    groups = components(edges, stages, "first")
-    told = multi.select("key", "id").join(groups, "id", "left").select("key", "id", F.coalesce("component", "id").alias("c"))
-    split = told.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).filter("lo < hi").select("key")
-    apart = stages.write(told.join(split, "key"), "apart")
-    a = apart.select("key", F.col("id").alias("u"), F.col("c").alias("cu"))
-    b = apart.select("key", F.col("id").alias("v"), F.col("c").alias("cv"))
+    def stars(told: DataFrame, order: Column, name: str) -> DataFrame:
+        """In every entry a pivot (least by ``order``) and the members of other components, each pair once."""
+        pivot = stages.write(told.groupBy("key").agg(F.min(F.struct(order.alias("o"), "id", "c")).alias("p")).select("key", F.col("p.id").alias("pivot"), F.col("p.c").alias("pivot_c")), f"{name}-pivots")
+        pairs = told.join(pivot, "key").filter(F.col("c") != F.col("pivot_c"))
+        return pairs.select(F.least("pivot", "id").alias("u"), F.greatest("pivot", "id").alias("v")).distinct()
+
+    def apart(edges: DataFrame, of: DataFrame, name: str) -> DataFrame:
+        """The entries whose members are in several components yet."""
+        groups = components(edges, stages, f"{name}-groups")
+        told = of.select("key", "id", "weight").join(groups, "id", "left").select("key", "id", "weight", F.coalesce("component", "id").alias("c"))
+        split = told.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).filter("lo < hi").select("key")
+        return stages.write(told.join(split, "key"), name)
+
+    weight = multi.groupBy("id").agg(F.sum("size").alias("weight"))  # who shares most entries with most others stands in the middle of a group
+    told = stages.write(multi.select("key", "id").join(weight, "id").withColumn("c", F.col("id")), "told-0")
+    tried, edges = None, None
+    for k in range(spec.rounds):
+        pairs = stars(told, -F.col("weight") if k == 0 else F.xxhash64("key", "id", F.lit(k)), f"stars-{k}")
+        pairs = near(pairs if tried is None else pairs.join(tried, ["u", "v"], "left_anti"), f"near-{k}")
+        found = linked(pairs, f"links-{k}")
+        tried = pairs if tried is None else tried.unionByName(pairs)
+        edges = found if edges is None else edges.unionByName(found)
+        told = apart(edges, told, f"told-{k + 1}")
+    a = told.select("key", F.col("id").alias("u"), F.col("c").alias("cu"))
+    b = told.select("key", F.col("id").alias("v"), F.col("c").alias("cv"))
     across = a.join(b, "key").filter((F.col("u") < F.col("v")) & (F.col("cu") != F.col("cv"))).select("u", "v").distinct()
-    more = linked(near(across.join(stars, ["u", "v"], "left_anti"), "across"), "across-links")
+    more = linked(near(across.join(tried, ["u", "v"], "left_anti"), "across"), "across-links")
     same = reps.filter("id <> rep").select(F.col("id").alias("u"), F.col("rep").alias("v"))
     group = components(edges.unionByName(more).unionByName(same), stages, "final")
     return (
