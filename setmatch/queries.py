@@ -44,29 +44,30 @@ def base(members: str, sizing: str = "nested", rounding: str = "log", factor: in
     c = "CAST(pow(2, ceil(log2(c))) AS BIGINT)" if pow2 else "c"
     return f"""WITH members AS ({members}),
 sites AS (SELECT site, row_number() OVER (ORDER BY site) - 1 AS seq FROM (SELECT DISTINCT site FROM members)),
-wires AS (SELECT DISTINCT site, CAST('0x' || substr(sha256('k' || item), 1, 8) AS BIGINT) AS wire FROM members),
+wires AS MATERIALIZED (SELECT DISTINCT site, CAST('0x' || substr(sha256('k' || item), 1, 8) AS BIGINT) AS wire FROM members),
 sz AS (SELECT CAST({n_hat} AS BIGINT) AS nh, count(*) AS c FROM (SELECT site, count(*) AS n FROM members GROUP BY site)),
-spec AS (SELECT nh, c, {np} AS np, greatest(64, {m}) AS m, 8 * {c} * {np} AS mm FROM sz),
-idx AS (SELECT wire, i, CAST('0x' || substr(sha256(CAST(wire AS VARCHAR)), 1 + 10 * i, 10) AS BIGINT) AS x FROM (SELECT DISTINCT wire FROM wires), (SELECT unnest(range(6)) AS i)),
-sbits AS (SELECT DISTINCT site, x % m AS bit FROM wires JOIN idx USING (wire), spec),
-mbits AS (SELECT x % mm AS bit, min(seq) AS f, max(seq) AS l FROM wires JOIN idx USING (wire) JOIN sites USING (site), spec GROUP BY 1)
+spec AS MATERIALIZED (SELECT nh, c, {np} AS np, greatest(64, {m}) AS m, 8 * {c} * {np} AS mm FROM sz),
+idx AS MATERIALIZED (SELECT wire, i, CAST('0x' || substr(sha256(CAST(wire AS VARCHAR)), 1 + 10 * i, 10) AS BIGINT) AS x FROM (SELECT DISTINCT wire FROM wires), (SELECT unnest(range(6)) AS i)),
+ix AS MATERIALIZED (SELECT wire, i, x % m AS s, x % mm AS g FROM idx, spec),
+sbits AS MATERIALIZED (SELECT DISTINCT site, s AS bit FROM wires JOIN ix USING (wire)),
+mbits AS MATERIALIZED (SELECT g AS bit, min(seq) AS f, max(seq) AS l FROM wires JOIN ix USING (wire) JOIN sites USING (site) GROUP BY 1)
 """
 
 
 def hits(where: str, source: str = "wires") -> str:
-    return f"SELECT w.site AS submitter, w.wire, b.site AS other FROM {source} w JOIN idx USING (wire) CROSS JOIN spec JOIN sbits b ON b.bit = x % m JOIN sites p ON p.site = w.site JOIN sites q ON q.site = b.site WHERE {where} GROUP BY 1, 2, 3 HAVING count(*) = 6"
+    return f"SELECT w.site AS submitter, w.wire, b.site AS other FROM {source} w JOIN ix USING (wire) JOIN sbits b ON b.bit = s WHERE {where} GROUP BY 1, 2, 3 HAVING count(*) = 6"
 
 
 def left(rule: str) -> str:
-    return f"SELECT w.site, w.wire FROM wires w JOIN idx USING (wire) CROSS JOIN spec JOIN sites p ON p.site = w.site JOIN mbits b ON b.bit = x % mm WHERE {rule} GROUP BY 1, 2 HAVING count(*) = 6"
+    return f"SELECT w.site, w.wire FROM wires w JOIN ix USING (wire) JOIN sites p ON p.site = w.site JOIN mbits b ON b.bit = g WHERE {rule} GROUP BY 1, 2 HAVING count(*) = 6"
 
 
-NOT_SELF, EARLIER = "p.seq <> q.seq", "q.seq < p.seq"
+NOT_SELF, EARLIER = "b.site <> w.site", "b.site < w.site"
 TRUTH = "SELECT a.site AS submitter, a.wire, b.site AS other FROM wires a JOIN wires b ON a.wire = b.wire AND a.site <> b.site"
 B3 = base(W.SIXTEEN_SQL)
 B3P = base(W.SIXTEEN_SQL, "plain")
 B2 = base(W.MODERATE_SQL)
-TWO = f"lft AS ({left('f < l')}), two AS ({hits(NOT_SELF, 'lft')})"
+TWO = f"lft AS MATERIALIZED ({left('f < l')}), two AS ({hits(NOT_SELF, 'lft')})"
 
 
 def w3(spark, sf_dir, **options):
@@ -319,13 +320,13 @@ def two_stage_shared(spark, sf_dir):
     return bloom.two_stage_match(values, spec, "shared")
 
 
-@query(f"{B3}, lft AS ({left('true')}) {hits(NOT_SELF, 'lft')}")
+@query(f"{B3}, lft AS MATERIALIZED ({left('true')}) {hits(NOT_SELF, 'lft')}")
 def two_stage_included(spark, sf_dir):
     values, spec = w3(spark, sf_dir)
     return bloom.two_stage_match(values, spec, "included")
 
 
-@query(f"{B3}, lft AS ({left('f < p.seq')}) {hits(EARLIER, 'lft')}")
+@query(f"{B3}, lft AS MATERIALIZED ({left('f < p.seq')}) {hits(EARLIER, 'lft')}")
 def two_stage_arrival(spark, sf_dir):
     values, spec = w3(spark, sf_dir)
     return bloom.two_stage_match(values, spec, "arrival")
@@ -358,9 +359,9 @@ SHARD = "w.wire % 16"
 
 @query(f"""{B3}, e AS (SELECT site, seq, wire, wire % 16 AS shard, x FROM wires JOIN sites USING (site) JOIN idx USING (wire)),
 mb AS (SELECT shard, x % (mm // 16) AS bit FROM e, spec GROUP BY 1, 2 HAVING min(seq) < max(seq)),
-lf AS (SELECT site, seq, e.shard, wire FROM e CROSS JOIN spec JOIN mb ON mb.shard = e.shard AND mb.bit = x % (mm // 16) GROUP BY 1, 2, 3, 4 HAVING count(*) = 6),
+lf AS (SELECT site, seq, e.shard, wire FROM (SELECT e.*, x % (mm // 16) AS g FROM e, spec) e JOIN mb ON mb.shard = e.shard AND mb.bit = g GROUP BY 1, 2, 3, 4 HAVING count(*) = 6),
 sb AS (SELECT DISTINCT shard, site, x % (m // 16) AS bit FROM e, spec)
-SELECT lf.site AS submitter, lf.wire, sb.site AS other FROM lf JOIN idx USING (wire) CROSS JOIN spec JOIN sb ON sb.shard = lf.shard AND sb.bit = x % (m // 16) WHERE sb.site <> lf.site GROUP BY 1, 2, 3 HAVING count(*) = 6""")
+SELECT lf.site AS submitter, lf.wire, sb.site AS other FROM (SELECT lf.*, x % (m // 16) AS s FROM lf JOIN idx USING (wire), spec) lf JOIN sb ON sb.shard = lf.shard AND sb.bit = s WHERE sb.site <> lf.site GROUP BY 1, 2, 3 HAVING count(*) = 6""")
 def sharded_two_stage(spark, sf_dir):
     values, spec = w3(spark, sf_dir)
     return bloom.sharded_two_stage(values, spec, 16)
@@ -379,7 +380,7 @@ def _lines(spark, sf_dir):
 
 
 BASE_LINES = base(W.BENCHMARK_LINES_SQL) + f", pub AS (SELECT DISTINCT CAST('0x' || substr(sha256('k' || item), 1, 8) AS BIGINT) AS wire FROM ({W.DOCUMENT_LINES_SQL})), pidx AS (SELECT wire, i, CAST('0x' || substr(sha256(CAST(wire AS VARCHAR)), 1 + 10 * i, 10) AS BIGINT) AS x FROM pub, (SELECT unnest(range(6)) AS i))"
-IN_FILTER = "SELECT b.site AS subscriber, wire FROM pidx CROSS JOIN spec JOIN sbits b ON b.bit = x % m GROUP BY 1, 2 HAVING count(*) = 6"
+IN_FILTER = "SELECT b.site AS subscriber, wire FROM (SELECT wire, x % m AS s FROM pidx, spec) JOIN sbits b ON b.bit = s GROUP BY 1, 2 HAVING count(*) = 6"
 
 
 @query(f"{BASE_LINES} {IN_FILTER}")
@@ -526,7 +527,7 @@ def cost_memory_bits(spark, sf_dir):
     return own.select((64 * F.col("d") + 64 * F.col("n")).alias("open_table"), (F.round(64 / 0.75 * F.col("d")).cast("bigint") + 64 * F.col("n")).alias("chained_table"), *(F.lit(int(v)).cast("bigint").alias(k) for k, v in (("hybrid", Z.hybrid_bits(spec.sites, spec.n_hat)), ("two_level", Z.two_level_bits(spec.sites, spec.n_prime)), ("aging", Z.aging_bits(spec.sites, spec.n_prime)))))
 
 
-@query(f"{B3}, t AS (SELECT w.wire, w.site, s.site AS other, min(CASE WHEN b.bit IS NULL THEN i + 1 ELSE 6 END) AS tests FROM wires w JOIN idx USING (wire) CROSS JOIN spec JOIN sites s ON s.site <> w.site LEFT JOIN sbits b ON b.site = s.site AND b.bit = x % m GROUP BY 1, 2, 3) SELECT other, CAST(sum(tests) AS BIGINT) AS tests, 6 * count(*) AS without_stop FROM t GROUP BY other")
+@query(f"{B3}, t AS (SELECT w.wire, w.site, s.site AS other, min(CASE WHEN b.bit IS NULL THEN i + 1 ELSE 6 END) AS tests FROM wires w JOIN ix USING (wire) JOIN sites s ON s.site <> w.site LEFT JOIN sbits b ON b.site = s.site AND b.bit = ix.s GROUP BY 1, 2, 3) SELECT other, CAST(sum(tests) AS BIGINT) AS tests, 6 * count(*) AS without_stop FROM t GROUP BY other")
 def cost_bit_tests(spark, sf_dir):
     """Bit tests of the hybrid probe, stopping at the first zero bit."""
     values, spec = w3(spark, sf_dir)
@@ -572,7 +573,7 @@ def acc_false_matches_uneven(spark, sf_dir):
     return false_counts(values, bloom.two_stage_match(values, spec))
 
 
-@query(f"{B3}, h AS ({hits(NOT_SELF)}) SELECT s.site, round((SELECT count(*) FROM h ANTI JOIN ({TRUTH}) t USING (submitter, wire, other) WHERE other = s.site) / CAST((SELECT count(*) FROM wires w WHERE w.site <> s.site AND w.wire NOT IN (SELECT wire FROM wires v WHERE v.site = s.site)) AS DOUBLE), 9) AS observed FROM sites s")
+@query(f"{B3}, h AS ({hits(NOT_SELF)}), t AS ({TRUTH}), fl AS (SELECT other AS site, count(*) AS n FROM (SELECT * FROM h ANTI JOIN t USING (submitter, wire, other)) GROUP BY 1), tr AS (SELECT other AS site, count(*) AS n FROM t GROUP BY 1), own AS (SELECT site, count(*) AS n FROM wires GROUP BY 1) SELECT own.site, round(coalesce(fl.n, 0) / CAST((SELECT count(*) FROM wires) - own.n - coalesce(tr.n, 0) AS DOUBLE), 9) AS observed FROM own LEFT JOIN fl USING (site) LEFT JOIN tr USING (site)")
 def acc_fpr_by_site(spark, sf_dir):
     """False positives for each test of a value that a site does not hold."""
     values, spec = w3(spark, sf_dir)
