@@ -11,7 +11,7 @@ from .operators.watchset import plan_spec, wires
 from .queries import B3, TRUTH, query
 from .sources.tables import load
 
-SITE, N = W.SITE16, F.count(F.lit(1))
+SITE = W.SITE16
 
 
 def sql_twin(name: str, spark: str, duck: str | None = None):
@@ -29,7 +29,7 @@ def sql_twin(name: str, spark: str, duck: str | None = None):
 @query(f"SELECT count(*) AS n, CAST(sum(l_partkey) AS BIGINT) AS parts FROM lineitem WHERE l_shipdate >= TIMESTAMP '1996-01-01' AND l_shipdate < TIMESTAMP '1996-03-01'")
 def op_scan_prune(spark, sf_dir):
     lines = load(spark, sf_dir, "lineitem").filter("l_shipdate >= timestamp_ntz '1996-01-01' and l_shipdate < timestamp_ntz '1996-03-01'")
-    return lines.agg(N.alias("n"), F.sum("l_partkey").alias("parts"))
+    return lines.agg(F.count(F.lit(1)).alias("n"), F.sum("l_partkey").alias("parts"))
 
 
 sql_twin("op_project_filter", "SELECT p_partkey, lower(p_brand) AS brand FROM part WHERE p_partkey BETWEEN 10 AND 500 AND p_brand LIKE '%1' AND p_partkey NOT IN (11, 12)")
