@@ -49,7 +49,7 @@ class NearSpec:
     extra: int = 50  # symbols beside the chunks, for the check of candidates alone
     planes: int = 4  # low bits of every symbol that the check compares
     reach: int = 48  # candidates whose check differs in more symbols are no links: probability 2e-7 at similarity 0.8
-    frequent: int = 500_000  # most frequent shingles that go last in prefixes; it moves the work, never the result
+    frequent: int = 50_000  # most frequent shingles that go last in prefixes; it moves the work, never the result
     broadcast_ids: int = 2_000_000  # ids that may be broadcast; beyond that a shuffled join
 
     @property
