@@ -14,6 +14,7 @@ from __future__ import annotations
 import os
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -21,42 +22,37 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .chunks import Chunks, batches_of
+from .pieces import Pieces, Ragged, batches_of, ragged
 from .rans import Table, decode_block, encode_block, frequency_table
 
-SPACE = "\u0120"  # how the vocabulary file writes a space
+# The pattern of byte-level pre-tokenisers, the bytes that stand for themselves in their vocabularies (the
+# others are written as U+0100 onwards, in order), and characters outside of which libraries may differ in class.
+PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+PLAIN_BYTES = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+ODD = r"[^\x{00}-\x{24F}\x{400}-\x{481}\x{2010}-\x{2027}\x{20AC}\x{3041}-\x{3096}\x{4E00}-\x{9FA5}\x{AC00}-\x{D7A3}]"
+LETTERS = {b: 0x100 + k for k, b in enumerate(sorted({*range(256)} - {*PLAIN_BYTES}))}
 NULL_ID = -(1 << 63)
 BLOCK, GROUP = 1 << 20, 1 << 23  # tokens in a block and in a group, before whole documents
 
 
-def chunk_encoder(path: str) -> Chunks:
+@lru_cache(1)
+def piece_encoder(path: str) -> Pieces:
+    """The library's encoder, kept with its remembered pieces for the later tasks of a worker."""
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(path)
     tokenizer.encode_special_tokens = True
+    tokenize = tokenizer.model.tokenize
 
-    def encode(texts: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u4").tobytes() for x in tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    def encode(texts: list[str]) -> Ragged:
+        return ragged([x.ids for x in tokenizer.encode_batch_fast(texts, add_special_tokens=False)])
 
-    opens = np.zeros(tokenizer.get_vocab_size() + 1, bool)  # tokens that begin with the space before a chunk
-    opens[[i for token, i in tokenizer.get_vocab().items() if token.startswith(SPACE)]] = True
+    def encode_pieces(pieces: list[str]) -> Ragged:
+        """The library's merges alone: the pieces are cut already and written in the vocabulary's characters."""
+        return ragged([[t.id for t in tokenize(x.encode().decode("latin-1").translate(LETTERS))] for x in pieces])
 
-    def encode_chunks(chunks: list[str]) -> list[bytes]:
-        """Many chunks in one text: a chunk begins where a token begins with a space, and holds no other."""
-        out: list[bytes] = []
-        for at in range(0, len(chunks), 2000):
-            own = chunks[at : at + 2000]
-            ids = np.array(tokenizer.encode_batch_fast([" " + " ".join(own)], add_special_tokens=False)[0].ids, "<u4")
-            starts = np.flatnonzero(opens[ids])
-            if len(starts) != len(own):  # a chunk that is empty or holds white space of another kind
-                out += encode([" " + x for x in own])
-                continue
-            raw, ends = ids.tobytes(), [*(4 * starts[1:]).tolist(), 4 * len(ids)]
-            out += [raw[a:b] for a, b in zip((4 * starts).tolist(), ends, strict=True)]
-        return out
-
-    return Chunks(encode, encode_chunks, most=700_000)
+    return Pieces(PATTERN, encode_pieces, encode, ODD)
 
 
 def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[int, bytes, list[bytes]]:
@@ -75,8 +71,7 @@ def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[int, bytes, li
 
 def emit_groups(path: str, end_id: int, block: int, group: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, grp, encoder = TaskContext.get().partitionId(), 0, chunk_encoder(path)
-        end = np.array([end_id], "<u4").tobytes()
+        part, grp, encoder = TaskContext.get().partitionId(), 0, piece_encoder(path)
         held: list[tuple[int, np.ndarray]] = []
         size = 0
 
@@ -87,12 +82,13 @@ def emit_groups(path: str, end_id: int, block: int, group: int):
 
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in batches_of(texts):
-                for doc, parts in zip(ids[a:b], encoder.run(texts[a:b]), strict=True):
+            for a, b in batches_of(texts, 16_000_000):
+                lengths, flat = encoder.run(texts[a:b])
+                for doc, parts in zip(ids[a:b], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
                     if size >= group and held[-1][0] != doc:
                         yield flush()
                         held, size, grp = [], 0, grp + 1
-                    own = np.frombuffer(b"".join(parts) + end, "<u4")
+                    own = np.append(parts, np.uint32(end_id))
                     held.append((doc, own))
                     size += len(own)
         if held:
