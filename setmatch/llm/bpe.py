@@ -15,7 +15,7 @@ from __future__ import annotations
 import base64
 import hashlib
 from collections.abc import Iterator
-from functools import cached_property
+from functools import cached_property, lru_cache
 from itertools import chain
 
 import numpy as np
@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .chunks import Chunks, batches_of
+from .pieces import Pieces, Ragged, batches_of, ragged, take
 
 NONE = np.int64(1 << 60)
 WIDEST = 64  # bytes of the longest piece merged side by side with others
@@ -187,34 +187,46 @@ class Bpe:
         known = self.encode_pieces(list(set(chain.from_iterable(split))))
         return [known[s[0]] if len(s) == 1 else tuple(chain.from_iterable(map(known.__getitem__, s))) for s in split]
 
-    def encode_chunks(self, chunks: list[str]) -> list[tuple[int, ...]]:
-        """Ids of " " + chunk for many chunks: split as one text, in which only a chunk's first piece begins with a space."""
-        pieces = [x.encode() for x in self.pattern.findall(" " + " ".join(chunks))]
-        starts = [k for k, x in enumerate(pieces) if x[0] == 32]
-        if len(starts) != len(chunks):
-            return self.encode([" " + x for x in chunks])
-        known = self.encode_pieces(list(set(pieces)))
-        ids = list(map(known.__getitem__, pieces))
-        return [ids[a] if b == a + 1 else tuple(chain.from_iterable(ids[a:b])) for a, b in zip(starts, [*starts[1:], len(ids)], strict=True)]
+    @cached_property
+    def said(self) -> Ragged:
+        """Each id in decimal and a space."""
+        return ragged([b"%d " % k for k in range(self.wide)], np.uint8)
+
+    @cached_property
+    def spelt(self) -> Ragged:
+        """The bytes of each id."""
+        return ragged([self.tokens.get(k, b"") for k in range(self.wide)], np.uint8)
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        return take(self.spelt, ids)[1].tobytes()
+
+    def decimal(self, ids: np.ndarray) -> bytes:
+        return take(self.said, ids)[1].tobytes()[:-1]
+
+
+@lru_cache(1)
+def encoder(path: str, pattern: str) -> tuple[Bpe, Pieces]:
+    """The ranks and remembered pieces, kept for the later tasks of a worker."""
+    bpe = Bpe(path, pattern)
+
+    def encode_pieces(pieces: list[str]) -> Ragged:
+        raw = [x.encode() for x in pieces]
+        return ragged([*map(bpe.encode_pieces(raw).__getitem__, raw)])
 
-    def decode(self, ids: list[int]) -> bytes:
-        return b"".join(map(self.tokens.__getitem__, ids))
+    return bpe, Pieces(pattern, encode_pieces, lambda texts: ragged(bpe.encode(texts)))
 
 
 def emit(path: str, pattern: str, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = Bpe(path, pattern)
-        told = lambda many: [(x, " ".join(map(str, x))) for x in many]
-        chunks = Chunks(lambda texts: told(bpe.encode(texts)), lambda texts: told(bpe.encode_chunks(texts)))
+        bpe, pieces = encoder(path, pattern)
         for batch in batches:
             docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in batches_of(texts, 2_000_000):
+            for a, b in batches_of(texts, 16_000_000):
                 rows = []
-                for doc, parts in zip(docs[a:b], chunks.run(texts[a:b]), strict=True):
-                    ids = list(chain.from_iterable([x for x, _ in parts]))
-                    said = " ".join([x for _, x in parts])
+                lengths, flat = pieces.run(texts[a:b])
+                for doc, ids in zip(docs[a:b], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
                     data = bpe.decode(ids)
-                    rows.append((doc, len(ids), hashlib.sha256(said.encode()).hexdigest(), hashlib.sha256(data).hexdigest(), *([ids, data] if with_ids else [])))
+                    rows.append((doc, len(ids), hashlib.sha256(bpe.decimal(ids)).hexdigest(), hashlib.sha256(data).hexdigest(), *([ids.tolist(), data] if with_ids else [])))
                 kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=False)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"][: 6 if with_ids else 4])
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .chunks import batches_of
+from .pieces import batches_of
 from .common import WordHashes, pair_hash
 from .ngrams import ShapeHashes, joined, neighbours
 
