@@ -7,7 +7,9 @@ left), each a logarithmic walk to the root. Many short pieces are merged side by
 a tree of its own.
 
 Defined cases: a null text is empty and has no ids; bytes that no rank covers are refused when the ranks are loaded;
-texts are encoded whole, piece by piece of the pre-tokeniser's pattern; other columns are ignored.
+texts are encoded whole, piece by piece of the pre-tokeniser's pattern; other columns are ignored. The pattern's letters
+and digits are those of the ``regex`` library, which for lately assigned code points (U+0558 is one) may differ from
+those of the tiktoken library.
 """
 
 from __future__ import annotations

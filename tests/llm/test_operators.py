@@ -98,6 +98,32 @@ def test_token_files(spark, rows):
         at += len(ids)
 
 
+def test_pieces_agree_with_libraries_on_odd_characters_and_after_forgetting():
+    """U+0558 has no class every library agrees on; the encoder of token files leaves such chunks to the library."""
+    name, ranks = P.path("byte_bpe_50k.json"), P.path("byte_bpe_50k.tiktoken")
+    tokenizer = Tokenizer.from_file(name)
+    tokenizer.encode_special_tokens = True
+    true = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=bpe.Bpe(ranks, P.PATTERN).ranks, special_tokens={})
+    rng, pool = random.Random(4), ["a", "b", " ", " ", "\n", "\t", "\u00a0", "\x1c", "\x85", "'s", "'", "9", "\u00e9", "\u4e2d", "\ud55c", "\u20ac", "\U0001f600", "\u0301", "\u200d", "<|endoftext|>", "\u3000", "\u00b2"]
+    plain = ["".join(rng.choice(pool) for _ in range(rng.randrange(25))) for _ in range(2000)]
+    odd = ["".join(rng.choice([*pool, "\u0558", "\u0c5d"]) for _ in range(rng.randrange(25))) for _ in range(500)]
+    files, own = token_files.piece_encoder(name), bpe.encoder(ranks, P.PATTERN)[1]
+    try:
+        for most in (1_000_000, 10):
+            files.most = own.most = most
+            for encoder, texts, expected in ((files, plain + odd, lambda t: tokenizer.encode(t, add_special_tokens=False).ids), (own, plain, true.encode_ordinary)):
+                for at in range(0, len(texts), 97):
+                    lengths, flat = encoder.run(texts[at : at + 97])
+                    got = [x.tolist() for x in np.split(flat, np.cumsum(lengths)[:-1])]
+                    assert got == [expected(t) for t in texts[at : at + 97]]
+        for text in ("", " ", "a", " a", "a ", "a  b"):
+            assert files.run([text])[1].tolist() == tokenizer.encode(text, add_special_tokens=False).ids
+    finally:
+        files.most = own.most = 1_000_000
+        files.forget()
+        own.forget()
+
+
 def test_rans_checkpoints_and_checksums():
     rng = np.random.Generator(np.random.PCG64(1))
     ids = np.minimum(rng.geometric(0.01, 1_200_000), 50_000).astype("<u4")
