@@ -167,6 +167,30 @@ def test_line_dedup(spark):
     assert len(got[2].text.split("\n")) < 20 and got[2].text.startswith("own two") and got[2].text.endswith("end two")
 
 
+def test_line_dedup_finds_short_passages_among_foreign_lines(spark):
+    rng = random.Random(6)
+    shared = [[f"shared passage {p} line {k}" for k in range(2 + p % 5)] for p in range(15)]
+    shared[3].insert(1, " ")
+    docs = []
+    for i in range(60):
+        lines = [f"own line {i} {k} {rng.random()}" for k in range(rng.randint(2, 9))]
+        for passage in rng.sample(shared, 2):
+            at = rng.randint(0, len(lines))
+            lines[at:at] = passage
+        docs.append((i, "\n".join(lines), "k", "b"))
+    docs += [(60, "a\na\na\na", "k", "b"), (61, docs[7][1], None, None), (62, "\n \n", "k", "b"), (63, docs[4][1] + "\n", None, None)]
+    got = {r.doc_id: r.text for r in line_dedup.dedup_lines(spark.createDataFrame(docs, SCHEMA)).collect()}
+    seen = set()
+    for i, text, *_ in docs:
+        lines = text.split("\n")
+        worded, gone = [k for k, x in enumerate(lines) if x.strip()], set()
+        for a, b in zip(worded, worded[1:], strict=False):
+            chunk = tuple(lines[a : b + 1])
+            gone |= set(range(a, b + 1)) if chunk in seen else set()
+            seen.add(chunk)
+        assert got[i] == "\n".join(x for k, x in enumerate(lines) if k not in gone)
+
+
 def test_leaks_with_other_numbers_and_names(spark):
     bench = spark.createDataFrame([(1, "Yesterday a train left with Maria and went 120 km in 3 hours while Maria slept on the long way home")], "item_id long, text string")
     docs = [
