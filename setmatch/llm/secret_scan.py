@@ -1,6 +1,7 @@
 """Secret scans: a wide net of candidates and a random forest that takes the false positives out; DataFrame functions only.
 
-Candidates are unbroken runs of 12 to 200 key characters that hold a digit or mix cases. A finding is described by its
+Candidates are all unbroken runs of 12 key characters or more, and those of 6 or more right behind a name that tells of
+a secret and a colon or equals sign; dashes, underscores, dots and equals signs in front are stripped. A finding is described by its
 length, shares of character classes, transitions between classes, distinct characters, dictionary coverage (letters
 in runs made of frequent letter pairs and vowels in turn, and known plain words), path signs and neighbouring words.
 The forest is trained on labelled findings: a table of context, candidate and label that the caller gives, or a
@@ -21,11 +22,13 @@ from pyspark.ml.functions import vector_to_array
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A candidate: a run of key characters that starts and ends with the run (fixed value).
-CANDIDATE = r"(?<![A-Za-z0-9+/_=\-.])[A-Za-z0-9][A-Za-z0-9+/_=\-.]{11,199}(?![A-Za-z0-9+/_=\-])"
 #: Words that name a secret, and words that name something else (fixed values).
-TELLING = "password passwd pwd secret token api_key apikey api-key key auth authorization bearer credential credentials private access_key"
+TELLING = "password passwd pwd secret token authtoken api_key apikey api-key key auth authorization bearer credential credentials private access_key"
 HARMLESS = "commit sha sha1 sha256 md5 checksum digest hash uuid guid version build path file url http https image id example placeholder card phone"
+KEY = r"[A-Za-z0-9+/_=\-.]"
+#: A candidate (fixed value): a whole run of key characters, its leading punctuation left out; short ones only where they are named.
+NAMED = rf"(?<=(?i:{TELLING.replace(' ', '|')})[\"']?\s{{0,2}}[:=]\s{{0,2}}[\"']?)"
+CANDIDATE = rf"(?<!{KEY})[_=\-.]*+([A-Za-z0-9+/]{KEY}{{11,}}+|{NAMED}[A-Za-z0-9+/]{KEY}{{5,10}}+)"
 PLAIN = "the and ing ion ent tion ment ver for with that this from data file user name list item test main index config example value number string"
 
 
@@ -65,7 +68,7 @@ def features(value: Column, before: Column, after: Column) -> dict[str, Column]:
         "longest_lower": F.coalesce(F.array_max(F.transform(F.regexp_extract_all(value, F.lit("([a-z]+)"), F.lit(1)), F.length)), F.lit(0)).cast("double"),
         "covered": 1 - F.length(F.regexp_replace(low, "|".join(sorted(PLAIN.split(), key=len, reverse=True)), "")) / F.length(value),
         "syllables": runs(low, "[bcdfghjklmnpqrstvwxz][aeiouy]") / F.length(value),
-        "issued": F.regexp_like(value, F.lit(r"^(?:AKIA|ASIA)[A-Z0-9]{16}$|^gh[pousr]_[A-Za-z0-9]{36}|^xox[bap]-|^sk_live_|^eyJ")).cast("double"),
+        "issued": F.regexp_like(value, F.lit(r"(?:^|=)(?:(?:AKIA|ASIA)[A-Z0-9]{16}$|gh[pousr]_[A-Za-z0-9]{36}|npm_[A-Za-z0-9]{36}|xox[bap]-|sk_live_|eyJ)")).cast("double"),
         "path": (F.regexp_like(value, F.lit("/.*/")) | F.regexp_like(near, F.lit(r"[/\\]$"))).cast("double"),
         "dotted": F.regexp_like(value, F.lit(r"\.[a-z]{2,4}(?:$|/)")).cast("double"),
         "named": (F.regexp_like(near, F.lit(word(TELLING))) | F.regexp_like(low, F.lit(own(TELLING)))).cast("double"),
@@ -78,9 +81,10 @@ def findings(docs: DataFrame) -> DataFrame:
     """``doc_id, no, value, before, after`` for every candidate, with up to 40 characters of context on either side."""
     text = F.coalesce(F.col("text"), F.lit(""))
     found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).filter(F.regexp_like("text", F.lit(CANDIDATE)))
-    values = found.select("doc_id", F.regexp_extract_all("text", F.lit(f"({CANDIDATE})"), F.lit(1)).alias("values"), F.split("text", CANDIDATE, -1).alias("gaps"))
-    each = values.select("doc_id", F.posexplode(F.transform("values", lambda v, i: F.struct(v.alias("value"), F.right(F.get("gaps", i), F.lit(40)).alias("before"), F.left(F.get("gaps", i + 1), F.lit(20)).alias("after")))).alias("no", "f"))
-    return each.select("doc_id", "no", "f.*").filter(F.regexp_like("value", F.lit("[0-9]")) | F.regexp_like("value", F.lit("[a-z].*[A-Z].*[a-z]")))
+    values = found.select("doc_id", F.regexp_extract_all("text", F.lit(CANDIDATE), F.lit(1)).alias("values"), F.split("text", CANDIDATE, -1).alias("gaps"))
+    ahead = lambda i: F.concat(F.when(i > 0, F.get("values", i - 1)).otherwise(""), F.get("gaps", i))  # noqa: E731  (the name of a value may be a candidate itself)
+    each = values.select("doc_id", F.posexplode(F.transform("values", lambda v, i: F.struct(v.alias("value"), F.right(ahead(i), F.lit(40)).alias("before"), F.left(F.get("gaps", i + 1), F.lit(20)).alias("after")))).alias("no", "f"))
+    return each.select("doc_id", "no", "f.*")
 
 
 def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
@@ -94,6 +98,8 @@ def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
     plain = F.translate(base(120), "+/=", "xyz")
     words = F.array_join(F.transform(F.sequence(F.lit(1), F.lit(6)), lambda k: F.get(F.array(*map(F.lit, ["tion", "ment", "the", "ver", "ing", "en", "ous", "able", "re", "for", "que", "ung"])), F.pmod(F.xxhash64(i, k), F.lit(12)).cast("int"))), "")
     digits = F.regexp_replace(long, "[^0-9]", "")
+    letters = F.regexp_replace(plain, "[^A-Za-z]", "")
+    told = pick(28, "password: \"", "passwd: '", "pwd = \"", "secret: ", "token: \"")
     named = pick(21, "password=", "passwd: ", "token = \"", "secret=", "api_key = '", "Authorization: Bearer ", "access_key: ")
     prose = pick(22, "and of the ", "see also ", "der die ", "que el ", "", "was in the\n", "use ")
     other = pick(23, "commit ", "sha256: ", "checksum ", "uuid ", "id=", "version ", "build ", "file ", "https://", "card ")
@@ -105,6 +111,12 @@ def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
         (F.concat(pick(24, "password=", "token=", "secret=", "pwd="), hexed(18)), prose, 1),
         (F.substring(plain, 1, 24), named, 1),
         (F.concat(F.lit("sk_live_"), F.substring(plain, 1, 24)), prose, 1),
+        (F.concat(F.lit("eyJhbGciOiJIUzI1NiJ9.eyJ"), plain, F.lit("."), F.substring(F.reverse(plain), 1, F.pmod(draw(29), F.lit(110)).cast("int") + 10)), pick(30, "Authorization: Bearer ", "", "token = \"", "see "), 1),
+        (F.concat(pick(31, "/", "+"), base(39)), named, 1),
+        (F.concat(pick(32, "authToken=npm_", "token=ghp_"), F.substring(plain, 1, 36)), prose, 1),
+        (F.substring(F.lower(letters), 1, 24), named, 1),
+        (F.substring(F.upper(letters), 1, 20), named, 1),
+        (F.substring(plain, 1, F.pmod(draw(33), F.lit(5)).cast("int") + 7), told, 1),
         (hexed(40), other, 0),
         (F.concat(hexed(8), F.lit("-"), F.substring(long, 9, 4), F.lit("-4"), F.substring(long, 14, 3), F.lit("-a"), F.substring(long, 18, 3), F.lit("-"), F.substring(long, 22, 12)), pick(25, "uuid ", "id=", "and ", "see "), 0),
         (F.concat(F.lit("4"), F.substring(digits, 1, 15)), prose, 0),
@@ -114,6 +126,14 @@ def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
         (F.concat(F.lit("www."), F.substring(words, 1, 12), F.lit("123.com/"), F.substring(words, 4, 8)), prose, 0),
         (F.concat(F.lit("2024-05-"), F.substring(digits, 1, 2), F.lit("T10.00.00")), prose, 0),
         (F.concat(F.substring(words, 1, 9), F.lit("-"), F.substring(words, 3, 7), F.lit("_"), F.substring(digits, 1, 1)), prose, 0),
+        (words, prose, 0),
+        (F.concat(F.upper(F.substring(words, 1, 1)), F.substring(words, 2, 30)), prose, 0),
+        (F.upper(words), prose, 0),
+        (F.concat(F.substring(words, 1, 7), pick(34, "-", "_", ".", "/"), F.substring(words, 4, 9)), pick(35, "", " ", "the ", "token ", "key "), 0),
+        (F.concat(F.substring(words, 1, 1), F.repeat(pick(36, "-", "=", "_", "."), 24)), prose, 0),
+        (F.concat(F.lit("/"), F.substring(words, 1, 5), F.lit("/"), F.substring(words, 4, 9)), prose, 0),
+        (F.concat(base(170), F.reverse(base(170)), base(F.pmod(draw(37), F.lit(150)).cast("int") + 4)), pick(38, "data:image/png;base64,", "src=\"data:font/woff;base64,", "\n", ""), 0),
+        (pick(39, "required", "string", "optional", "changeme", "default", "missing", "invalid", "expired"), told, 0),
         (F.concat(pick(26, "password=", "token="), pick(27, "changeme123", "example1234", "xxxxxxxx1111", "your_token_1")), prose, 0),
     ]
     cases = F.array(*(F.struct(v.alias("value"), b.alias("before"), F.when(b.endswith('"'), '"').when(b.endswith("'"), "'").otherwise(" and").alias("after"), F.lit(label).cast("double").alias("label")) for v, b, label in kinds))
