@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.sizing import FilterSpec
@@ -44,14 +44,16 @@ def primary_window(rounds: list[int], swaps: list[int]) -> list[tuple[int, int]]
 def master_rounds(submissions: DataFrame, spec: FilterSpec, policy: Policy) -> DataFrame:
     """``round, set_bits, submitted, passed``: the primary each round's submissions meet, as one range join.
 
-    ``submissions``: round, site, wire. The first round is the start-up load and goes to the primary alone.
+    ``submissions``: round, site, wire. The first round is the start-up load and goes to the primary alone. Of the rounds
+    that made a bit only the last before a round decides, so each round and bit is met once, over however many rounds.
     """
     pairs = [(r["round"], r["site"]) for r in submissions.select("round", "site").distinct().collect()]
     rounds = sorted({r for r, _ in pairs})
     windows = primary_window(rounds, swap_rounds([p for p in pairs if p[0] > rounds[0]], {s for _, s in pairs}, policy)) if rounds else []
     frame = submissions.sparkSession.createDataFrame(windows, "at int, since int")
     bits = exploded_bits(submissions, spec.master_bits, spec).groupBy("round", "bit").agg(F.lit(1).alias("one")).select(F.col("round").alias("made"), "bit")
-    primary = bits.join(F.broadcast(frame), (F.col("made") >= F.col("since")) & (F.col("made") < F.col("at"))).select("at", "bit").distinct()
+    bits = bits.withColumn("again", F.lead("made").over(Window.partitionBy("bit").orderBy("made")))
+    primary = bits.join(F.broadcast(frame), (F.col("made") >= F.col("since")) & (F.col("made") < F.col("at")) & (F.col("again").isNull() | (F.col("again") >= F.col("at")))).select("at", "bit")
     asked = exploded_bits(submissions.select("round", "site", "wire"), spec.master_bits, spec)
     met = asked.join(primary, (asked["round"] == primary["at"]) & (asked["bit"] == primary["bit"])).groupBy("round", "site", "wire").agg(F.count(F.lit(1)).alias("rows")).filter(F.col("rows") == spec.k)
     totals = submissions.groupBy("round").agg(F.count(F.lit(1)).alias("submitted"))

@@ -16,13 +16,17 @@ from .sources.tables import load
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
+#: SQL that covers a part of what its query does; tests hold it against that part.
+PARTS: dict[str, str] = {}
 
 
-def query(sql: str | None):
+def query(sql: str | None, part: str | None = None):
     def keep(f: Callable[[SparkSession, str], DataFrame]):
         QUERIES[f.__name__] = f
         if sql:
             ORACLES[f.__name__] = sql
+        if part:
+            PARTS[f.__name__] = part
         return f
 
     return keep
@@ -420,19 +424,19 @@ def _rounds(spark, sf_dir, policy):
     return aging.master_rounds(members.select("round", "site", wire_hash(F.col("item")).alias("wire")).distinct(), spec, policy)
 
 
-@query(f"{ROUNDS}, win AS (SELECT r AS rnd, greatest(0, r - 1) AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, greatest(0, r - 1) AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
 def aging_rounds(spark, sf_dir):
     """All sites publish each month, so the masters swap after every round."""
     return _rounds(spark, sf_dir, aging.Policy("all_submitted"))
 
 
-@query(f"{ROUNDS}, win AS (SELECT r AS rnd, CASE WHEN r <= 3 THEN 0 WHEN r <= 6 THEN 1 ELSE ((r - 1) // 3 - 1) * 3 + 1 END AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, CASE WHEN r <= 3 THEN 0 WHEN r <= 6 THEN 1 ELSE ((r - 1) // 3 - 1) * 3 + 1 END AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
 def aging_timer(spark, sf_dir):
     """The masters swap every three rounds."""
     return _rounds(spark, sf_dir, aging.Policy("timer", 3))
 
 
-@query(f"{ROUNDS}, win AS (SELECT r AS rnd, 0 AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, 0 AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
 def aging_never(spark, sf_dir):
     """One ever-growing master."""
     return _rounds(spark, sf_dir, aging.Policy("never"))

@@ -48,11 +48,11 @@ def sightings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "events").select(F.col("event_type").alias("site"), F.col("user_id").cast("string").alias("item"))
 
 
-def monthly(spark: SparkSession, sf_dir: str, months: int = 12) -> DataFrame:
-    """Rounds: round, site, item for the first ``months`` months."""
+def monthly(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rounds: round, site, item for every month. ``MONTHLY_SQL`` makes those of the first twelve."""
     lines = load(spark, sf_dir, "lineitem").select("l_partkey", "l_suppkey", "l_shipdate")
     made = lines.select(F.expr("(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1").cast("int").alias("round"), F.expr(SITE16).alias("site"), canonical(F.col("l_partkey"), F.expr("date_format(l_shipdate, 'yyyy-MM')")).alias("item"))
-    return made.filter(F.col("round") < months).distinct()
+    return made.distinct()
 
 
 def text_lines(spark: SparkSession, sf_dir: str, table: str, site: str | None) -> DataFrame:

@@ -1,9 +1,13 @@
+import hashlib
+
 import pytest
 
+from setmatch import queries
 from setmatch.functions import sizing as Z
 from setmatch.operators import aging, bloom, exact, filters, notify
 from setmatch.operators.watchset import arrival, plan_spec, wires
 from setmatch.sources.tables import Bank
+from tests.oracle import connect
 
 
 def test_printed_sizes():
@@ -69,3 +73,30 @@ def test_bank_rounds(spark, tmp_path):
         aging.publish_round(spark, bank, w, spec, aging.Policy(), {"a", "b"})
     rows = bank.load().collect()
     assert {r.kind for r in rows} == {"site", "master"} and bank.state()["version"] == 3
+
+
+@pytest.mark.parametrize(("name", "policy"), [("aging_rounds", aging.Policy()), ("aging_timer", aging.Policy("timer", 3)), ("aging_never", aging.Policy("never"))])
+def test_aging_covers_every_month(spark, name, policy):
+    """Both masters by hand over all months; the SQL of the first twelve holds for those."""
+    sf = "/root/testdata/sf0.001"
+    con = connect(sf)
+    rows = con.execute("SELECT DISTINCT (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1, l_suppkey % 16, concat_ws('|', l_partkey, strftime(l_shipdate, '%Y-%m')) FROM lineitem").fetchall()
+    rounds, sites = {}, {s for _, s, _ in rows}
+    for r, s, item in rows:
+        rounds.setdefault(r, set()).add((s, int(hashlib.sha256(f"k{item}".encode()).hexdigest()[:8], 16)))
+    spec = Z.FilterSpec(n_hat=-(-sum(map(len, rounds.values())) // len({(r, s) for r, s, _ in rows})), sites=len(sites))
+    bits = lambda w: {int(hashlib.sha256(str(w).encode()).hexdigest()[10 * i : 10 * i + 10], 16) % spec.master_bits for i in range(spec.k)}
+    want, primary, shadow, seen, since = {}, set(), set(), set(), 0
+    for at, r in enumerate(sorted(rounds)):
+        own = rounds[r]
+        want[r] = (len(primary), len(own), sum(bits(w) <= primary for _, w in own))
+        new = set().union(*(bits(w) for _, w in own))
+        primary |= new
+        if at:
+            shadow |= new
+            seen, since = seen | {s for s, _ in own}, since + 1
+            if {"all_submitted": seen >= sites, "timer": since >= policy.rounds, "never": False}[policy.kind]:
+                primary, shadow, seen, since = shadow, set(), set(), 0
+    got = {r["round"]: (r.set_bits, r.submitted, r.passed) for r in queries.QUERIES[name](spark, sf).collect()}
+    assert len(got) == 83 and got == want
+    assert {r: x for r, x in got.items() if r < 12} == {r[0]: r[1:] for r in con.execute(f"SELECT round, set_bits, submitted, passed FROM ({queries.PARTS[name]})").fetchall()}
