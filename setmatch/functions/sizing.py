@@ -58,6 +58,16 @@ def max_items_unconfusable(m: int, k: int) -> int:
     return low
 
 
+def unconfusable_bits(n: float, k: int) -> int:
+    """The least power of two for which ``n`` items stay below the limit; indices have 40 bits and words are numbered by 31."""
+    m = 64
+    while expected_hits(m, k, n) >= k:
+        m *= 2
+    if m > 1 << 37:
+        raise ValueError("no filter of up to 2**37 bits is sparse enough")
+    return m
+
+
 def hash_table_bits(n: float, kind: str = "open", submitters: bool = True) -> float:
     """32-bit values and pointers: open tables half full, chained ones three quarters."""
     return {"open": 32 / 0.5, "chained": 64 / 0.75}[kind] * n + 64 * n * submitters

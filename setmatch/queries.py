@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads as W
@@ -16,7 +16,7 @@ from .sources.tables import load
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
-#: SQL that covers a part of what its query does; tests hold it against that part.
+#: SQL that covers a part of what its query does, or a smaller setting; no oracle of the whole.
 PARTS: dict[str, str] = {}
 
 
@@ -271,13 +271,12 @@ def pure_pairs(spark, sf_dir):
 SPARSE = base(W.RARE_SQL) + ", few AS (SELECT site, wire FROM (SELECT site, wire, row_number() OVER (PARTITION BY site ORDER BY wire) AS r FROM wires) WHERE r <= 200), fb AS (SELECT DISTINCT site, x % 262144 AS bit FROM few JOIN idx USING (wire))"
 
 
-@query(f"{SPARSE} SELECT a.site AS a, b.site AS b, count(*) AS common_bits, count(*) >= 6 AS suspect FROM fb a JOIN fb b ON a.bit = b.bit AND a.site < b.site GROUP BY 1, 2 HAVING count(*) > 0")
+@query(None, part=f"{SPARSE} SELECT a.site AS a, b.site AS b, count(*) AS common_bits, count(*) >= 6 AS suspect FROM fb a JOIN fb b ON a.bit = b.bit AND a.site < b.site GROUP BY 1, 2 HAVING count(*) > 0")
 def pure_pairs_sparse(spark, sf_dir):
-    """Few items in sparse filters: common bits near the expected handful."""
+    """All items in filters so large that the fullest site's are sparse: common bits by chance stay near the expected handful."""
     members = W.rare(spark, sf_dir)
-    spec = plan_spec(members)
-    values = wires(members, spec).withColumn("r", F.row_number().over(Window.partitionBy("site").orderBy("wire"))).filter("r <= 200").drop("r")
-    return bloom.pure_compare(filters.build_filters(values, 1 << 18, spec), spec.k).filter("common_bits > 0")
+    spec = plan_spec(members, n_hat="max")
+    return bloom.pure_compare(filters.build_filters(wires(members, spec), Z.unconfusable_bits(spec.n_hat, spec.k), spec), spec.k).filter("common_bits > 0")
 
 
 @query(f"{B3P} {hits(NOT_SELF)}")

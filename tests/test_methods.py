@@ -2,6 +2,7 @@ import hashlib
 
 import pytest
 
+import setmatch.op_queries  # noqa: F401
 from setmatch import queries
 from setmatch.functions import sizing as Z
 from setmatch.operators import aging, bloom, exact, filters, notify
@@ -100,3 +101,18 @@ def test_aging_covers_every_month(spark, name, policy):
     got = {r["round"]: (r.set_bits, r.submitted, r.passed) for r in queries.QUERIES[name](spark, sf).collect()}
     assert len(got) == 83 and got == want
     assert {r: x for r, x in got.items() if r < 12} == {r[0]: r[1:] for r in con.execute(f"SELECT round, set_bits, submitted, passed FROM ({queries.PARTS[name]})").fetchall()}
+
+
+def test_sparse_pairs_hold_all_items(spark):
+    """All bits of all items by hand; the first 200 values of a site at 2**18 bits, as the kept SQL has them, are only a part."""
+    sf = "/root/testdata/sf0.001"
+    con = connect(sf)
+    sites = {}
+    for site, item in con.execute(queries.W.RARE_SQL).fetchall():
+        sites.setdefault(site, set()).add(int(hashlib.sha256(f"k{item}".encode()).hexdigest()[:8], 16))
+    assert max(map(len, sites.values())) > 200
+    m = Z.unconfusable_bits(max(map(len, sites.values())), 6)
+    bits = {s: {int(hashlib.sha256(str(w).encode()).hexdigest()[10 * i : 10 * i + 10], 16) % m for w in ws for i in range(6)} for s, ws in sites.items()}
+    want = {(a, b): len(bits[a] & bits[b]) for a in bits for b in bits if a < b and bits[a] & bits[b]}
+    assert {(r.a, r.b): r.common_bits for r in queries.QUERIES["pure_pairs_sparse"](spark, sf).collect()} == want
+    assert all(want[a, b] >= 6 for a in bits for b in bits if a < b and sites[a] & sites[b])
