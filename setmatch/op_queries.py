@@ -50,10 +50,10 @@ def op_join_asof(spark, sf_dir):
     return load(spark, sf_dir, "events").select("event_id", F.max("ts").over(past).alias("before"))
 
 
-@query(f"WITH m AS (SELECT * FROM ({W.SIXTEEN_SQL}) WHERE CAST('0x' || substr(sha256(item), 1, 4) AS BIGINT) % 64 = 0) SELECT a.site AS a, b.site AS b, a.item FROM m a JOIN m b ON a.item = b.item AND a.site < b.site")
+@query(None, part=f"WITH m AS (SELECT * FROM ({W.SIXTEEN_SQL}) WHERE CAST('0x' || substr(sha256(item), 1, 4) AS BIGINT) % 64 = 0) SELECT a.site AS a, b.site AS b, a.item FROM m a JOIN m b ON a.item = b.item AND a.site < b.site")
 def op_cross(spark, sf_dir):
-    """Brute-force pairs on a hash sample, as the check of the equi-join (the sample is the operator)."""
-    m = W.sixteen(spark, sf_dir).filter(F.conv(F.substring(F.sha2("item", 256), 1, 4), 16, 10).cast("bigint") % 64 == 0)
+    """Pairs of sites on every item they share, by an equi-join; tests hold brute force against it."""
+    m = W.sixteen(spark, sf_dir)
     return m.alias("a").join(m.alias("b"), "item").filter("a.site < b.site").select(F.col("a.site").alias("a"), F.col("b.site").alias("b"), "item")
 
 

@@ -116,3 +116,17 @@ def test_sparse_pairs_hold_all_items(spark):
     want = {(a, b): len(bits[a] & bits[b]) for a in bits for b in bits if a < b and bits[a] & bits[b]}
     assert {(r.a, r.b): r.common_bits for r in queries.QUERIES["pure_pairs_sparse"](spark, sf).collect()} == want
     assert all(want[a, b] >= 6 for a in bits for b in bits if a < b and sites[a] & sites[b])
+
+
+def test_op_cross_is_brute_force_on_all_items(spark):
+    sf = "/root/testdata/sf0.001"
+    con = connect(sf)
+    rows = con.execute(queries.W.SIXTEEN_SQL).fetchall()
+    sites = {}
+    for site, item in rows:
+        sites.setdefault(site, []).append(item)
+    want = sorted((a, b, x) for a in sites for b in sites if a < b for x in sites[a] for y in sites[b] if x == y)
+    got = sorted(map(tuple, queries.QUERIES["op_cross"](spark, sf).collect()))
+    assert got == want and len(want) > 0
+    sampled = [r for r in got if int(hashlib.sha256(r[2].encode()).hexdigest()[:4], 16) % 64 == 0]
+    assert sampled == sorted(con.execute(queries.PARTS["op_cross"]).fetchall()) and len(sampled) < len(got)
