@@ -5,11 +5,14 @@ typed placeholders, other words lose case and punctuation. Windows of ``window``
 those of the benchmark and compared. Matched windows of one document and item on one diagonal (document position minus
 item position) are judged together: the words behind the placeholders must map consistently, each item value to
 one document value (and names one-to-one), so a question asked again with other numbers or names is caught while a
-chance alignment is not. A document is contaminated by an item when consistent windows make up ``share`` of the
-item's windows, or at least ``enough`` of them.
-
-Defined cases: null and empty texts match nothing; an item shorter than a window is one window of its own length, if it
-has ``literals`` literal words; windows need that many literals too; items with equal text count once; rows that
+chance alignment is not. A window counts if its slots hold the same values as the item's, or if none of them breaks the
+mapping; a slot that breaks it costs only the windows that hold it. A window with fewer than ``literals`` literal words is
+bare: it is joined by its values, not by its template, so it is found only as it stands in the item. A document is
+contaminated by an item when counted windows make up ``share`` of the item's windows, or of those that are not bare,
+or are at least ``enough``.
+
+Defined cases: null and empty texts match nothing; an item shorter than a window is one window of its own length, bare
+unless all its words or ``literals`` of them are literal; items with equal text count once; rows that
 repeat a doc_id are judged together as one document and each gets the verdict; a null doc_id is never contaminated;
 an empty benchmark or table gives no contamination or an empty result; other columns are ignored.
 """
@@ -66,26 +69,46 @@ def literal_count(words: Column) -> Column:
     return F.size(F.filter(words, lambda x: ~x.isin(NAME, NUMBER, UNIT)))
 
 
+def bare(words: Column, spec: LeakSpec) -> Column:
+    return literal_count(words) < F.least(F.lit(spec.literals), F.size(words))
+
+
+def bare_starts(words: Column, places: Column, size: int, spec: LeakSpec) -> Column:
+    """Where bare windows of ``size`` words begin, from the places of slots: as many slots within a window as make it bare."""
+    need = size - min(spec.literals, size) + 1
+    last = F.size(words) - size
+    spans = F.transform(places, lambda p, j: F.struct(F.greatest(F.get(places, j + need - 1) - size + 1, F.lit(0)).alias("a"), F.least(p, last).alias("b"), (F.get(places, j + need - 1) - p < size).alias("near")))
+    return F.array_distinct(F.flatten(F.transform(F.filter(spans, lambda x: x["near"] & (x["a"] <= x["b"])), lambda x: F.sequence(x["a"], x["b"]))))
+
+
+def valued_at(starts: Column, size: int) -> Column:
+    return F.transform(starts, lambda i: F.xxhash64(F.slice("values", i + 1, size)))
+
+
 def benchmark_windows(benchmark: DataFrame, spec: LeakSpec) -> DataFrame:
-    """``key, item_id, at, size, words, values`` of every window; a first word counts also as a name if it is capitalised."""
+    """``key, item_id, at, size, words, values, bare`` of every window; a first word counts also as a name if it is capitalised."""
     items = benchmark.filter("item_id is not null").groupBy(F.coalesce("text", F.lit("")).alias("text")).agg(F.min(F.col("item_id").cast("long")).alias("item_id"))
     first = F.concat(F.lit(NAME), valued(F.regexp_replace("text", r"^\s+", "")))  # as it reads inside a document's sentence
     told = items.select("item_id", F.posexplode(F.array(valued(F.col("text")), first)).alias("led", "value"), F.regexp_like(F.col("text"), F.lit(r"^\s*\p{Lu}")).alias("capital")).filter("led = 0 or capital")
     words = told.select("item_id", "led", words_of(F.col("value")).alias("values")).select("item_id", "led", "values", words_of(template(F.array_join("values", " "))).alias("words"))
     sized = words.withColumn("size", F.least(F.size("words"), F.lit(spec.window))).filter("size > 0")
     out = sized.select("item_id", "led", "values", "words", "size", F.posexplode(windows_of(F.col("words"), F.col("size"))).alias("at", "key")).filter("led = 0 or at = 0")
-    return out.withColumn("own", F.slice("words", F.col("at") + 1, F.col("size"))).filter(literal_count(F.col("own")) >= F.least(F.lit(spec.literals), F.col("size")))
+    out = out.withColumn("own", F.slice("words", F.col("at") + 1, F.col("size"))).withColumn("bare", bare(F.col("own"), spec))
+    return out.withColumn("key", F.when(F.col("bare"), F.xxhash64(F.slice("values", F.col("at") + 1, F.col("size")))).otherwise(F.col("key")))
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> DataFrame:
     """``doc_id, item_id, n_windows, n_item_windows, same_slots`` for every contaminated document and item."""
     grams = benchmark_windows(benchmark, spec)
-    counted = grams.groupBy("size").count().collect()  # at most ``window`` rows
-    sizes, n_grams = [r["size"] for r in counted], sum(r["count"] for r in counted)
+    counted = grams.groupBy("size").agg(F.count(F.lit(1)).alias("count"), F.max("bare").alias("bare")).collect()  # at most ``window`` rows
+    sizes, bare_sizes, n_grams = [r["size"] for r in counted], sorted(r["size"] for r in counted if r["bare"]), sum(r["count"] for r in counted)
     wanted = grams.select("key").distinct()
     texts = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    words = texts.select("doc_id", words_of(template(valued(F.col("text")))).alias("words"))
-    hashed = F.concat(*(F.coalesce(windows_of(F.col("words"), s), F.array().cast("array<bigint>")) for s in sorted(sizes))) if sizes else F.array().cast("array<bigint>")
+    told = texts.select("doc_id", valued(F.col("text")).alias("value"))
+    words = told.select("doc_id", words_of(template(F.col("value"))).alias("words"), *([words_of(F.col("value")).alias("values")] if bare_sizes else []))
+    for s in bare_sizes:
+        words = words.withColumn("places", F.filter(F.transform("words", lambda x, i: F.when(x.isin(NAME, NUMBER, UNIT), i)), lambda i: i.isNotNull())).withColumn(f"bare{s}", bare_starts(F.col("words"), F.col("places"), s, spec))
+    hashed = F.concat(*(F.coalesce(windows_of(F.col("words"), s), F.array().cast("array<bigint>")) for s in sorted(sizes)), *(valued_at(F.col(f"bare{s}"), s) for s in bare_sizes)) if sizes else F.array().cast("array<bigint>")
     keys = words.select("doc_id", F.explode(hashed).alias("key"))
     hits = keys.join(F.broadcast(wanted) if n_grams <= spec.broadcast_windows else wanted, "key", "left_semi").select("doc_id").distinct()
     return judge(texts, hits, grams, sizes, spec)
@@ -96,21 +119,28 @@ def judge(texts: DataFrame, hits: DataFrame, grams: DataFrame, sizes: list[int],
     own = texts.join(hits, "doc_id", "left_semi").select("doc_id", words_of(valued(F.col("text"))).alias("values"))
     own = own.select("doc_id", "values", words_of(template(F.array_join("values", " "))).alias("words"))
     placed = None
+    key = lambda own, found: F.when(bare(own, spec), F.xxhash64(found)).otherwise(F.xxhash64(own))
     for s in sorted(sizes):
-        part = own.select("doc_id", F.posexplode(F.transform(windows_of(F.col("words"), s), lambda k, i: F.struct(k.alias("key"), F.slice("words", i + 1, s).alias("own"), F.slice("values", i + 1, s).alias("found")))).alias("at", "w")).select("doc_id", F.col("at").alias("doc_at"), "w.*", F.lit(s).alias("size"))
+        part = own.select("doc_id", F.posexplode(F.transform(windows_of(F.col("words"), s), lambda _, i: F.struct(F.slice("words", i + 1, s).alias("own"), F.slice("values", i + 1, s).alias("found")))).alias("at", "w")).select("doc_id", F.col("at").alias("doc_at"), key(F.col("w.own"), F.col("w.found")).alias("key"), "w.*", F.lit(s).alias("size"))
         placed = part if placed is None else placed.unionByName(part)
     if placed is None:
         placed = own.select("doc_id", F.lit(0).alias("doc_at"), F.lit(0).cast("long").alias("key"), F.col("words").alias("own"), F.col("values").alias("found"), F.lit(0).alias("size")).limit(0)
-    items = grams.select("key", "size", "own", "item_id", F.col("at").alias("item_at"), F.slice("values", F.col("at") + 1, F.col("size")).alias("asked"))
-    met = placed.join(items, ["key", "size", "own"])
+    items = grams.select("key", "size", "own", "item_id", "bare", F.col("at").alias("item_at"), F.slice("values", F.col("at") + 1, F.col("size")).alias("asked"))
+    met = placed.join(items, ["key", "size", "own"]).withColumn("same", F.col("asked") == F.col("found")).filter(~F.col("bare") | F.col("same"))
     slot = F.filter(F.arrays_zip("asked", "found"), lambda x: F.substring(x["asked"], 1, 1).isin(NAME, NUMBER, UNIT))
-    diagonal = met.groupBy("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("diagonal")).agg(F.count_distinct("item_at").alias("n"), F.array_distinct(F.flatten(F.collect_set(slot))).alias("slots"))
-    asked, found = F.transform("slots", lambda x: x["asked"]), F.transform("slots", lambda x: x["found"])
-    names = F.filter("slots", lambda x: F.substring(x["asked"], 1, 1) == NAME)
-    holds = (F.size(F.array_distinct(asked)) == F.size("slots")) & (F.size(F.array_distinct(F.transform(names, lambda x: x["found"]))) == F.size(names))
-    totals = grams.groupBy("item_id").agg(F.count_distinct("at").alias("n_item_windows"))
-    judged = diagonal.filter(holds).groupBy("doc_id", "item_id").agg(F.sum("n").alias("n_windows"), F.min(F.forall(F.arrays_zip(asked.alias("asked"), found.alias("found")), lambda x: x["asked"] == x["found"])).alias("same_slots"))
-    return judged.join(totals, "item_id").filter((F.col("n_windows") >= spec.share * F.col("n_item_windows")) | (F.col("n_windows") >= spec.enough)).select("doc_id", "item_id", F.col("n_windows").cast("long").alias("n_windows"), F.col("n_item_windows").cast("long").alias("n_item_windows"), "same_slots")
+    window = F.struct("item_at", "bare", "same", slot.alias("slots"))
+    diagonal = met.groupBy("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("diagonal")).agg(F.collect_set(window).alias("windows"))
+    diagonal = diagonal.withColumn("slots", F.array_distinct(F.flatten(F.col("windows.slots")))).withColumn("names", F.filter("slots", lambda x: F.substring(x["asked"], 1, 1) == NAME))
+    several = lambda slots, of: F.array_distinct(F.filter(F.transform(slots, lambda x: x[of]), lambda v: F.size(F.filter(slots, lambda x: x[of] == v)) > 1))  # noqa: E731  (slots are distinct pairs)
+    diagonal = diagonal.withColumn("split", several(F.col("slots"), "asked")).withColumn("shared", several(F.col("names"), "found"))
+    breaks = lambda x: F.array_contains("split", x["asked"]) | F.array_contains("shared", x["found"])
+    diagonal = diagonal.withColumn("held", F.filter("windows", lambda w: w["same"] | ~F.exists(w["slots"], breaks))).filter(F.size("held") > 0)
+    places = lambda windows: F.size(F.array_distinct(F.transform(windows, lambda w: w["item_at"])))
+    told = F.filter("held", lambda w: ~w["bare"])
+    judged = diagonal.groupBy("doc_id", "item_id").agg(F.sum(places(F.col("held"))).alias("n_windows"), F.sum(places(told)).alias("n_told"), F.min(F.forall("held", lambda w: w["same"])).alias("same_slots"))
+    totals = grams.groupBy("item_id").agg(F.count_distinct("at").alias("n_item_windows"), F.count_distinct(F.when(~F.col("bare"), F.col("at"))).alias("n_item_told"))
+    part = (F.col("n_windows") >= spec.share * F.col("n_item_windows")) | ((F.col("n_told") > 0) & (F.col("n_told") >= spec.share * F.col("n_item_told")))
+    return judged.join(totals, "item_id").filter(part | (F.col("n_windows") >= spec.enough)).select("doc_id", "item_id", F.col("n_windows").cast("long").alias("n_windows"), F.col("n_item_windows").cast("long").alias("n_item_windows"), "same_slots")
 
 
 def verdicts(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> DataFrame:
