@@ -7,9 +7,10 @@ left), each a logarithmic walk to the root. Many short pieces are merged side by
 a tree of its own.
 
 Defined cases: a null text is empty and has no ids; bytes that no rank covers are refused when the ranks are loaded;
-texts are encoded whole, piece by piece of the pre-tokeniser's pattern; other columns are ignored. The pattern's letters
-and digits are those of the ``regex`` library, which for lately assigned code points (U+0558 is one) may differ from
-those of the tiktoken library.
+texts are encoded whole, piece by piece of the pre-tokeniser's pattern; other columns are ignored; rows that repeat a
+doc_id are encoded on their own; an empty table gives an empty result. What is a letter or a digit the tiktoken library
+decides: its pattern engine and the ``regex`` library used here know different versions of the code point tables, so texts
+with a code point on which they differ are cut by a pattern whose classes are spelt out from the former.
 """
 
 from __future__ import annotations
@@ -26,17 +27,59 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .pieces import Pieces, Ragged, batches_of, ragged, take
+from .pieces import Pieces, Ragged, ragged, slices_of, take
 
 NONE = np.int64(1 << 60)
+AT_ONCE = 6_000_000  # bytes of text encoded together
 WIDEST = 64  # bytes of the longest piece merged side by side with others
 
 
+CLASSES = (r"\p{L}", r"\p{N}")
+
+
+@lru_cache
+def every_character() -> str:
+    return "".join(map(chr, chain(range(0xD800), range(0xE000, 0x110000))))
+
+
+@lru_cache
+def library_class(name: str) -> frozenset[str]:
+    """The characters that the tiktoken library's pattern engine takes for a class: it drops all that no piece matches."""
+    import tiktoken
+
+    engine = tiktoken.Encoding("bytes", pat_str=name, mergeable_ranks={bytes([b]): b for b in range(256)}, special_tokens={})
+    return frozenset(engine.decode_bytes(engine.encode_ordinary(every_character())).decode())
+
+
+def ranges(chars: frozenset[str], form: str) -> str:
+    """The inside of a bracket for some characters, each written by ``form``."""
+    codes = np.array(sorted(map(ord, chars)))
+    cuts = np.flatnonzero(np.diff(codes) > 1)
+    return "".join(f"{form % a}-{form % b}" for a, b in zip(codes[np.append(0, cuts + 1)], codes[np.append(cuts, len(codes) - 1)], strict=True))
+
+
+def spelt_out(pattern: str) -> str:
+    """The pattern with its classes of letters and digits written as ranges of code points."""
+    for name in CLASSES:
+        inside = ranges(library_class(name), r"\U%08x")
+        bracketed = regex.sub(r"\[(?:\\.|[^\]\\])*\]", lambda m: m[0].replace(name, inside), pattern)  # noqa: B023
+        pattern = bracketed.replace(name, f"[{inside}]")
+    return pattern
+
+
+@lru_cache
+def disputed() -> frozenset[str]:
+    """Characters on whose class the two engines differ."""
+    return frozenset(chain.from_iterable(library_class(name) ^ set(regex.findall(name, every_character())) for name in CLASSES))
+
+
 class Bpe:
     def __init__(self, path: str, pattern: str):
         with open(path, "rb") as f:
             self.ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
         self.pattern = regex.compile(pattern)
+        self.strange = regex.compile(f"[{ranges(disputed(), r'\U%08x')}]") if disputed() else None
+        self.strict = regex.compile(spelt_out(pattern)) if disputed() else self.pattern
         self.tokens = {v: k for k, v in self.ranks.items()}
         self.first = np.array([self.ranks[bytes([b])] for b in range(256)], np.int64)
         self.wide = max(self.tokens) + 1
@@ -184,8 +227,11 @@ class Bpe:
                 out.update(zip(part, self.merge_many(part), strict=True))
         return out
 
+    def cut(self, text: str) -> list[str]:
+        return (self.strict if self.strange and self.strange.search(text) else self.pattern).findall(text)
+
     def encode(self, texts: list[str]) -> list[tuple[int, ...]]:
-        split = [[x.encode() for x in self.pattern.findall(text)] for text in texts]
+        split = [[x.encode() for x in self.cut(text)] for text in texts]
         known = self.encode_pieces(list(set(chain.from_iterable(split))))
         return [known[s[0]] if len(s) == 1 else tuple(chain.from_iterable(map(known.__getitem__, s))) for s in split]
 
@@ -208,29 +254,33 @@ class Bpe:
 
 @lru_cache(1)
 def encoder(path: str, pattern: str) -> tuple[Bpe, Pieces]:
-    """The ranks and remembered pieces, kept for the later tasks of a worker."""
+    """The ranks, kept for the later tasks of a worker, and its pieces, which are forgotten at the end of a task."""
     bpe = Bpe(path, pattern)
 
     def encode_pieces(pieces: list[str]) -> Ragged:
         raw = [x.encode() for x in pieces]
         return ragged([*map(bpe.encode_pieces(raw).__getitem__, raw)])
 
-    return bpe, Pieces(pattern, encode_pieces, lambda texts: ragged(bpe.encode(texts)))
+    odd = f"[{ranges(disputed(), r'\x{%x}')}]" if disputed() else None
+    return bpe, Pieces(pattern, encode_pieces, lambda texts: ragged(bpe.encode(texts)), odd)
 
 
 def emit(path: str, pattern: str, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe, pieces = encoder(path, pattern)
-        for batch in batches:
-            docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in batches_of(texts, 16_000_000):
-                rows = []
-                lengths, flat = pieces.run(texts[a:b])
-                for doc, ids in zip(docs[a:b], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
-                    data = bpe.decode(ids)
-                    rows.append((doc, len(ids), hashlib.sha256(bpe.decimal(ids)).hexdigest(), hashlib.sha256(data).hexdigest(), *([ids.tolist(), data] if with_ids else [])))
-                kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.binary()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=False)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"][: 6 if with_ids else 4])
+        kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.int64()), pa.binary()]
+        names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "ids", "decoded"][: 6 if with_ids else 4]
+        try:
+            for batch in batches:
+                for part in slices_of(batch, 1, AT_ONCE):
+                    rows = []
+                    lengths, flat = pieces.run(part.column(1).to_pylist())
+                    for doc, ids in zip(part.column(0).to_pylist(), np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
+                        data = bpe.decode(ids)
+                        rows.append((doc, len(ids), hashlib.sha256(bpe.decimal(ids)).hexdigest(), hashlib.sha256(data).hexdigest(), *([ids.tolist(), data] if with_ids else [])))
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=False)], names=names)
+        finally:
+            pieces.forget()
 
     return run
 

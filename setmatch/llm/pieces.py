@@ -9,7 +9,8 @@ are first chunks, which no space precedes.
 from __future__ import annotations
 
 import re
-from collections.abc import Callable, Sequence
+import sys
+from collections.abc import Callable, Iterator, Sequence
 from itertools import chain
 
 import numpy as np
@@ -62,15 +63,16 @@ class Known(dict):
 class Pieces:
     """``encode_pieces`` gives the ids of single pieces of the pattern, ``encode`` those of texts.
 
-    Chunks that match ``odd`` are left to ``encode``. Once more than ``most`` pieces are remembered all are forgotten.
+    Chunks that match ``odd`` are left to ``encode``. Once the remembered pieces take about ``most`` bytes all are
+    forgotten; a caller forgets them at the end of its task, so that an idle worker holds none.
     """
 
-    def __init__(self, pattern: str, encode_pieces: Callable[[list[str]], Ragged], encode: Callable[[list[str]], Ragged], odd: str | None = None, most: int = 1_000_000):
+    def __init__(self, pattern: str, encode_pieces: Callable[[list[str]], Ragged], encode: Callable[[list[str]], Ragged], odd: str | None = None, most: int = 48_000_000):
         self.pattern, self.encode_pieces, self.encode, self.odd, self.most = regex.compile(pattern), encode_pieces, encode, odd, most
         self.forget()
 
     def forget(self) -> None:
-        self.known, self.ids = Known(), ragged([])
+        self.known, self.ids, self.size = Known(), ragged([]), 0
 
     def chunks(self, chunks: pa.Array) -> Ragged:
         """The ids of " " + chunk for each chunk; none is empty or begins with white space."""
@@ -90,10 +92,11 @@ class Pieces:
         begins = np.flatnonzero(np.fromiter((x[0] == " " for x in pieces), bool, len(pieces)))
         if len(begins) != n:
             raise AssertionError("a chunk begins with white space")
-        if len(self.known) > self.most:
+        if self.size > self.most:
             self.forget()
         rows = np.fromiter(map(self.known.__getitem__, pieces), np.int64, len(pieces))
         if self.known.fresh:
+            self.size += sum(map(sys.getsizeof, self.known.fresh)) + 140 * len(self.known.fresh)  # a dictionary's entry and its ids
             self.ids = joined(self.ids, self.encode_pieces(self.known.fresh))
             self.known.fresh = []
         lengths, flat = take(self.ids, rows)
@@ -124,13 +127,11 @@ class Pieces:
         return grouped(lengths, n_rows), ids
 
 
-def batches_of(texts: list[str], chars: int = 4_000_000):
-    """Slices (start, stop) of about ``chars`` characters."""
-    start, size = 0, 0
-    for k, text in enumerate(texts):
-        size += len(text)
-        if size >= chars:
-            yield start, k + 1
-            start, size = k + 1, 0
-    if start < len(texts):
-        yield start, len(texts)
+def slices_of(batch: pa.RecordBatch, text: int, most: int = 2_000_000) -> Iterator[pa.RecordBatch]:
+    """Neighbouring rows of a batch whose texts (column ``text``) hold about ``most`` bytes, cut before any Python value is made."""
+    size = np.cumsum(pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+    start = 0
+    while start < len(size):
+        stop = int(np.searchsorted(size, (size[start - 1] if start else 0) + most)) + 1
+        yield batch.slice(start, stop - start)
+        start = stop

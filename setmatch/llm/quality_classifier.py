@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .pieces import batches_of
+from .pieces import slices_of
 from .common import WordHashes, pair_hash
 from .ngrams import ShapeHashes, joined, neighbours
 
@@ -55,10 +55,9 @@ def emit_features(spec: NbSvmSpec):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, shapes = WordHashes(), ShapeHashes()
         for batch in batches:
-            texts = batch.column(2).to_pylist()
-            for a, b in batches_of(texts, 2_000_000):
-                found = features([x.encode().split() for x in texts[a:b]], words, shapes, spec)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), batch.column(1).slice(a, b - a), pa.array([x.astype("<i4").tobytes() for x in found], pa.binary())], names=["doc_id", "quality", "features"])
+            for part in slices_of(batch, 2):
+                found = features([x.encode().split() for x in part.column(2).to_pylist()], words, shapes, spec)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([x.astype("<i4").tobytes() for x in found], pa.binary())], names=["doc_id", "quality", "features"])
 
     return run
 
@@ -144,10 +143,9 @@ def emit_scores(spec: NbSvmSpec, model: NbSvm):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, shapes = WordHashes(), ShapeHashes()
         for batch in batches:
-            texts = batch.column(2).to_pylist()
-            for a, b in batches_of(texts, 2_000_000):
-                score = model.score(features([x.encode().split() for x in texts[a:b]], words, shapes, spec))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), batch.column(1).slice(a, b - a), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
+            for part in slices_of(batch, 2):
+                score = model.score(features([x.encode().split() for x in part.column(2).to_pylist()], words, shapes, spec))
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
     return run
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .pieces import batches_of
+from .pieces import slices_of
 from .common import WordHashes, pair_hash
 from .ngrams import joined, neighbours
 
@@ -53,37 +53,39 @@ def emit_counts(spec: RuleSpec):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, raw, target = WordHashes(), np.zeros(spec.buckets, np.int64), np.zeros(spec.buckets, np.int64)
         for batch in batches:
-            texts, trusted = batch.column(0).to_pylist(), np.array(batch.column(1).to_pylist(), bool)
-            for a, b in batches_of(texts):
-                bucket, of = grams([x.encode().split() for x in texts[a:b]], hashes, spec)
+            for part in slices_of(batch, 0):
+                trusted = part.column(1).to_numpy(zero_copy_only=False).astype(bool)
+                bucket, of = grams([x.encode().split() for x in part.column(0).to_pylist()], hashes, spec)
                 raw += np.bincount(bucket, minlength=spec.buckets)
-                target += np.bincount(bucket[trusted[a:b][of]], minlength=spec.buckets)
+                target += np.bincount(bucket[trusted[of]], minlength=spec.buckets)
         seen = np.flatnonzero(raw)
         yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(raw[seen]), pa.array(target[seen])], names=["bucket", "raw", "target"])
 
     return run
 
 
+def measures(texts: list[str], hashes: WordHashes, spec: RuleSpec, ratio: np.ndarray) -> tuple[np.ndarray, ...]:
+    """n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept and score of each text."""
+    n, split = len(texts), [x.encode().split() for x in texts]
+    h, n_words, of = joined(split, hashes)
+    bucket, gram_of = grams(split, hashes, spec)
+    score = np.bincount(gram_of, ratio[bucket], minlength=n) / np.maximum(np.bincount(gram_of, minlength=n), 1)
+    n_repeat = repeats(h, of, n)
+    chars = np.array([len(x) - sum(map(x.count, BREAKS)) for x in texts], np.int64)
+    symbols = np.array([sum(map(x.count, SYMBOLS)) for x in texts], np.int64)
+    lines = [[y for y in x.split("\n") if y.strip(BREAKS)] for x in texts]
+    dup = np.array([len(x) - len(set(x)) for x in lines], np.int64)
+    failed = (n_words < spec.min_words) | (100 * n_repeat > spec.repeat_percent * n_words)
+    return n_words, chars, symbols, dup, n_repeat, failed, ~failed & (score >= spec.threshold), score
+
+
 def emit_verdicts(spec: RuleSpec, ratio: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            for a, b in batches_of(texts):
-                own = texts[a:b]
-                split = [x.encode().split() for x in own]
-                h, n_words, of = joined(split, hashes)
-                bucket, gram_of = grams(split, hashes, spec)
-                n_grams = np.bincount(gram_of, minlength=len(own))
-                score = np.bincount(gram_of, ratio[bucket], minlength=len(own)) / np.maximum(n_grams, 1)
-                n_repeat = repeats(h, of, len(own))
-                chars = np.array([len(x) - sum(map(x.count, BREAKS)) for x in own], np.int64)
-                symbols = np.array([sum(map(x.count, SYMBOLS)) for x in own], np.int64)
-                lines = [[y for y in x.split("\n") if y.strip(BREAKS)] for x in own]
-                dup = np.array([len(x) - len(set(x)) for x in lines], np.int64)
-                failed = (n_words < spec.min_words) | (100 * n_repeat > spec.repeat_percent * n_words)
-                kept = ~failed & (score >= spec.threshold)
-                yield pa.RecordBatch.from_arrays([ids.slice(a, b - a).cast(pa.int64()), *map(pa.array, (n_words, chars, symbols, dup, n_repeat, failed, kept, score))], names=["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "score"])
+            for part in slices_of(batch, 1):
+                told = measures(part.column(1).to_pylist(), hashes, spec, ratio)
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), *map(pa.array, told)], names=["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "score"])
 
     return run
 
@@ -132,16 +134,13 @@ def judge(docs: DataFrame, labels: DataFrame, spec: RuleSpec = RuleSpec()) -> Da
 
 def emit_kept(spec: RuleSpec, ratio: np.ndarray, at: int):
     """The rows of the record batches whose text (column ``at``) is kept."""
-    verdicts = emit_verdicts(spec, ratio)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = WordHashes()
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            texts = pa.array([x or "" for x in batch.column(at).to_pylist()], pa.string())
-            ask = pa.RecordBatch.from_arrays([pa.nulls(len(texts), pa.int64()), texts], names=["doc_id", "text"])
-            kept = [x for part in verdicts(iter([ask])) for x in part.column(7).to_pylist()]
-            yield batch.filter(pa.array(kept, pa.bool_()))
+            for part in slices_of(batch, at):
+                kept = measures([x or "" for x in part.column(at).to_pylist()], hashes, spec, ratio)[6]
+                yield part.filter(pa.array(kept))
 
     return run
 

@@ -2,7 +2,7 @@
 
 A block is coded by ``LANES`` states at once; token i belongs to lane i mod LANES. States are 64 bits wide and shed
 32-bit words. Every ``EVERY`` steps a block keeps a checkpoint (all states and the place in the words), so decoding
-can begin there. A checksum covers the words and another the ids.
+can begin there; a whole block is decoded from all its checkpoints at once. A checksum covers the words and another the ids.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from functools import cached_property
 
 import numpy as np
 
-LANES, EVERY = 1024, 512
+LANES, EVERY = 1024, 128
 MAGIC = b"rAN1"
 HEAD = struct.Struct("<4sBIIIIIII")  # magic, precision, tokens, documents, steps, checkpoints, words, crc of the words, crc of the ids
 LOW, WORD = np.uint64(1 << 31), np.uint64(32)
@@ -124,9 +124,35 @@ def decode_steps(block: tuple, table: Table, mark: int, stop: int | None = None)
     return table.symbols[out]
 
 
+def decode_all(block: tuple, table: Table) -> np.ndarray:
+    """All ids of a block: its checkpoints are decoded side by side, one row of lanes each."""
+    tokens, _, _, steps, places, states, words, _ = block
+    x, pos, marks = states.astype(np.uint64), places.astype(np.int64), len(places)
+    mask, shift, slots, share, below = np.uint64((1 << table.precision) - 1), np.uint64(table.precision), table.slots, table.share, table.below
+    out = np.empty((marks, EVERY, LANES), np.uint32)
+    words = np.append(words, np.uint64(0))
+    for t in range(min(EVERY, steps)):
+        rows = marks if (marks - 1) * EVERY + t < steps else marks - 1
+        own = x[:rows]
+        slot = own & mask
+        s = slots[slot]
+        out[:rows, t] = s
+        own = share[s] * (own >> shift) + slot - below[s]
+        short = own < LOW
+        last = tokens - ((rows - 1) * EVERY + t) * LANES
+        if last < LANES:  # lanes beyond the last id hold nothing
+            short[-1, last:] = False
+        taken = np.cumsum(short, 1)
+        at = (pos[:rows, None] + taken - 1)[short]
+        own[short] = own[short] << WORD | words[at]
+        pos[:rows] += taken[:, -1]
+        x[:rows] = own
+    return table.symbols[out.reshape(-1)[:tokens]]
+
+
 def decode_block(raw: bytes, table: Table) -> list[tuple[int, np.ndarray]]:
     block = open_block(raw)
-    ids = decode_steps(block, table, 0) if block[0] else np.zeros(0, np.uint32)
+    ids = decode_all(block, table) if block[0] else np.zeros(0, np.uint32)
     if zlib.crc32(ids.astype("<u4").tobytes()) != block[-1]:
         raise CorruptBlock("the ids of a block do not match their checksum")
     ends = np.cumsum(block[2].astype(np.int64))

@@ -1,12 +1,14 @@
 """Token-ID output: documents in ascending doc_id order as rANS-coded files, and back.
 
-A file (one row of the container table) holds a group of consecutive documents: one frequency table made from all
-ids of the group and independent blocks that share it. ``part`` and ``grp`` order the groups. Writing goes through
-Spark's own commit protocol, so a lost executor's files are written again.
+A row of the container table is one block: up to ``block`` tokens (and the rest of the last document), coded with the
+frequency table of its group. A group is consecutive blocks of one writer; its table is made from all ids of the group
+and stands beside each of them, which the file's dictionary stores once. ``part``, ``grp`` and ``no`` order the blocks and
+``at`` counts the tokens before a block in its part, so every block is decoded on its own, by any task, and its checkpoints
+are decoded side by side. Writing goes through Spark's own commit protocol: a lost executor's files are written again.
 
 Defined cases: a null text is empty and holds only the end id; a document never crosses blocks; rows that repeat a
-doc_id are written one after another in the order of their ids' checksum; a null doc_id comes first and is
-read back as null; an empty table gives no group; other columns are ignored.
+doc_id are written one after another in the order of their texts' hashes, over as many groups as they need; a null
+doc_id comes first and is read back as null; an empty table gives no block; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -19,10 +21,10 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .pieces import Pieces, Ragged, batches_of, ragged
+from .pieces import Pieces, Ragged, ragged, slices_of
 from .rans import Table, decode_block, encode_block, frequency_table
 
 # The pattern of byte-level pre-tokenisers, the bytes that stand for themselves in their vocabularies (the
@@ -32,12 +34,13 @@ PLAIN_BYTES = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
 ODD = r"[^\x{00}-\x{24F}\x{400}-\x{481}\x{2010}-\x{2027}\x{20AC}\x{3041}-\x{3096}\x{4E00}-\x{9FA5}\x{AC00}-\x{D7A3}]"
 LETTERS = {b: 0x100 + k for k, b in enumerate(sorted({*range(256)} - {*PLAIN_BYTES}))}
 NULL_ID = -(1 << 63)
-BLOCK, GROUP = 1 << 20, 1 << 23  # tokens in a block and in a group, before whole documents
+BLOCK, GROUP = 1 << 20, 1 << 22  # tokens in a block and in a group, before whole documents
+AT_ONCE = 6_000_000  # bytes of text encoded together
 
 
 @lru_cache(1)
 def piece_encoder(path: str) -> Pieces:
-    """The library's encoder, kept with its remembered pieces for the later tasks of a worker."""
+    """The library's encoder, kept for the later tasks of a worker; its pieces are forgotten at the end of a task."""
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
@@ -55,81 +58,87 @@ def piece_encoder(path: str) -> Pieces:
     return Pieces(PATTERN, encode_pieces, encode, ODD)
 
 
-def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[int, bytes, list[bytes]]:
+def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[bytes, list[tuple[int, bytes]]]:
+    """The group's table, and its blocks with their numbers of tokens."""
     raw = frequency_table(np.concatenate([x for _, x in docs]))
     table, blocks, held, size = Table(raw), [], [], 0
     for doc in docs:
         held.append(doc)
         size += len(doc[1])
         if size >= block:
-            blocks.append(encode_block(held, table))
+            blocks.append((size, encode_block(held, table)))
             held, size = [], 0
     if held:
-        blocks.append(encode_block(held, table))
-    return sum(len(x) for _, x in docs), raw, blocks
+        blocks.append((size, encode_block(held, table)))
+    return raw, blocks
 
 
-def emit_groups(path: str, end_id: int, block: int, group: int):
+def emit_blocks(path: str, end_id: int, block: int, group: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, grp, encoder = TaskContext.get().partitionId(), 0, piece_encoder(path)
+        part, grp, at, encoder = TaskContext.get().partitionId(), 0, 0, piece_encoder(path)
         held: list[tuple[int, np.ndarray]] = []
         size = 0
 
-        def flush() -> pa.RecordBatch:
-            held.sort(key=lambda x: (x[0], zlib.crc32(x[1].tobytes())))
-            tokens, raw, blocks = pack(held, block)
-            return pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([grp], pa.int64()), pa.array([tokens], pa.int64()), pa.array([raw], pa.binary()), pa.array([blocks], pa.list_(pa.binary()))], names=["part", "grp", "tokens", "freq", "blocks"])
-
-        for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b in batches_of(texts, 16_000_000):
-                lengths, flat = encoder.run(texts[a:b])
-                for doc, parts in zip(ids[a:b], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
-                    if size >= group and held[-1][0] != doc:
-                        yield flush()
-                        held, size, grp = [], 0, grp + 1
-                    own = np.append(parts, np.uint32(end_id))
-                    held.append((doc, own))
-                    size += len(own)
-        if held:
-            yield flush()
+        def flush() -> Iterator[pa.RecordBatch]:
+            nonlocal held, size, grp, at
+            raw, blocks = pack(held, block)
+            for no, (tokens, data) in enumerate(blocks):
+                yield pa.RecordBatch.from_arrays([*(pa.array([x], pa.int64()) for x in (part, grp, no, at, tokens)), pa.array([raw], pa.binary()), pa.array([data], pa.binary())], names=["part", "grp", "no", "at", "tokens", "freq", "block"])
+                at += tokens
+            held, size, grp = [], 0, grp + 1
+
+        try:
+            for batch in batches:
+                for rows in slices_of(batch, 1, AT_ONCE):
+                    lengths, flat = encoder.run(rows.column(1).to_pylist())
+                    for doc, ids in zip(rows.column(0).to_pylist(), np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
+                        own = np.append(ids, np.uint32(end_id))
+                        held.append((doc, own))
+                        size += len(own)
+                        if size >= group:
+                            yield from flush()
+            if held:
+                yield from flush()
+        finally:
+            encoder.forget()
 
     return run
 
 
 def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, block: int = BLOCK, group: int = GROUP) -> None:
-    """Writes the container table; the range partitions follow doc_id, so parts and groups are in ascending order."""
+    """Writes the container table; the range partitions follow doc_id (and the text's hash, so that a repeated id can be split)."""
     rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
-    ordered = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id")
-    out = ordered.mapInArrow(emit_groups(tokenizer, end_id, block, group), "part long, grp long, tokens long, freq binary, blocks array<binary>")
-    out.write.mode("overwrite").option("compression", "none").parquet(path)
+    order = ["doc_id", F.xxhash64("text")]
+    out = rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(emit_blocks(tokenizer, end_id, block, group), "part long, grp long, no long, at long, tokens long, freq binary, block binary")
+    # Small row groups, so that one file can be read by several tasks.
+    out.write.mode("overwrite").option("compression", "none").option("parquet.block.size", 8 << 20).parquet(path)
 
 
-def emit_documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for part, grp, raw, blocks in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
-            table, at = Table(raw), 0
-            for block in blocks:
+def emit_documents(ids: bool):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, table = None, None
+        for batch in batches:
+            for k in range(batch.num_rows):
+                start, freq, block = (batch.column(i)[k].as_py() for i in range(3))
+                if freq != last:
+                    last, table = freq, Table(freq)
                 docs = decode_block(block, table)
                 lengths = np.array([len(x) for _, x in docs], np.int64)
-                starts = at + np.cumsum(lengths) - lengths
-                at += int(lengths.sum())
                 raws = [x.astype("<u4").tobytes() for _, x in docs]
-                yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in docs], pa.int64()), pa.array([part] * len(docs), pa.int64()), pa.array([grp] * len(docs), pa.int64()), pa.array(starts), pa.array(lengths), pa.array([zlib.crc32(x) for x in raws], pa.int64()), pa.array(raws, pa.binary())], names=["doc_id", "part", "grp", "at", "n_tokens", "ids_crc32", "ids"])
+                cols = [pa.array([d for d, _ in docs], pa.int64()), pa.array(start + np.cumsum(lengths) - lengths), pa.array(lengths), pa.array([zlib.crc32(x) for x in raws], pa.int64())]
+                yield pa.RecordBatch.from_arrays([*cols, *([pa.array(raws, pa.binary())] if ids else [])], names=["doc_id", "start", "n_tokens", "ids_crc32", "ids"][: 5 if ids else 4])
+
+    return run
 
 
 def read_ids(spark: SparkSession, path: str, ids: bool = False) -> DataFrame:
     """``doc_id, start, n_tokens, ids_crc32`` for each document, with ``ids`` also its ids as little-endian uint32 bytes."""
     files = spark.read.parquet(path)
-    docs = files.select("part", "grp", "freq", "blocks").mapInArrow(emit_documents, "doc_id long, part long, grp long, at long, n_tokens long, ids_crc32 long, ids binary")
-    if not ids:
-        docs = docs.drop("ids")
-    sizes = files.select("part", "grp", "tokens")
-    totals, at, before = sizes.groupBy("part").agg(F.sum("tokens").alias("n")).orderBy("part").collect(), 0, []
-    for row in totals:  # one entry for each partition written
+    before, at = [], 0
+    for row in files.groupBy("part").agg(F.max(F.col("at") + F.col("tokens")).alias("n")).orderBy("part").collect():  # one for each partition written
         before.append((row.part, at))
         at += row.n
     parts = spark.createDataFrame(before, "part long, before long")
-    inside = Window.partitionBy("part").orderBy("grp").rowsBetween(Window.unboundedPreceding, -1)
-    starts = sizes.withColumn("own", F.coalesce(F.sum("tokens").over(inside), F.lit(0))).join(parts, "part").select("part", "grp", (F.col("own") + F.col("before")).alias("from"))
-    return docs.join(starts, ["part", "grp"]).select(F.when(F.col("doc_id") != NULL_ID, F.col("doc_id")).alias("doc_id"), (F.col("from") + F.col("at")).alias("start"), "n_tokens", "ids_crc32", *(["ids"] if ids else []))
+    blocks = files.join(F.broadcast(parts), "part").select((F.col("before") + F.col("at")).alias("start"), "freq", "block")
+    docs = blocks.mapInArrow(emit_documents(ids), "doc_id long, start long, n_tokens long, ids_crc32 long" + (", ids binary" if ids else ""))
+    return docs.withColumn("doc_id", F.when(F.col("doc_id") != NULL_ID, F.col("doc_id")))

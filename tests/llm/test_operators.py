@@ -99,19 +99,18 @@ def test_token_files(spark, rows):
 
 
 def test_pieces_agree_with_libraries_on_odd_characters_and_after_forgetting():
-    """U+0558 has no class every library agrees on; the encoder of token files leaves such chunks to the library."""
     name, ranks = P.path("byte_bpe_50k.json"), P.path("byte_bpe_50k.tiktoken")
     tokenizer = Tokenizer.from_file(name)
     tokenizer.encode_special_tokens = True
     true = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=bpe.Bpe(ranks, P.PATTERN).ranks, special_tokens={})
     rng, pool = random.Random(4), ["a", "b", " ", " ", "\n", "\t", "\u00a0", "\x1c", "\x85", "'s", "'", "9", "\u00e9", "\u4e2d", "\ud55c", "\u20ac", "\U0001f600", "\u0301", "\u200d", "<|endoftext|>", "\u3000", "\u00b2"]
-    plain = ["".join(rng.choice(pool) for _ in range(rng.randrange(25))) for _ in range(2000)]
-    odd = ["".join(rng.choice([*pool, "\u0558", "\u0c5d"]) for _ in range(rng.randrange(25))) for _ in range(500)]
+    texts = ["".join(rng.choice(pool) for _ in range(rng.randrange(25))) for _ in range(2000)]
+    texts += ["".join(rng.choice([*pool, "\u0558", "\u0c5d"]) for _ in range(rng.randrange(25))) for _ in range(500)]
     files, own = token_files.piece_encoder(name), bpe.encoder(ranks, P.PATTERN)[1]
     try:
-        for most in (1_000_000, 10):
+        for most in (48_000_000, 1000):
             files.most = own.most = most
-            for encoder, texts, expected in ((files, plain + odd, lambda t: tokenizer.encode(t, add_special_tokens=False).ids), (own, plain, true.encode_ordinary)):
+            for encoder, expected in ((files, lambda t: tokenizer.encode(t, add_special_tokens=False).ids), (own, true.encode_ordinary)):
                 for at in range(0, len(texts), 97):
                     lengths, flat = encoder.run(texts[at : at + 97])
                     got = [x.tolist() for x in np.split(flat, np.cumsum(lengths)[:-1])]
@@ -119,11 +118,27 @@ def test_pieces_agree_with_libraries_on_odd_characters_and_after_forgetting():
         for text in ("", " ", "a", " a", "a ", "a  b"):
             assert files.run([text])[1].tolist() == tokenizer.encode(text, add_special_tokens=False).ids
     finally:
-        files.most = own.most = 1_000_000
+        files.most = own.most = 48_000_000
         files.forget()
         own.forget()
 
 
+def test_bpe_agrees_with_its_library_on_every_code_point():
+    path = P.path("byte_bpe_50k.tiktoken")
+    own = bpe.encoder(path, P.PATTERN)[1]
+    true = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=bpe.Bpe(path, P.PATTERN).ranks, special_tokens={})
+    # All of the planes that hold letters or digits in either engine; the others hold none.
+    points = [c for c in bpe.every_character() if not c.isspace() and (ord(c) < 0x34000 or 0xE0000 <= ord(c) < 0xE0200)]
+    for name in bpe.CLASSES:
+        assert (bpe.library_class(name) | bpe.disputed()) <= set(points)
+    for context in ("%s", "a%sb", "%s's", "1%s2", " %s", "!%s?", "a %s b", "'%s", "\t%s "):
+        for part in ([c for c in points if c not in bpe.disputed()], sorted(bpe.disputed())):
+            texts = ["\n".join(context % c for c in part[at : at + 500]) for at in range(0, len(part), 500)]
+            lengths, flat = own.run(texts)
+            assert flat.tolist() == [k for x in true.encode_ordinary_batch(texts, num_threads=8) for k in x]
+    own.forget()
+
+
 def test_rans_checkpoints_and_checksums():
     rng = np.random.Generator(np.random.PCG64(1))
     ids = np.minimum(rng.geometric(0.01, 1_200_000), 50_000).astype("<u4")
@@ -132,6 +147,8 @@ def test_rans_checkpoints_and_checksums():
     block = rans.open_block(raw)
     assert (np.concatenate([rans.decode_steps(block, table, k, k + 1) for k in range(len(block[4]))]) == ids).all()
     assert (rans.decode_steps(block, table, 1) == ids[rans.EVERY * rans.LANES :]).all()
+    for n in (1, rans.LANES - 1, rans.LANES, rans.EVERY * rans.LANES, rans.EVERY * rans.LANES + 1, 3 * rans.EVERY * rans.LANES - 5):
+        assert (rans.decode_all(rans.open_block(rans.encode_block([(1, ids[:n])], table)), table) == ids[:n]).all()
     with pytest.raises(rans.CorruptBlock):
         rans.open_block(raw[:-1] + bytes([raw[-1] ^ 1]))
 
