@@ -27,50 +27,50 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import tidy
 from .pieces import Pieces, Ragged, ragged, slices_of, take
 
 NONE = np.int64(1 << 60)
-AT_ONCE = 6_000_000  # bytes of text encoded together
+AT_ONCE = 3_000_000  # bytes of text encoded together
 WIDEST = 64  # bytes of the longest piece merged side by side with others
 
 
 CLASSES = (r"\p{L}", r"\p{N}")
 
 
-@lru_cache
 def every_character() -> str:
     return "".join(map(chr, chain(range(0xD800), range(0xE000, 0x110000))))
 
 
-@lru_cache
-def library_class(name: str) -> frozenset[str]:
+def library_class(name: str) -> set[str]:
     """The characters that the tiktoken library's pattern engine takes for a class: it drops all that no piece matches."""
     import tiktoken
 
     engine = tiktoken.Encoding("bytes", pat_str=name, mergeable_ranks={bytes([b]): b for b in range(256)}, special_tokens={})
-    return frozenset(engine.decode_bytes(engine.encode_ordinary(every_character())).decode())
+    return set(engine.decode_bytes(engine.encode_ordinary(every_character())).decode())
+
+
+def disputed() -> set[str]:
+    """Characters on whose class the two engines differ."""
+    return set(chain.from_iterable(library_class(name) ^ set(regex.findall(name, every_character())) for name in CLASSES))
 
 
-def ranges(chars: frozenset[str], form: str) -> str:
+def ranges(chars: set[str], form: str) -> str:
     """The inside of a bracket for some characters, each written by ``form``."""
     codes = np.array(sorted(map(ord, chars)))
     cuts = np.flatnonzero(np.diff(codes) > 1)
     return "".join(f"{form % a}-{form % b}" for a, b in zip(codes[np.append(0, cuts + 1)], codes[np.append(cuts, len(codes) - 1)], strict=True))
 
 
-def spelt_out(pattern: str) -> str:
-    """The pattern with its classes of letters and digits written as ranges of code points."""
+@lru_cache
+def spelt_out(pattern: str) -> tuple[str, str | None, str | None]:
+    """The pattern with its classes of letters and digits written as ranges of code points, and a bracket of the disputed characters in two notations."""
     for name in CLASSES:
         inside = ranges(library_class(name), r"\U%08x")
         bracketed = regex.sub(r"\[(?:\\.|[^\]\\])*\]", lambda m: m[0].replace(name, inside), pattern)  # noqa: B023
         pattern = bracketed.replace(name, f"[{inside}]")
-    return pattern
-
-
-@lru_cache
-def disputed() -> frozenset[str]:
-    """Characters on whose class the two engines differ."""
-    return frozenset(chain.from_iterable(library_class(name) ^ set(regex.findall(name, every_character())) for name in CLASSES))
+    odd = disputed()
+    return pattern, *(f"[{ranges(odd, form)}]" if odd else None for form in (r"\U%08x", r"\x{%x}"))
 
 
 class Bpe:
@@ -78,8 +78,8 @@ class Bpe:
         with open(path, "rb") as f:
             self.ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
         self.pattern = regex.compile(pattern)
-        self.strange = regex.compile(f"[{ranges(disputed(), r'\U%08x')}]") if disputed() else None
-        self.strict = regex.compile(spelt_out(pattern)) if disputed() else self.pattern
+        strict, strange, self.odd = spelt_out(pattern)
+        self.strict, self.strange = regex.compile(strict), regex.compile(strange) if strange else None
         self.tokens = {v: k for k, v in self.ranks.items()}
         self.first = np.array([self.ranks[bytes([b])] for b in range(256)], np.int64)
         self.wide = max(self.tokens) + 1
@@ -261,8 +261,7 @@ def encoder(path: str, pattern: str) -> tuple[Bpe, Pieces]:
         raw = [x.encode() for x in pieces]
         return ragged([*map(bpe.encode_pieces(raw).__getitem__, raw)])
 
-    odd = f"[{ranges(disputed(), r'\x{%x}')}]" if disputed() else None
-    return bpe, Pieces(pattern, encode_pieces, lambda texts: ragged(bpe.encode(texts)), odd)
+    return bpe, Pieces(pattern, encode_pieces, lambda texts: ragged(bpe.encode(texts)), bpe.odd)
 
 
 def emit(path: str, pattern: str, with_ids: bool):
@@ -282,7 +281,7 @@ def emit(path: str, pattern: str, with_ids: bool):
         finally:
             pieces.forget()
 
-    return run
+    return tidy(run)
 
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"

@@ -12,8 +12,8 @@ contaminated by an item when counted windows make up ``share`` of the item's win
 or are at least ``enough``.
 
 Defined cases: null and empty texts match nothing; an item shorter than a window is one window of its own length, bare
-unless all its words or ``literals`` of them are literal; items with equal text count once; rows that
-repeat a doc_id are judged together as one document and each gets the verdict; a null doc_id is never contaminated;
+unless all its words or ``literals`` of them are literal; items with equal text count once; an item's window counts once,
+however often a document repeats it; every row is judged on its own, whether or not it repeats a doc_id or has none;
 an empty benchmark or table gives no contamination or an empty result; other columns are ignored.
 """
 
@@ -24,6 +24,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import Stages, named, row_keys, text_id
+
 NAME, NUMBER, UNIT = "\x01", "\x02", "\x03"
 #: Units that may follow a number (fixed values).
 UNITS = "km kg cm mm mg ml kwh kw mph kmh km/h hz khz mhz ghz kb mb gb tb meters metres meter metre miles mile inches inch feet foot yards pounds ounces grams gram kilograms liters litres hours hour minutes minute seconds second days day weeks week months month years year dollars dollar euros euro cents percent degrees % € $ m g l s h"
@@ -38,7 +40,7 @@ class LeakSpec:
     share: float = 0.5
     enough: int = 10
     broadcast_windows: int = 1_000_000  # benchmark windows that may be broadcast; beyond that a shuffled join
-    broadcast_ids: int = 2_000_000
+    broadcast_rows: int = 1_000_000  # documents with a matched window that may be broadcast by their two numbers; beyond that a shuffled join
 
 
 def valued(text: Column) -> Column:
@@ -97,59 +99,67 @@ def benchmark_windows(benchmark: DataFrame, spec: LeakSpec) -> DataFrame:
     return out.withColumn("key", F.when(F.col("bare"), F.xxhash64(F.slice("values", F.col("at") + 1, F.col("size")))).otherwise(F.col("key")))
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> DataFrame:
-    """``doc_id, item_id, n_windows, n_item_windows, same_slots`` for every contaminated document and item."""
+def find_leaks(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> tuple[DataFrame, bool]:
+    """``id, tid, item_id, n_windows, n_item_windows, same_slots`` for every contaminated row and item, and whether they may be broadcast."""
     grams = benchmark_windows(benchmark, spec)
     counted = grams.groupBy("size").agg(F.count(F.lit(1)).alias("count"), F.max("bare").alias("bare")).collect()  # at most ``window`` rows
     sizes, bare_sizes, n_grams = [r["size"] for r in counted], sorted(r["size"] for r in counted if r["bare"]), sum(r["count"] for r in counted)
     wanted = grams.select("key").distinct()
-    texts = docs.filter("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    told = texts.select("doc_id", valued(F.col("text")).alias("value"))
-    words = told.select("doc_id", words_of(template(F.col("value"))).alias("words"), *([words_of(F.col("value")).alias("values")] if bare_sizes else []))
+    own_id, own_tid = row_keys(docs)
+    texts = docs.select(own_id.alias("id"), own_tid.alias("tid"), "text")
+    words = docs.select(own_id.alias("id"), "text").select("id", "text", valued(F.col("text")).alias("value"))
+    words = words.select("id", "text", words_of(template(F.col("value"))).alias("words"), *([words_of(F.col("value")).alias("values")] if bare_sizes else []))
     for s in bare_sizes:
         words = words.withColumn("places", F.filter(F.transform("words", lambda x, i: F.when(x.isin(NAME, NUMBER, UNIT), i)), lambda i: i.isNotNull())).withColumn(f"bare{s}", bare_starts(F.col("words"), F.col("places"), s, spec))
     hashed = F.concat(*(F.coalesce(windows_of(F.col("words"), s), F.array().cast("array<bigint>")) for s in sorted(sizes)), *(valued_at(F.col(f"bare{s}"), s) for s in bare_sizes)) if sizes else F.array().cast("array<bigint>")
-    keys = words.select("doc_id", F.explode(hashed).alias("key"))
-    hits = keys.join(F.broadcast(wanted) if n_grams <= spec.broadcast_windows else wanted, "key", "left_semi").select("doc_id").distinct()
-    return judge(texts, hits, grams, sizes, spec)
+    # The digest stands below the explosion, so that it is computed once for a row.
+    keys = words.select("id", text_id(F.coalesce("text", F.lit("")).cast("binary")).alias("tid"), hashed.alias("keys")).select("id", "tid", F.explode("keys").alias("key"))
+    met = keys.join(F.broadcast(wanted) if n_grams <= spec.broadcast_windows else wanted, "key", "left_semi").select("id", "tid").distinct()
+    hits = Stages(docs.sparkSession, "leaks").write(met, "hits")
+    small = hits.count() <= spec.broadcast_rows
+    return judge(texts, F.broadcast(hits) if small else hits, grams, sizes, spec), small
 
 
 def judge(texts: DataFrame, hits: DataFrame, grams: DataFrame, sizes: list[int], spec: LeakSpec) -> DataFrame:
-    """The documents with a matched window again, with the words behind their slots."""
-    own = texts.join(hits, "doc_id", "left_semi").select("doc_id", words_of(valued(F.col("text"))).alias("values"))
-    own = own.select("doc_id", "values", words_of(template(F.array_join("values", " "))).alias("words"))
+    """The rows with a matched window again, with the words behind their slots."""
+    own = texts.join(hits, ["id", "tid"], "left_semi").select("id", "tid", words_of(valued(F.col("text"))).alias("values"))
+    own = own.select("id", "tid", "values", words_of(template(F.array_join("values", " "))).alias("words"))
     placed = None
     key = lambda own, found: F.when(bare(own, spec), F.xxhash64(found)).otherwise(F.xxhash64(own))
     for s in sorted(sizes):
-        part = own.select("doc_id", F.posexplode(F.transform(windows_of(F.col("words"), s), lambda _, i: F.struct(F.slice("words", i + 1, s).alias("own"), F.slice("values", i + 1, s).alias("found")))).alias("at", "w")).select("doc_id", F.col("at").alias("doc_at"), key(F.col("w.own"), F.col("w.found")).alias("key"), "w.*", F.lit(s).alias("size"))
+        part = own.select("id", "tid", F.posexplode(F.transform(windows_of(F.col("words"), s), lambda _, i: F.struct(F.slice("words", i + 1, s).alias("own"), F.slice("values", i + 1, s).alias("found")))).alias("at", "w")).select("id", "tid", F.col("at").alias("doc_at"), key(F.col("w.own"), F.col("w.found")).alias("key"), "w.*", F.lit(s).alias("size"))
         placed = part if placed is None else placed.unionByName(part)
     if placed is None:
-        placed = own.select("doc_id", F.lit(0).alias("doc_at"), F.lit(0).cast("long").alias("key"), F.col("words").alias("own"), F.col("values").alias("found"), F.lit(0).alias("size")).limit(0)
+        placed = own.select("id", "tid", F.lit(0).alias("doc_at"), F.lit(0).cast("long").alias("key"), F.col("words").alias("own"), F.col("values").alias("found"), F.lit(0).alias("size")).limit(0)
     items = grams.select("key", "size", "own", "item_id", "bare", F.col("at").alias("item_at"), F.slice("values", F.col("at") + 1, F.col("size")).alias("asked"))
     met = placed.join(items, ["key", "size", "own"]).withColumn("same", F.col("asked") == F.col("found")).filter(~F.col("bare") | F.col("same"))
     slot = F.filter(F.arrays_zip("asked", "found"), lambda x: F.substring(x["asked"], 1, 1).isin(NAME, NUMBER, UNIT))
     window = F.struct("item_at", "bare", "same", slot.alias("slots"))
-    diagonal = met.groupBy("doc_id", "item_id", (F.col("doc_at") - F.col("item_at")).alias("diagonal")).agg(F.collect_set(window).alias("windows"))
+    diagonal = met.groupBy("id", "tid", "item_id", (F.col("doc_at") - F.col("item_at")).alias("diagonal")).agg(F.collect_set(window).alias("windows"))
     diagonal = diagonal.withColumn("slots", F.array_distinct(F.flatten(F.col("windows.slots")))).withColumn("names", F.filter("slots", lambda x: F.substring(x["asked"], 1, 1) == NAME))
     several = lambda slots, of: F.array_distinct(F.filter(F.transform(slots, lambda x: x[of]), lambda v: F.size(F.filter(slots, lambda x: x[of] == v)) > 1))  # noqa: E731  (slots are distinct pairs)
     diagonal = diagonal.withColumn("split", several(F.col("slots"), "asked")).withColumn("shared", several(F.col("names"), "found"))
     breaks = lambda x: F.array_contains("split", x["asked"]) | F.array_contains("shared", x["found"])
     diagonal = diagonal.withColumn("held", F.filter("windows", lambda w: w["same"] | ~F.exists(w["slots"], breaks))).filter(F.size("held") > 0)
-    places = lambda windows: F.size(F.array_distinct(F.transform(windows, lambda w: w["item_at"])))
-    told = F.filter("held", lambda w: ~w["bare"])
-    judged = diagonal.groupBy("doc_id", "item_id").agg(F.sum(places(F.col("held"))).alias("n_windows"), F.sum(places(told)).alias("n_told"), F.min(F.forall("held", lambda w: w["same"])).alias("same_slots"))
+    held = diagonal.select("id", "tid", "item_id", F.explode("held").alias("w"))
+    judged = held.groupBy("id", "tid", "item_id").agg(F.count_distinct("w.item_at").alias("n_windows"), F.count_distinct(F.when(~F.col("w.bare"), F.col("w.item_at"))).alias("n_told"), F.min("w.same").alias("same_slots"))
     totals = grams.groupBy("item_id").agg(F.count_distinct("at").alias("n_item_windows"), F.count_distinct(F.when(~F.col("bare"), F.col("at"))).alias("n_item_told"))
     part = (F.col("n_windows") >= spec.share * F.col("n_item_windows")) | ((F.col("n_told") > 0) & (F.col("n_told") >= spec.share * F.col("n_item_told")))
-    return judged.join(totals, "item_id").filter(part | (F.col("n_windows") >= spec.enough)).select("doc_id", "item_id", F.col("n_windows").cast("long").alias("n_windows"), F.col("n_item_windows").cast("long").alias("n_item_windows"), "same_slots")
+    return judged.join(totals, "item_id").filter(part | (F.col("n_windows") >= spec.enough)).select("id", "tid", "item_id", F.col("n_windows").cast("long").alias("n_windows"), F.col("n_item_windows").cast("long").alias("n_item_windows"), "same_slots")
 
 
 def verdicts(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> DataFrame:
     """One row per document: ``doc_id, contaminated, n_items, n_windows, item_id`` (the item with most windows, then the least id)."""
-    leaks = find_leaks(docs, benchmark, spec).groupBy("doc_id").agg(F.count(F.lit(1)).alias("n_items"), F.max("n_windows").alias("n_windows"), F.max(F.struct("n_windows", (-F.col("item_id")).alias("minus"))).alias("top"))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id")).join(leaks, "doc_id", "left").select("doc_id", F.col("n_items").isNotNull().alias("contaminated"), F.coalesce("n_items", F.lit(0)).alias("n_items"), F.coalesce("n_windows", F.lit(0)).alias("n_windows"), (-F.col("top.minus")).alias("item_id"))
+    found, small = find_leaks(docs, benchmark, spec)
+    leaks = found.groupBy("id", "tid").agg(F.count(F.lit(1)).alias("n_items"), F.max("n_windows").alias("n_windows"), F.max(F.struct("n_windows", (-F.col("item_id")).alias("minus"))).alias("top"))
+    own_id, own_tid = row_keys(docs)
+    rows = docs.select(own_id.alias("id"), own_tid.alias("tid")).join(F.broadcast(leaks) if small else leaks, ["id", "tid"], "left")
+    return rows.select(named(F.col("id")), F.col("n_items").isNotNull().alias("contaminated"), F.coalesce("n_items", F.lit(0)).alias("n_items"), F.coalesce("n_windows", F.lit(0)).alias("n_windows"), (-F.col("top.minus")).alias("item_id"))
 
 
 def remove_leaks(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec()) -> DataFrame:
-    """The documents, all columns, without the contaminated ones."""
-    leaks = find_leaks(docs.select("doc_id", "text"), benchmark, spec).select(F.col("doc_id").alias("leaked_id")).distinct()
-    return docs.join(leaks, docs["doc_id"].cast("long") == leaks["leaked_id"], "left_anti")
+    """The rows, all columns, without the contaminated ones."""
+    found, small = find_leaks(docs.select("doc_id", "text"), benchmark, spec)
+    leaks = found.select(F.col("id").alias("leaked_id"), F.col("tid").alias("leaked_tid")).distinct()
+    own_id, own_tid = row_keys(docs)
+    return docs.join(F.broadcast(leaks) if small else leaks, (own_id == leaks["leaked_id"]) & (own_tid == leaks["leaked_tid"]), "left_anti")

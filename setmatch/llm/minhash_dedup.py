@@ -34,7 +34,7 @@ from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Stages, WordHashes, bytes_of, pair_hash
+from .common import Stages, WordHashes, bytes_of, pair_hash, tidy
 from .components import components
 
 
@@ -127,7 +127,7 @@ def emit_signatures(spec: NearSpec):
                     sigs.append(b"")
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(n, pa.int64()), pa.array(k1, pa.int64()), pa.array(k2, pa.int64()), pa.array(sigs, pa.binary()), *map(pa.array, checks.T.copy())], names=["doc_id", "n", "k1", "k2", "sig", *spec.check])
 
-    return run
+    return tidy(run)
 
 
 def emit_keys(spec: NearSpec):
@@ -150,7 +150,7 @@ def emit_keys(spec: NearSpec):
                 ids = np.repeat(part.column(0).to_numpy(), spec.symbols)
                 yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(keys.reshape(-1).view(np.int64))], names=["id", "key"])
 
-    return run
+    return tidy(run)
 
 
 def emit_sets(spec: NearSpec):
@@ -159,7 +159,7 @@ def emit_sets(spec: NearSpec):
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingle_set(x, spec.shingle, hashes).tobytes() for x in batch.column(1).to_pylist()], pa.binary())], names=["id", "hashes"])
 
-    return run
+    return tidy(run)
 
 
 def emit_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -189,7 +189,7 @@ def emit_prefixes(spec: NearSpec, frequent: Broadcast):
             if ids:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids)), pa.array(np.concatenate(shingles)), pa.array(np.concatenate(places))], names=["id", "shingle", "at"])
 
-    return run
+    return tidy(run)
 
 
 def emit_linked(spec: NearSpec):
@@ -204,7 +204,7 @@ def emit_linked(spec: NearSpec):
                 ok.append(100 * both >= spec.percent * (len(x) + len(y) - both) and both > 0)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["u", "v"]).filter(pa.array(ok, pa.bool_()))
 
-    return run
+    return tidy(run)
 
 
 def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec()) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pieces import slices_of
-from .common import WordHashes, pair_hash
+from .common import WordHashes, pair_hash, tidy
 from .ngrams import ShapeHashes, joined, neighbours
 
 
@@ -59,7 +59,7 @@ def emit_features(spec: NbSvmSpec):
                 found = features([x.encode().split() for x in part.column(2).to_pylist()], words, shapes, spec)
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([x.astype("<i4").tobytes() for x in found], pa.binary())], names=["doc_id", "quality", "features"])
 
-    return run
+    return tidy(run)
 
 
 @dataclass(frozen=True)
@@ -147,7 +147,7 @@ def emit_scores(spec: NbSvmSpec, model: NbSvm):
                 score = model.score(features([x.encode().split() for x in part.column(2).to_pylist()], words, shapes, spec))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(score), pa.array((score >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
-    return run
+    return tidy(run)
 
 
 def classify(docs: DataFrame, labels: DataFrame, spec: NbSvmSpec = NbSvmSpec()) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pieces import slices_of
-from .common import WordHashes, pair_hash
+from .common import WordHashes, pair_hash, tidy
 from .ngrams import joined, neighbours
 
 SYMBOLS, BREAKS = "#*$%&|<>", " \t\n\v\f\r"  # fixed values
@@ -61,7 +61,7 @@ def emit_counts(spec: RuleSpec):
         seen = np.flatnonzero(raw)
         yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(raw[seen]), pa.array(target[seen])], names=["bucket", "raw", "target"])
 
-    return run
+    return tidy(run)
 
 
 def measures(texts: list[str], hashes: WordHashes, spec: RuleSpec, ratio: np.ndarray) -> tuple[np.ndarray, ...]:
@@ -87,7 +87,7 @@ def emit_verdicts(spec: RuleSpec, ratio: np.ndarray):
                 told = measures(part.column(1).to_pylist(), hashes, spec, ratio)
                 yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), *map(pa.array, told)], names=["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "score"])
 
-    return run
+    return tidy(run)
 
 
 def repeats(h: np.ndarray, of: np.ndarray, n: int) -> np.ndarray:
@@ -142,7 +142,7 @@ def emit_kept(spec: RuleSpec, ratio: np.ndarray, at: int):
                 kept = measures([x or "" for x in part.column(at).to_pylist()], hashes, spec, ratio)[6]
                 yield part.filter(pa.array(kept))
 
-    return run
+    return tidy(run)
 
 
 def keep(docs: DataFrame, labels: DataFrame, spec: RuleSpec = RuleSpec()) -> DataFrame:

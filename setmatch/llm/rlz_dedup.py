@@ -1,68 +1,95 @@
 """Substring dedup by relative Lempel-Ziv parsing: a document is factored against all text before it in the corpus.
 
 The reference is the corpus itself in (doc_id, position) order, cut into content-chosen blocks (runs of windows that
-share an anchor) which are all indexed: by anchor, then by block content, then by single window. A document's parse
-walks left to right; where an indexed reference block or window matches, the factor is extended greedily for as long
-as the next window matches too, else one word is a literal. Factors of at least ``window`` words are duplicate spans.
-Blocks end where their content says, so a match that starts or ends inside a block is checked window by window at
-the factor's boundaries; a factor therefore never misses a word nor takes one too many.
-
-Defined cases: a null text has no words; fewer words than the window: nothing is removed; ``doc_id`` names a document,
-rows that repeat an id (or have none) share one list of spans, of which those that do not fit are ignored, and do
-not count as earlier than one another; an empty table gives an empty result; other columns are ignored.
+share an anchor), all of which are indexed: by anchor and content, then by smaller blocks, then by single windows, each
+with the doc_id and place where it stands first. A document's blocks are looked up in that index, and every match comes
+with its place in the reference. Matches that go on at the same distance in the same reference document are extended
+over the blocks' borders; then the parse walks left to right and takes, at each word, the factor that reaches farthest,
+or a literal where none starts. At a factor's boundaries its windows were looked up one by one, so those that lie across
+two factors are found by matches of their own: a factor never misses a word nor takes one too many. What factors of
+at least ``window`` words cover is removed. Identifiers are keyed hashes; see :mod:`anchors`.
+
+Defined cases: a null text has no words; fewer words than the window: nothing is removed; every row is a document of its
+own; rows that repeat a doc_id do not count as earlier than one another; a null doc_id is the least; an empty table
+gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from typing import NamedTuple
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .anchors import Ladder, repeated, unpack
-from .common import bytes_of
+from .anchors import NAMES, Ladder, repeated, unpack
+from .common import NULL_ID, named, rows_of, tidy
+from .pieces import slices_of
+
+
+class Factor(NamedTuple):
+    """Words ``start`` to ``end`` (not included); a copy has the reference's doc_id and the place of its first word there."""
+
+    start: int
+    end: int
+    ref: int | None = None
+    ref_start: int | None = None
 
 
-def factors(packs: list[int] | None, n: int, window: int) -> list[tuple[int, int, bool]]:
-    """The parse of ``n`` words: (start, end, copied); literals between two factors are one entry."""
-    start, _, count, _ = unpack(packs or [])
-    last = start + count - 1
-    spans: list[list[int]] = []
-    for a, b in sorted(zip(start.tolist(), last.tolist(), strict=True)):
-        if b + window > n:
+def matches(found: list[tuple[int, int, int]], n: int, window: int) -> list[Factor]:
+    """Maximal matches by start: looked-up blocks that overlap at one distance in one reference document become one."""
+    start, _, count, _ = unpack([x[0] for x in found])
+    at, _, _, _ = unpack([x[2] for x in found])
+    rows = sorted((x[1], int(b - a), int(a), int(a + c - 1 + window)) for x, a, c, b in zip(found, start, count, at, strict=True))
+    out: list[Factor] = []
+    distance = None
+    for ref, away, a, b in rows:
+        if b > n:
             continue
-        if spans and a <= spans[-1][1] + 1:
-            spans[-1][1] = max(spans[-1][1], b)
+        if out and (out[-1].ref, distance) == (ref, away) and a <= out[-1].end - window + 1:
+            out[-1] = out[-1]._replace(end=max(out[-1].end, b))
         else:
-            spans.append([a, b])
-    out, at = [], 0
-    for a, b in spans:  # windows a..b match; the factor covers words a..b+window-1, less what the factor before has
-        if a > at:
-            out.append((at, a, False))
-        if b + window > at:
-            out.append((max(a, at), b + window, True))
-            at = b + window
-    return out + [(at, n, False)] * (at < n)
+            out.append(Factor(a, b, ref, a + away))
+            distance = away
+    return sorted(out)
+
+
+def parse(found: list[tuple[int, int, int]] | None, n: int, window: int) -> list[Factor]:
+    """The factors of ``n`` words, one after another; ``found``: packed run, reference doc_id and packed reference run."""
+    out: list[Factor] = []
+    at, best = 0, None
+    for m in [*matches(found or [], n, window), Factor(n, n)]:
+        while best is not None and m.start > at and best.end > at:  # nothing that starts up to here reaches farther
+            out.append(Factor(at, best.end, best.ref, best.ref_start + at - best.start))
+            at = best.end
+        if m.start > at:
+            out.append(Factor(at, m.start))
+            at = m.start
+        if best is None or m.end > best.end:
+            best = m
+    return out
 
 
 def report(window: int, texts: bool):
+    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.struct([(x, pa.int64()) for x in Factor._fields]))]
+    names = ["doc_id", "n_words", "n_removed", "kept_sha256", "kept", "factors"][: 6 if texts else 4]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = []
-            for doc, data, packs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                words = data.split()
-                parse = factors(packs, len(words), window)
-                kept = b" ".join(w for a, b, copied in parse if not copied for w in words[a:b])
-                gone = sum(b - a for a, b, copied in parse if copied)
-                rows.append((doc, len(words), gone, hashlib.sha256(kept).hexdigest(), *([kept.decode(), [{"start": a, "end": b} for a, b, copied in parse if copied]] if texts else [])))
-            cols = list(zip(*rows, strict=True)) if rows else [[]] * (6 if texts else 4)
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=False)], names=["doc_id", "n_words", "n_removed", "kept_sha256", "kept", "factors"][: len(cols)])
+            for part in slices_of(batch, 1):
+                rows = []
+                for doc, data, found in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                    words = data.split()
+                    factors = parse([(x["packed"], x["ref"], x["ref_packed"]) for x in found or ()], len(words), window)
+                    kept = b" ".join(b" ".join(words[f.start : f.end]) for f in factors if f.ref is None)
+                    gone = sum(f.end - f.start for f in factors if f.ref is not None)
+                    told = [f._replace(ref=None if f.ref == NULL_ID else f.ref)._asdict() for f in factors if f.ref is not None] if texts else []
+                    rows.append((doc, len(words), gone, hashlib.sha256(kept).hexdigest(), *([kept.decode(), told] if texts else [])))
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=False)], names=names)
 
-    return run
+    return tidy(run)
 
 
 SCHEMA = "doc_id long, n_words long, n_removed long, kept_sha256 string"
@@ -70,7 +97,8 @@ SCHEMA = "doc_id long, n_words long, n_removed long, kept_sha256 string"
 
 def remove_copied(spark: SparkSession, docs: DataFrame, window: int = 20, anchor: int = 4, texts: bool = False) -> DataFrame:
     """One row per document; with ``texts`` also the kept words and the factors copied from earlier text."""
-    data = bytes_of(docs)
-    found, _ = repeated(spark, data, Ladder("words", 1, anchor, window, 4), earlier=True, name="rlz")
-    lists = found.groupBy("doc_id").agg(F.collect_list("packed").alias("packs"))
-    return data.join(lists, "doc_id", "left").select("doc_id", "data", "packs").mapInArrow(report(window, texts), SCHEMA + (", kept string, factors array<struct<start: long, end: long>>" if texts else ""))
+    data = rows_of(docs)
+    found, stages = repeated(spark, data, Ladder("words", 1, anchor, window, 4), earlier=True, name="rlz")
+    lists = found.groupBy(*NAMES).agg(F.collect_list(F.struct("packed", "ref", "ref_packed")).alias("found"))
+    told = data.join(lists, [*NAMES], "left").select(named(F.col("doc_id")), "data", "found")
+    return stages.last(told.mapInArrow(report(window, texts), SCHEMA + (", kept string, factors array<struct<start: long, end: long, ref: long, ref_start: long>>" if texts else "")))

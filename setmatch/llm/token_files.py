@@ -24,6 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import tidy
 from .pieces import Pieces, Ragged, ragged, slices_of
 from .rans import Table, decode_block, encode_block, frequency_table
 
@@ -35,7 +36,7 @@ ODD = r"[^\x{00}-\x{24F}\x{400}-\x{481}\x{2010}-\x{2027}\x{20AC}\x{3041}-\x{3096
 LETTERS = {b: 0x100 + k for k, b in enumerate(sorted({*range(256)} - {*PLAIN_BYTES}))}
 NULL_ID = -(1 << 63)
 BLOCK, GROUP = 1 << 20, 1 << 22  # tokens in a block and in a group, before whole documents
-AT_ONCE = 6_000_000  # bytes of text encoded together
+AT_ONCE = 12_000_000  # bytes of text encoded together
 
 
 @lru_cache(1)
@@ -102,7 +103,7 @@ def emit_blocks(path: str, end_id: int, block: int, group: int):
         finally:
             encoder.forget()
 
-    return run
+    return tidy(run)
 
 
 def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, block: int = BLOCK, group: int = GROUP) -> None:
@@ -128,7 +129,7 @@ def emit_documents(ids: bool):
                 cols = [pa.array([d for d, _ in docs], pa.int64()), pa.array(start + np.cumsum(lengths) - lengths), pa.array(lengths), pa.array([zlib.crc32(x) for x in raws], pa.int64())]
                 yield pa.RecordBatch.from_arrays([*cols, *([pa.array(raws, pa.binary())] if ids else [])], names=["doc_id", "start", "n_tokens", "ids_crc32", "ids"][: 5 if ids else 4])
 
-    return run
+    return tidy(run)
 
 
 def read_ids(spark: SparkSession, path: str, ids: bool = False) -> DataFrame:

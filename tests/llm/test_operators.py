@@ -128,11 +128,12 @@ def test_bpe_agrees_with_its_library_on_every_code_point():
     own = bpe.encoder(path, P.PATTERN)[1]
     true = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=bpe.Bpe(path, P.PATTERN).ranks, special_tokens={})
     # All of the planes that hold letters or digits in either engine; the others hold none.
-    points = [c for c in bpe.every_character() if not c.isspace() and (ord(c) < 0x34000 or 0xE0000 <= ord(c) < 0xE0200)]
+    points = [c for c in bpe.every_character() if not c.isspace() and (ord(c) < 0x40000 or 0xE0000 <= ord(c) < 0xE0200)]
+    disputed = bpe.disputed()
     for name in bpe.CLASSES:
-        assert (bpe.library_class(name) | bpe.disputed()) <= set(points)
+        assert (bpe.library_class(name) | disputed) <= set(points)
     for context in ("%s", "a%sb", "%s's", "1%s2", " %s", "!%s?", "a %s b", "'%s", "\t%s "):
-        for part in ([c for c in points if c not in bpe.disputed()], sorted(bpe.disputed())):
+        for part in ([c for c in points if c not in disputed], sorted(disputed)):
             texts = ["\n".join(context % c for c in part[at : at + 500]) for at in range(0, len(part), 500)]
             lengths, flat = own.run(texts)
             assert flat.tolist() == [k for x in true.encode_ordinary_batch(texts, num_threads=8) for k in x]
