@@ -10,12 +10,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import bit_of, raw_indices, reduce_index
+from ..functions.hashing import bit_of, raw_indices, reduce_index, single_stage_indices
 from ..functions.sizing import FilterSpec
 from .filters import build_filters, contains, dense, exploded_bits, slices
 from .watchset import arrival
 
-BROADCAST_ROWS = 4_000_000  # slices or master bits that may be broadcast
+BROADCAST_BYTES = 64 << 20  # what may be broadcast at once: slices, master bits or a whole filter
+ROW_BYTES = 64  # of a broadcast row of two or three longs, its place in the hash relation included
+BROADCAST_ROWS = BROADCAST_BYTES // ROW_BYTES
 
 
 def pure_compare(filters: DataFrame, k: int) -> DataFrame:
@@ -30,7 +32,7 @@ def probe(items: DataFrame, table: DataFrame, m: int, spec: FilterSpec, sites: i
     """Input columns with ``grp, mask``: the sites whose filters hold all of an item's bits. ``items`` has ``wire``."""
     groups = -(-sites // 64)
     if strategy == "auto":
-        strategy = "broadcast" if m * groups <= BROADCAST_ROWS else "shuffle"
+        strategy = "broadcast" if m * groups <= BROADCAST_ROWS else "shuffle"  # the same broadcast serves all k joins
     if strategy == "broadcast":
         # The sequence keeps the digest from being computed again for every index it is cut into.
         out = items.withColumn("idx", F.explode(F.array(raw_indices(F.col("wire"), spec.k))))
@@ -64,6 +66,8 @@ def hybrid_match(wires: DataFrame, spec: FilterSpec, earlier: bool = False, stra
 
 def hybrid_dense(wires: DataFrame, spec: FilterSpec) -> DataFrame:
     """The same by whole filters as values: one array a site, every item against every site; for few small filters."""
+    if spec.sites * spec.site_bits // 8 > BROADCAST_BYTES:
+        return hybrid_match(wires, spec)
     words = dense(build_filters(wires, spec.site_bits, spec), spec.site_bits, "site").withColumnRenamed("site", "other")
     items = wires.withColumn("idx", F.transform(raw_indices(F.col("wire"), spec.k), lambda i: reduce_index(i, spec.site_bits)))
     met = items.join(F.broadcast(words), F.col("site") != F.col("other")).filter(contains(F.col("words"), F.col("idx")))
@@ -118,12 +122,63 @@ def subscribe(published: DataFrame, subscribed: DataFrame, spec: FilterSpec) ->
 
 
 def route(items: DataFrame, wire: Column, wanted: DataFrame, m: int, spec: FilterSpec, equal: bool = True) -> DataFrame:
-    """Rows whose ``wire`` probably is in the filter of ``wanted`` (equal), or surely is not."""
-    words = dense(build_filters(wanted.select("wire").distinct().withColumn("site", F.lit("s")), m, spec), m, "site").select("words")
-    idx = F.transform(raw_indices(wire, spec.k), lambda i: reduce_index(i, m))
-    met = contains(F.col("words"), idx)
-    out = items.crossJoin(F.broadcast(words))  # one row: the filter
-    return out.filter(met if equal else ~met).drop("words")
+    """Rows whose ``wire`` probably is in the filter of ``wanted`` (equal), or surely is not.
+
+    A filter of up to ``BROADCAST_BYTES`` goes to every task as one value; a larger one is met by its bits.
+    """
+    own = wanted.select("wire").distinct().withColumn("site", F.lit("s"))
+    if m // 8 <= BROADCAST_BYTES:
+        words = dense(build_filters(own, m, spec), m, "site").select("words")
+        met = F.coalesce(contains(F.col("words"), F.transform(raw_indices(wire, spec.k), lambda i: reduce_index(i, m))), F.lit(False))
+        return items.join(F.broadcast(words), F.lit(True), "left").filter(met if equal else ~met).drop("words")  # one row: the filter
+    asked = items.select(wire.alias("wire")).distinct()
+    bits = exploded_bits(own.select("wire"), m, spec).select("bit").distinct()
+    met = exploded_bits(asked, m, spec).join(bits, "bit").groupBy(F.col("wire").alias("met_wire")).agg(F.count(F.lit(1)).alias("rows")).filter(F.col("rows") == spec.k).select("met_wire")
+    return items.join(met, wire == met["met_wire"], "left_semi" if equal else "left_anti")
+
+
+def alive(items: DataFrame, table: DataFrame, m: int, spec: FilterSpec, sites: int) -> DataFrame:
+    """``grp, mask, n``: how often a test of a bit was still due for the sites of a mask, stopping at an item's first zero bit.
+
+    ``items`` has seq and wire, ``table`` is sliced. All sites but the item's own are due at the first bit; at each later one
+    those whose bits before it are all set. Equal masks are counted together, so no row is made for a pair of site and item.
+    """
+    groups = items.sparkSession.range(-(-sites // 64)).select(F.col("id").cast("int").alias("grp"))
+    every = F.when(F.col("grp") < sites // 64, F.lit(-1).cast("bigint")).otherwise(F.lit((1 << sites % 64) - 1).cast("bigint"))
+    due = items.withColumn("i", F.explode(F.arrays_zip(F.sequence(F.lit(0), F.lit(spec.k - 1)).alias("pos"), raw_indices(F.col("wire"), spec.k).alias("raw"))))
+    due = due.select("seq", "wire", F.col("i.pos").alias("pos"), reduce_index(F.col("i.raw"), m).alias("bit")).join(F.broadcast(groups), F.lit(True))  # a group is 64 sites
+    met = due.join(table, ["bit", "grp"], "left").groupBy("seq", "wire", "grp").agg(F.map_from_entries(F.collect_list(F.struct("pos", F.coalesce("mask", F.lit(0).cast("bigint"))))).alias("masks"))
+    own = F.when(F.floor(F.col("seq") / 64) == F.col("grp"), bit_of(F.col("seq"))).otherwise(F.lit(0).cast("bigint"))
+    begin = every.bitwiseAND(F.bitwise_not(own))
+    steps = [begin]
+    for i in range(spec.k - 1):
+        steps.append(steps[-1].bitwiseAND(F.element_at("masks", F.lit(i))))
+    return met.select("grp", F.explode(F.array(*steps)).alias("mask")).filter("mask <> 0").groupBy("grp", "mask").agg(F.count(F.lit(1)).alias("n"))
+
+
+def bit_tests(items: DataFrame, table: DataFrame, numbers: DataFrame, m: int, spec: FilterSpec) -> DataFrame:
+    """``other, tests``: bit tests of every item against every other site's filter, with early stop."""
+    due = alive(items, table, m, spec, spec.sites).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(63)))).filter(F.call_function("getbit", F.col("mask"), F.col("b")) == 1)
+    by = due.groupBy((F.col("grp").cast("bigint") * 64 + F.col("b")).alias("seq")).agg(F.sum("n").alias("tests"))
+    return by.join(F.broadcast(numbers), "seq").select(F.col("site").alias("other"), "tests")
+
+
+def master_tests(items: DataFrame, master: DataFrame, spec: FilterSpec) -> DataFrame:
+    """``tests, without_stop``: bit tests of every item against the master, stopping at the first zero bit."""
+    due = items.select("site", "wire", F.posexplode(raw_indices(F.col("wire"), spec.k)).alias("pos", "raw")).withColumn("bit", reduce_index(F.col("raw"), spec.master_bits))
+    met = due.join(master.select("bit", F.lit(1).alias("one")), "bit", "left")
+    per = met.groupBy("site", "wire").agg(F.coalesce(F.min(F.when(F.col("one").isNull(), F.col("pos") + 1)), F.lit(spec.k)).alias("tests"))
+    return per.agg(F.sum("tests").cast("bigint").alias("tests"), (spec.k * F.count(F.lit(1))).alias("without_stop"))
+
+
+def single_stage_match(members: DataFrame, spec: FilterSpec) -> DataFrame:
+    """Sites send long hashes of the items, which are the indices already: ``submitter, item, other``; no 32-bit value collides."""
+    numbers = arrival(members)
+    bits = members.withColumn("bit", F.explode(single_stage_indices(F.col("item"), spec.k, spec.key))).withColumn("bit", reduce_index(F.col("bit"), spec.site_bits)).join(F.broadcast(numbers), "site")
+    table = bits.groupBy("bit", F.floor(F.col("seq") / 64).cast("int").alias("grp")).agg(F.bit_or(bit_of(F.col("seq"))).alias("mask"))
+    met = bits.join(table, "bit").groupBy("site", "seq", "item", "grp").agg(F.bit_and("mask").alias("mask"), F.count(F.lit(1)).alias("rows"))
+    hits = met.filter((F.col("rows") == spec.k) & (F.col("mask") != 0)).select("site", "seq", F.col("item").alias("wire"), "grp", "mask")
+    return others(hits, numbers).select("submitter", F.col("wire").alias("item"), "other")
 
 
 def shard_of(wire: Column, shards: int) -> Column:
@@ -132,13 +187,19 @@ def shard_of(wire: Column, shards: int) -> Column:
 
 
 def sharded_two_stage(wires: DataFrame, spec: FilterSpec, shards: int) -> DataFrame:
-    """Each broker holds 1/shards of all values in filters 1/shards as large; one plan, keys lead with the shard."""
+    """Each broker holds 1/shards of all values in filters 1/shards as large; one plan, keys lead with the shard.
+
+    Site numbers travel in place of names; an item's indices are those of both levels, as the site's is the master's
+    reduced; what fails the master is out before the sites' filters are met.
+    """
     numbers = arrival(wires)
-    items = wires.join(F.broadcast(numbers), "site").withColumn("shard", shard_of(F.col("wire"), shards))
+    items = wires.join(F.broadcast(numbers), "site").select(F.col("seq").cast("int").alias("seq"), "wire", shard_of(F.col("wire"), shards).cast("int").alias("shard"))
     m, big = spec.site_bits // shards, spec.master_bits // shards
     own = exploded_bits(items, big, spec)
-    master = own.groupBy("shard", "bit").agg(F.min("seq").alias("first"), F.max("seq").alias("last")).filter("first < last").select("shard", "bit")
-    left = own.join(master, ["shard", "bit"]).groupBy("site", "seq", "shard", "wire").agg(F.count(F.lit(1)).alias("rows")).filter(F.col("rows") == spec.k).drop("rows")
-    table = exploded_bits(items, m, spec).groupBy("shard", "bit", F.floor(F.col("seq") / 64).cast("int").alias("grp")).agg(F.bit_or(bit_of(F.col("seq"))).alias("mask"))
-    met = exploded_bits(left, m, spec).join(table, ["shard", "bit"]).groupBy("site", "seq", "wire", "grp").agg(F.bit_and("mask").alias("mask"), F.count(F.lit(1)).alias("rows"))
-    return others(met.filter((F.col("rows") == spec.k) & (F.col("mask") != 0)).drop("rows"), numbers)
+    held = own.groupBy("shard", "bit", F.floor(F.col("seq") / 64).cast("int").alias("grp")).agg(F.bit_or(bit_of(F.col("seq"))).alias("mask"))
+    master = held.groupBy("shard", "bit").agg(F.sum(F.bit_count("mask")).alias("n")).filter("n > 1").select("shard", "bit")
+    table = held.groupBy("shard", reduce_index(F.col("bit"), m).alias("bit"), "grp").agg(F.bit_or("mask").alias("mask"))
+    left = own.join(master, ["shard", "bit"]).groupBy("seq", "shard", "wire").agg(F.collect_list("bit").alias("bits")).filter(F.size("bits") == spec.k)
+    met = left.select("seq", "shard", "wire", F.explode("bits").alias("big")).withColumn("bit", reduce_index(F.col("big"), m)).join(table, ["shard", "bit"])
+    hits = met.groupBy("seq", "wire", "grp").agg(F.bit_and("mask").alias("mask"), F.count(F.lit(1)).alias("rows")).filter((F.col("rows") == spec.k) & (F.col("mask") != 0)).drop("rows")
+    return others(hits.join(F.broadcast(numbers.select("site", F.col("seq").cast("int").alias("seq"))), "seq"), numbers)

@@ -19,9 +19,13 @@ def plain_match(wires: DataFrame) -> DataFrame:
 
 
 def plain_arrival(wires: DataFrame, order: DataFrame) -> DataFrame:
-    """``wire, seq, submitter, earlier``: the list as an arrival finds it; only arrivals that find one notify."""
-    before = Window.partitionBy("wire").orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
-    return wires.join(F.broadcast(order), "site").select("wire", "seq", F.col("site").alias("submitter"), F.collect_list("site").over(before).alias("earlier")).filter(F.size("earlier") > 0)
+    """``wire, seq, submitter, earlier``: the list as an arrival finds it; only arrivals that find one notify.
+
+    The list of a wire is made once, in order; what an arrival finds is the part of it before the arrival.
+    """
+    lists = wires.join(F.broadcast(order), "site").groupBy("wire").agg(F.sort_array(F.collect_set(F.struct("seq", "site"))).alias("held")).filter(F.size("held") > 1)
+    each = lists.select("wire", "held", F.posexplode("held").alias("i", "own")).filter("i > 0")
+    return each.select("wire", F.col("own.seq").alias("seq"), F.col("own.site").alias("submitter"), F.slice(F.col("held.site"), F.lit(1), F.col("i")).alias("earlier"))
 
 
 def apply_updates(ops: DataFrame) -> DataFrame:
@@ -52,7 +56,18 @@ def channel_plan(members: DataFrame) -> DataFrame:
 
 
 def trusted_route(members: DataFrame, policy: DataFrame) -> DataFrame:
-    """A broker that sees raw items forwards a publisher's item to the subscribers whom ``policy(site, may_see)`` allows."""
-    a, b = members.withColumnRenamed("site", "publisher"), members.withColumnRenamed("site", "subscriber")
-    allowed = policy.select(F.col("site").alias("publisher"), F.col("may_see").alias("subscriber"))
-    return a.join(b, "item").filter("publisher <> subscriber").join(F.broadcast(allowed), ["publisher", "subscriber"]).select("publisher", "subscriber", "item")
+    """A broker that sees raw items forwards a publisher's item to the subscribers whom ``policy(site, may_see)`` allows.
+
+    The policy is one list a publisher, and an item's holders are met with it, so that no pair is made that it forbids.
+    """
+    allowed = policy.groupBy(F.col("site").alias("publisher")).agg(F.collect_set("may_see").alias("allowed"))
+    held = members.groupBy("item").agg(F.collect_set("site").alias("sites")).filter(F.size("sites") > 1)
+    each = held.select("item", "sites", F.explode("sites").alias("publisher")).join(allowed, "publisher")
+    return each.select("publisher", F.explode(F.array_intersect("sites", "allowed")).alias("subscriber"), "item").filter("publisher <> subscriber")
+
+
+def brute_force(members: DataFrame) -> DataFrame:
+    """Every row against every other without any hash; a baseline for small inputs alone."""
+    a, b = members.select(F.col("site").alias("a"), F.col("item").alias("x")), members.select(F.col("site").alias("b"), F.col("item").alias("y"))
+    same = (F.length("x") == F.length("y")) & F.startswith(F.col("x"), F.col("y"))
+    return a.join(b, (F.col("a") < F.col("b")) & (F.instr("x", F.col("y")) == 1) & F.col("x").endswith(F.col("y"))).filter(same).select("a", "b", F.col("x").alias("item"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import bit_of, raw_indices, reduce_index
+from ..functions.hashing import bit_of, raw_indices, reduce_index, single_stage_indices
 from ..functions.sizing import FilterSpec
 
 
@@ -23,6 +23,32 @@ def build_filters(wires: DataFrame, m: int, spec: FilterSpec, *keys: str) -> Dat
     return pack_words(exploded_bits(wires, m, spec), *(keys or ("site",)))
 
 
+def rebuild(wires: DataFrame | None, m: int, spec: FilterSpec) -> DataFrame:
+    """Filters of another size; a filter cannot grow by itself, so the values it was made from are needed."""
+    if wires is None:
+        raise ValueError("a filter can be enlarged only from the values it was made from")
+    return build_filters(wires, m, spec)
+
+
+def resize(filters: DataFrame, old: int, new: int, spec: FilterSpec, wires: DataFrame | None = None) -> DataFrame:
+    """Filters of ``new`` bits: folded where that divides ``old``, else built again from the values."""
+    return fold(filters, new) if old % new == 0 and new % 64 == 0 else rebuild(wires, new, spec)
+
+
+def single_stage_filters(members: DataFrame, m: int, spec: FilterSpec) -> DataFrame:
+    """Filters whose indices come from one long hash of the item itself, as a site would send it."""
+    bits = members.withColumn("bit", F.explode(single_stage_indices(F.col("item"), spec.k, spec.key))).withColumn("bit", reduce_index(F.col("bit"), m))
+    return pack_words(bits, "site")
+
+
+def stored_bytes(filters: DataFrame, path: str) -> int:
+    """Bytes of the filters as compressed files: the practical counterpart of :func:`transport_bits`."""
+    spark = filters.sparkSession
+    filters.write.mode("overwrite").option("compression", "zstd").parquet(path)
+    folder = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return folder.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(folder).getLength()
+
+
 def set_bits(filters: DataFrame) -> DataFrame:
     """The relational form: one row for each set bit."""
     spread = filters.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(63))))

@@ -24,12 +24,27 @@ def notify(matches: DataFrame, detail: str) -> DataFrame:
     return by.agg(F.count(F.lit(1)).alias("n_sites")) if detail == "count" else by.agg(F.array_sort(F.collect_set("other")).alias("sites"))
 
 
-def notify_as_filter(matches: DataFrame, spec: FilterSpec) -> DataFrame:
-    """``recipient, word, bits``: large match sets as filters of eight bits a match, rounded up to a power of two."""
-    told = notify(matches, "seen")
+def told_bits(told: DataFrame, spec: FilterSpec) -> int:
+    """Bits of a notification: eight for each value of the recipient that is told most, rounded up to a power of two."""
     most = told.groupBy("recipient").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 1
-    m = max(WORD, power_of_two(spec.bits_per_item * most, "up"))
-    return pack_words(exploded_bits(told, m, spec), "recipient")
+    return max(WORD, power_of_two(spec.bits_per_item * most, "up"))
+
+
+def told_filter(told: DataFrame, spec: FilterSpec) -> DataFrame:
+    """``recipient, word, bits`` from (recipient, wire)."""
+    return pack_words(exploded_bits(told.select("recipient", "wire"), told_bits(told, spec), spec), "recipient")
+
+
+def notify_as_filter(matches: DataFrame, spec: FilterSpec) -> DataFrame:
+    """``recipient, word, bits``: large match sets as filters."""
+    return told_filter(notify(matches, "seen"), spec)
+
+
+def read_filter(members: DataFrame, sent: DataFrame, m: int, spec: FilterSpec) -> DataFrame:
+    """``recipient, wire``: each recipient's own values that are in the filter it was sent."""
+    asked = exploded_bits(members.select(F.col("site").alias("recipient"), "wire"), m, spec).withColumn("word", F.floor(F.col("bit") / 64).cast("int"))
+    met = asked.join(sent, ["recipient", "word"]).filter(F.call_function("getbit", F.col("bits"), F.pmod("bit", F.lit(64)).cast("int")) == 1)
+    return met.groupBy("recipient", "wire").agg(F.count(F.lit(1)).alias("rows")).filter(F.col("rows") == spec.k).drop("rows")
 
 
 def arrival_messages(wires: DataFrame) -> DataFrame:

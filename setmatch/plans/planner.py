@@ -17,8 +17,8 @@ def choose(spec: FilterSpec, limit: int = bloom.BROADCAST_ROWS) -> str:
     return "broadcast" if max(rows, spec.master_bits) <= limit else "shuffle"
 
 
-def filter_notification_pays(matches: int, spec: FilterSpec, header: int = 512) -> bool:
-    """Whether a recipient's matches are smaller as a filter than as wire values."""
+def filter_notification_pays(matches, spec: FilterSpec, header: int = 512):
+    """Whether a recipient's matches (a number or a column) are smaller as a filter than as wire values."""
     return spec.wire_bits * matches > spec.bits_per_item * matches + header
 
 

@@ -161,11 +161,12 @@ def counting_filter(spark, sf_dir):
 
 @query(f"{B3} SELECT site, count(*) AS found FROM wires GROUP BY site")
 def filter_query_members(spark, sf_dir):
-    """Members are always found."""
+    """Members are always found: each site's own bit is in the mask of its items."""
     values, spec = w3(spark, sf_dir)
-    words = filters.dense(filters.build_filters(values, spec.site_bits, spec), spec.site_bits, "site")
-    idx = F.transform(raw_indices(F.col("wire"), spec.k), lambda i: bloom.reduce_index(i, spec.site_bits))
-    return values.join(F.broadcast(words), "site").filter(filters.contains(F.col("words"), idx)).groupBy("site").agg(F.count(F.lit(1)).alias("found"))
+    numbers = arrival(values)
+    hits = bloom.probe(values.join(F.broadcast(numbers), "site"), filters.slices(values, numbers, spec.site_bits, spec), spec.site_bits, spec, spec.sites)
+    own = (F.floor(F.col("seq") / 64) == F.col("grp")) & (F.call_function("getbit", F.col("mask"), F.pmod("seq", F.lit(64)).cast("int")) == 1)
+    return hits.filter(own).groupBy("site").agg(F.count(F.lit(1)).alias("found"))
 
 
 # Sizing
@@ -407,38 +408,91 @@ def route_ne(spark, sf_dir):
 
 # Aging: the primary in each round as the values since the swap before the last
 
-ROUNDS = f"""WITH members AS ({W.MONTHLY_SQL}), wires AS (SELECT DISTINCT round, site, CAST('0x' || substr(sha256('k' || item), 1, 8) AS BIGINT) AS wire FROM members),
-sz AS (SELECT CAST(ceil(avg(n)) AS BIGINT) AS nh, count(DISTINCT site) AS c FROM (SELECT round, site, count(*) AS n FROM wires GROUP BY 1, 2)), spec AS (SELECT 8 * c * greatest(8, {N_PRIME["log"]}) AS mm FROM sz),
-idx AS (SELECT wire, CAST('0x' || substr(sha256(CAST(wire AS VARCHAR)), 1 + 10 * i, 10) AS BIGINT) AS x FROM (SELECT DISTINCT wire FROM wires), (SELECT unnest(range(6)) AS i)),
-e AS (SELECT round, site, wire, x % mm AS bit FROM wires JOIN idx USING (wire), spec), mb AS (SELECT DISTINCT round AS made, bit FROM e)"""
-ROUNDS_END = """, pr AS (SELECT DISTINCT w.rnd, bit FROM mb JOIN win w ON made >= since AND made < w.rnd),
-ps AS (SELECT round, site, wire FROM e JOIN pr ON pr.rnd = round AND pr.bit = e.bit GROUP BY 1, 2, 3 HAVING count(*) = 6)
-SELECT CAST(r.round AS INT) AS round, (SELECT count(*) FROM pr WHERE pr.rnd = r.round) AS set_bits, r.n AS submitted, (SELECT count(*) FROM ps WHERE ps.round = r.round) AS passed FROM (SELECT round, count(*) AS n FROM wires GROUP BY round) r"""
+DUE = {"all_submitted": "len(seen2) >= c", "timer": "since2 >= 3", "either": "len(seen2) >= c OR since2 >= 3", "never": "false"}
+
+
+def rounds_sql(members: str, policy: str) -> str:
+    """Swaps by recursion over the rounds; ``win``: the first round whose values the primary holds; ``frc``: publications in force."""
+    return f"""WITH RECURSIVE members AS ({members}), wires AS MATERIALIZED (SELECT DISTINCT round, site, CAST('0x' || substr(sha256('k' || item), 1, 8) AS BIGINT) AS wire FROM members),
+sz AS (SELECT CAST(ceil(avg(n)) AS BIGINT) AS nh, count(DISTINCT site) AS c FROM (SELECT round, site, count(*) AS n FROM wires GROUP BY 1, 2)), spec AS MATERIALIZED (SELECT c, nh, greatest(64, 8 * greatest(8, {N_PRIME["log"]})) AS m, 8 * c * greatest(8, {N_PRIME["log"]}) AS mm FROM sz),
+idx AS MATERIALIZED (SELECT wire, CAST('0x' || substr(sha256(CAST(wire AS VARCHAR)), 1 + 10 * i, 10) AS BIGINT) AS x FROM (SELECT DISTINCT wire FROM wires), (SELECT unnest(range(6)) AS i)),
+e AS MATERIALIZED (SELECT round, site, wire, x % mm AS bit, x % m AS low FROM wires JOIN idx USING (wire), spec), mb AS (SELECT DISTINCT round AS made, bit FROM e),
+subs AS (SELECT round, list(DISTINCT site) AS ss, row_number() OVER (ORDER BY round) AS no FROM wires GROUP BY round),
+st AS (SELECT CAST(1 AS BIGINT) AS no, CAST([] AS VARCHAR[]) AS seen, CAST(0 AS BIGINT) AS since, CAST(NULL AS BIGINT) AS s1, CAST(NULL AS BIGINT) AS s2
+UNION ALL SELECT no + 1, CASE WHEN due THEN [] ELSE seen2 END, CASE WHEN due THEN 0 ELSE since2 END, CASE WHEN due THEN round ELSE s1 END, CASE WHEN due THEN s1 ELSE s2 END
+FROM (SELECT *, no > 1 AND ({DUE[policy]}) AS due FROM (SELECT st.no, subs.round, s1, s2, CASE WHEN st.no = 1 THEN seen ELSE list_distinct(seen || ss) END AS seen2, CASE WHEN st.no = 1 THEN 0 ELSE since + 1 END AS since2, c FROM st JOIN subs ON subs.no = st.no, spec))),
+win AS (SELECT subs.round AS rnd, CASE WHEN s2 IS NOT NULL THEN s2 + 1 WHEN s1 IS NOT NULL THEN (SELECT round FROM subs WHERE no = 2) ELSE (SELECT min(round) FROM subs) END AS since FROM st JOIN subs ON subs.no = st.no),
+pr AS MATERIALIZED (SELECT DISTINCT w.rnd, bit FROM mb JOIN win w ON made >= since AND made < w.rnd),
+ps AS MATERIALIZED (SELECT round, site, wire FROM e JOIN pr ON pr.rnd = round AND pr.bit = e.bit GROUP BY 1, 2, 3 HAVING count(*) = 6),
+frc AS MATERIALIZED (SELECT r.round AS rnd, w.site, max(w.round) AS made FROM subs r JOIN (SELECT DISTINCT round, site FROM wires) w ON w.round < r.round GROUP BY 1, 2)"""
+
+
+PASSED = "SELECT CAST(r.round AS INT) AS round, coalesce(b.n, 0) AS set_bits, r.n AS submitted, coalesce(p.n, 0) AS passed FROM (SELECT round, count(*) AS n FROM wires GROUP BY round) r LEFT JOIN (SELECT rnd, count(*) AS n FROM pr GROUP BY rnd) b ON b.rnd = r.round LEFT JOIN (SELECT round, count(*) AS n FROM ps GROUP BY round) p ON p.round = r.round"
+REPORTED = """, sb AS (SELECT DISTINCT rnd, e.site, low AS bit FROM frc JOIN e ON e.round = made AND e.site = frc.site),
+rep AS MATERIALIZED (SELECT ps.round, ps.site, ps.wire, sb.site AS other FROM ps JOIN e ON e.round = ps.round AND e.site = ps.site AND e.wire = ps.wire JOIN sb ON sb.rnd = ps.round AND sb.bit = e.low WHERE sb.site <> ps.site GROUP BY 1, 2, 3, 4 HAVING count(*) = 6),
+tru AS MATERIALIZED (SELECT w.round, w.site, w.wire, v.site AS other FROM wires w JOIN frc ON frc.rnd = w.round AND frc.site <> w.site JOIN wires v ON v.round = frc.made AND v.site = frc.site AND v.wire = w.wire)
+SELECT CAST(r.round AS INT) AS round, r.n AS submitted, coalesce(p.n, 0) AS passed, coalesce(q.n, 0) AS reported, coalesce(q.n, 0) - coalesce(h.n, 0) AS false_matches, coalesce(t.n, 0) - coalesce(h.n, 0) AS missed FROM (SELECT round, count(*) AS n FROM wires GROUP BY round) r LEFT JOIN (SELECT round, count(*) AS n FROM ps GROUP BY round) p USING (round) LEFT JOIN (SELECT round, count(*) AS n FROM rep GROUP BY round) q USING (round) LEFT JOIN (SELECT round, count(*) AS n FROM tru GROUP BY round) t USING (round) LEFT JOIN (SELECT rep.round, count(*) AS n FROM rep JOIN tru USING (round, site, wire, other) GROUP BY 1) h USING (round)"""
 
 
-def _rounds(spark, sf_dir, policy):
-    members = W.monthly(spark, sf_dir)
+def _rounds(members):
+    """The submissions (round, site, wire) and the sizes for them."""
     per = members.groupBy("round", "site").agg(F.count_distinct(wire_hash(F.col("item"))).alias("n")).agg(F.ceil(F.avg("n")).alias("n"), F.count_distinct("site").alias("c")).first()
-    spec = Z.FilterSpec(n_hat=int(per["n"]), sites=per["c"])
-    return aging.master_rounds(members.select("round", "site", wire_hash(F.col("item")).alias("wire")).distinct(), spec, policy)
+    return members.select("round", "site", wire_hash(F.col("item")).alias("wire")).distinct(), Z.FilterSpec(n_hat=int(per["n"] or 1), sites=per["c"] or 1)
 
 
-@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, greatest(0, r - 1) AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+POLICIES = {"all_submitted": aging.Policy("all_submitted"), "timer": aging.Policy("timer", 3), "either": aging.Policy("either", 3), "never": aging.Policy("never")}
+
+
+@query(f"{rounds_sql(W.MONTHLY_SQL, 'all_submitted')} {PASSED}")
 def aging_rounds(spark, sf_dir):
-    """All sites publish each month, so the masters swap after every round."""
-    return _rounds(spark, sf_dir, aging.Policy("all_submitted"))
+    """The masters swap once all sites have published; here after every month, if every site has something."""
+    return aging.master_rounds(*_rounds(W.monthly(spark, sf_dir)), POLICIES["all_submitted"])
 
 
-@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, CASE WHEN r <= 3 THEN 0 WHEN r <= 6 THEN 1 ELSE ((r - 1) // 3 - 1) * 3 + 1 END AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+@query(f"{rounds_sql(W.MONTHLY_SQL, 'timer')} {PASSED}")
 def aging_timer(spark, sf_dir):
     """The masters swap every three rounds."""
-    return _rounds(spark, sf_dir, aging.Policy("timer", 3))
+    return aging.master_rounds(*_rounds(W.monthly(spark, sf_dir)), POLICIES["timer"])
+
+
+@query(f"{rounds_sql(W.MONTHLY_SQL, 'either')} {PASSED}")
+def aging_either(spark, sf_dir):
+    """Whichever comes first."""
+    return aging.master_rounds(*_rounds(W.monthly(spark, sf_dir)), POLICIES["either"])
 
 
-@query(None, part=f"{ROUNDS}, win AS (SELECT r AS rnd, 0 AS since FROM (SELECT unnest(range(12)) AS r)){ROUNDS_END}")
+@query(f"{rounds_sql(W.MONTHLY_SQL, 'never')} {PASSED}")
 def aging_never(spark, sf_dir):
     """One ever-growing master."""
-    return _rounds(spark, sf_dir, aging.Policy("never"))
+    return aging.master_rounds(*_rounds(W.monthly(spark, sf_dir)), POLICIES["never"])
+
+
+def round_measures(members: DataFrame, policy: aging.Policy) -> DataFrame:
+    """Per round: submitted, through the primary, reported in the end, falsely so, and true matches that were missed."""
+    values, spec = _rounds(members)
+    found, met = aging.match_rounds(values, spec, policy)
+    both = found.withColumn("f", F.lit(1)).join(aging.true_rounds(values, policy).withColumn("t", F.lit(1)), ["round", "submitter", "wire", "other"], "full")
+    told = both.groupBy("round").agg(F.count("f").alias("reported"), F.count_if(F.col("t").isNull()).alias("false_matches"), F.count_if(F.col("f").isNull()).alias("missed"))
+    totals = values.groupBy("round").agg(F.count(F.lit(1)).alias("submitted"))
+    return totals.join(met.groupBy("round").agg(F.count(F.lit(1)).alias("passed")), "round", "left").join(told, "round", "left").na.fill(0)
+
+
+@query(rounds_sql(W.MONTHLY_SQL, "timer") + REPORTED)
+def acc_rounds(spark, sf_dir):
+    """Disjoint rounds: the primary lets more through as it fills up within a swap period, the reported matches stay level."""
+    return round_measures(W.monthly(spark, sf_dir), POLICIES["timer"])
+
+
+@query(rounds_sql(W.SLIDING_SQL, "timer") + REPORTED)
+def acc_rounds_similar(spark, sf_dir):
+    """Rounds that repeat most of what was published before: their own values are in the primary and pass it."""
+    return round_measures(W.sliding(spark, sf_dir), POLICIES["timer"])
+
+
+@query(rounds_sql(W.MONTHLY_SQL, "never") + REPORTED)
+def acc_rounds_never(spark, sf_dir):
+    """Without aging the master ends up letting everything through, and matches are false as without a master."""
+    return round_measures(W.monthly(spark, sf_dir), POLICIES["never"])
 
 
 # Notifications
@@ -534,12 +588,11 @@ def cost_memory_bits(spark, sf_dir):
 def cost_bit_tests(spark, sf_dir):
     """Bit tests of the hybrid probe, stopping at the first zero bit."""
     values, spec = w3(spark, sf_dir)
-    words = filters.dense(filters.build_filters(values, spec.site_bits, spec), spec.site_bits, "site").withColumnRenamed("site", "other")
-    items = values.withColumn("idx", F.explode(F.array(raw_indices(F.col("wire"), spec.k))))
-    bit = lambda i: F.call_function("getbit", F.element_at("words", F.floor(bloom.reduce_index(i, spec.site_bits) / 64).cast("int") + 1), F.pmod(bloom.reduce_index(i, spec.site_bits), F.lit(64)).cast("int"))
-    first = F.array_position(F.transform("idx", lambda i: bit(i).cast("int")), 0)
-    tests = F.when(first == 0, spec.k).otherwise(first)
-    return items.join(F.broadcast(words), F.col("site") != F.col("other")).groupBy("other").agg(F.sum(tests).cast("bigint").alias("tests"), (spec.k * F.count(F.lit(1))).alias("without_stop"))
+    numbers = arrival(values)
+    tests = bloom.bit_tests(values.join(F.broadcast(numbers), "site"), filters.slices(values, numbers, spec.site_bits, spec), numbers, spec.site_bits, spec)
+    own = values.groupBy(F.col("site").alias("other")).agg(F.count(F.lit(1)).alias("own"))
+    every = values.agg(F.count(F.lit(1)).alias("every"))
+    return tests.join(own, "other").join(F.broadcast(every), F.lit(True)).select("other", "tests", (spec.k * (F.col("every") - F.col("own"))).alias("without_stop"))
 
 
 @query(f"{B3} SELECT wire % 16 AS shard, count(*) AS n FROM wires GROUP BY 1")

@@ -49,12 +49,44 @@ def sightings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def monthly(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rounds: round, site, item for every month. ``MONTHLY_SQL`` makes those of the first twelve."""
+    """Disjoint rounds: round, site, item of every month."""
     lines = load(spark, sf_dir, "lineitem").select("l_partkey", "l_suppkey", "l_shipdate")
     made = lines.select(F.expr("(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1").cast("int").alias("round"), F.expr(SITE16).alias("site"), canonical(F.col("l_partkey"), F.expr("date_format(l_shipdate, 'yyyy-MM')")).alias("item"))
     return made.distinct()
 
 
+def sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Similar rounds: every month each site publishes all that it saw in the last twelve."""
+    lines = load(spark, sf_dir, "lineitem").select("l_partkey", "l_suppkey", "l_shipdate")
+    made = lines.select(F.expr("(year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1").cast("int").alias("month"), F.expr(SITE16).alias("site"), canonical(F.col("l_partkey"), F.expr(DAY)).alias("item")).distinct()
+    last = made.agg(F.max("month").alias("last"))
+    return made.join(F.broadcast(last), F.lit(True)).select(F.explode(F.sequence("month", F.least(F.col("month") + 11, F.col("last")))).alias("round"), "site", "item").distinct()
+
+
+def grams(spark: SparkSession, sf_dir: str, table: str, site: str | None, size: int = 8) -> DataFrame:
+    """Runs of ``size`` words as items."""
+    df = load(spark, sf_dir, table).select(F.col(site).alias("s") if site else F.lit(table).alias("s"), F.filter(F.split("text", "[\\x20\\x09-\\x0D]+"), lambda x: x != "").alias("w")).filter(F.size("w") >= size)
+    each = df.select("s", F.explode(F.transform(F.sequence(F.lit(1), F.size("w") - size + 1), lambda i: F.array_join(F.slice("w", i, size), " "))).alias("gram"))
+    return watchset(each, F.col("s"), F.col("gram"))
+
+
+def generated(spark: SparkSession, n: int, sites: int, shared: int = 20) -> DataFrame:
+    """Memberships of any number, made from row numbers alone: each site's items are its own but for one in ``shared``.
+
+    Items in common are drawn from ``n`` values with a skew: small ones are drawn by many sites.
+    """
+    i = F.col("id")
+    mixed = F.pmod(i * 7919 + F.shiftright(i, 7) * 104729, F.lit(1_000_003))
+    common = F.concat(F.lit("c"), F.floor(mixed * mixed / F.lit(1_000_003) * n / F.lit(1_000_003)).cast("bigint").cast("string"))
+    item = F.when(F.pmod(i, F.lit(shared)) == 0, common).otherwise(F.concat(F.lit("o"), i.cast("string")))
+    return watchset(spark.range(n), F.lpad(F.pmod(F.floor(i / shared), F.lit(sites)).cast("string"), 6, "0"), item)
+
+
+def generated_sql(n: int, sites: int, shared: int = 20) -> str:
+    mixed = "((id * 7919 + (id >> 7) * 104729) % 1000003)"
+    return f"SELECT DISTINCT lpad(CAST((id // {shared}) % {sites} AS VARCHAR), 6, '0') AS site, CASE WHEN id % {shared} = 0 THEN 'c' || CAST(CAST(floor({mixed} * {mixed} / CAST(1000003 AS DOUBLE) * {n} / CAST(1000003 AS DOUBLE)) AS BIGINT) AS VARCHAR) ELSE 'o' || CAST(id AS VARCHAR) END AS item FROM (SELECT unnest(range({n})) AS id)"
+
+
 def text_lines(spark: SparkSession, sf_dir: str, table: str, site: str | None) -> DataFrame:
     """Lines of texts as items; blank lines are none."""
     df = load(spark, sf_dir, table).select(F.col(site).alias("s") if site else F.lit(table).alias("s"), F.explode(F.split("text", "\n", -1)).alias("line")).filter("trim(line) <> ''")
@@ -66,6 +98,11 @@ MODERATE_SQL = f"SELECT DISTINCT lpad(CAST(s_nationkey AS VARCHAR), 3, '0') AS s
 SIXTEEN_SQL = f"SELECT DISTINCT {SITE16_SQL} AS site, concat_ws('|', l_partkey, {DAY_SQL}) AS item FROM lineitem"
 ALL_SHARED_SQL = "SELECT DISTINCT lpad(CAST(l_suppkey AS VARCHAR), 6, '0') AS site, CAST(l_partkey AS VARCHAR) AS item FROM lineitem"
 SIGHTINGS_SQL = "SELECT event_type AS site, CAST(user_id AS VARCHAR) AS item FROM events"
-MONTHLY_SQL = f"SELECT DISTINCT (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS round, {SITE16_SQL} AS site, concat_ws('|', l_partkey, strftime(l_shipdate, '%Y-%m')) AS item FROM lineitem WHERE (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 < 12"
+MONTHLY_SQL = f"SELECT DISTINCT (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS round, {SITE16_SQL} AS site, concat_ws('|', l_partkey, strftime(l_shipdate, '%Y-%m')) AS item FROM lineitem"
 DOCUMENT_LINES_SQL = "SELECT DISTINCT source AS site, line AS item FROM (SELECT source, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE trim(line) <> ''"
 BENCHMARK_LINES_SQL = "SELECT DISTINCT 'benchmark' AS site, line AS item FROM (SELECT unnest(string_split(text, chr(10))) AS line FROM benchmark) WHERE trim(line) <> ''"
+SLIDING_SQL = f"SELECT DISTINCT CAST(r AS INT) AS round, site, item FROM (SELECT unnest(range(month, least(month + 11, last) + 1)) AS r, site, item FROM (SELECT (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS month, {SITE16_SQL} AS site, concat_ws('|', l_partkey, {DAY_SQL}) AS item FROM lineitem), (SELECT max((year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1) AS last FROM lineitem))"
+
+
+def grams_sql(table: str, site: str, size: int = 8) -> str:
+    return f"SELECT DISTINCT s AS site, array_to_string(list_slice(w, i, i + {size - 1}), ' ') AS item FROM (SELECT s, w, unnest(range(1, len(w) - {size - 2})) AS i FROM (SELECT {site} AS s, regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+') AS w FROM {table}) WHERE len(w) >= {size})"

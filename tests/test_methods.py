@@ -2,6 +2,7 @@ import hashlib
 
 import pytest
 
+import setmatch.measure_queries  # noqa: F401
 import setmatch.op_queries  # noqa: F401
 from setmatch import queries
 from setmatch.functions import sizing as Z
@@ -12,7 +13,7 @@ from tests.oracle import connect
 
 
 def test_printed_sizes():
-    assert Z.fpr(8, 5, 1) == pytest.approx(Z.fpr(8, 5, 1)) and 0.02 < Z.fpr(8 * 10**5, 5, 10**5) < 0.022
+    assert Z.fpr(8, 5, 1) == pytest.approx((1 - (7 / 8) ** 5) ** 5) and 0.02 < Z.fpr(8 * 10**5, 5, 10**5) < 0.022
     assert Z.best_k(8, 1) == pytest.approx(5.545, abs=1e-3) and Z.best_whole_k(8 * 4096, 4096) == 6
     assert Z.max_items_unconfusable(1 << 23, 6) in (1182, 1183)
     assert Z.fill_probability(1 << 23, 6, 1183) == pytest.approx(0.000846, abs=1e-6)
@@ -76,9 +77,9 @@ def test_bank_rounds(spark, tmp_path):
     assert {r.kind for r in rows} == {"site", "master"} and bank.state()["version"] == 3
 
 
-@pytest.mark.parametrize(("name", "policy"), [("aging_rounds", aging.Policy()), ("aging_timer", aging.Policy("timer", 3)), ("aging_never", aging.Policy("never"))])
+@pytest.mark.parametrize(("name", "policy"), [("aging_rounds", aging.Policy()), ("aging_timer", aging.Policy("timer", 3)), ("aging_either", aging.Policy("either", 3)), ("aging_never", aging.Policy("never"))])
 def test_aging_covers_every_month(spark, name, policy):
-    """Both masters by hand over all months; the SQL of the first twelve holds for those."""
+    """Both masters by hand over all months."""
     sf = "/root/testdata/sf0.001"
     con = connect(sf)
     rows = con.execute("SELECT DISTINCT (year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1, l_suppkey % 16, concat_ws('|', l_partkey, strftime(l_shipdate, '%Y-%m')) FROM lineitem").fetchall()
@@ -96,11 +97,10 @@ def test_aging_covers_every_month(spark, name, policy):
         if at:
             shadow |= new
             seen, since = seen | {s for s, _ in own}, since + 1
-            if {"all_submitted": seen >= sites, "timer": since >= policy.rounds, "never": False}[policy.kind]:
+            if {"all_submitted": seen >= sites, "timer": since >= policy.rounds, "either": seen >= sites or since >= policy.rounds, "never": False}[policy.kind]:
                 primary, shadow, seen, since = shadow, set(), set(), 0
     got = {r["round"]: (r.set_bits, r.submitted, r.passed) for r in queries.QUERIES[name](spark, sf).collect()}
     assert len(got) == 83 and got == want
-    assert {r: x for r, x in got.items() if r < 12} == {r[0]: r[1:] for r in con.execute(f"SELECT round, set_bits, submitted, passed FROM ({queries.PARTS[name]})").fetchall()}
 
 
 def test_sparse_pairs_hold_all_items(spark):

@@ -1,5 +1,6 @@
 import pytest
 
+import setmatch.measure_queries
 import setmatch.op_queries
 import setmatch.streaming.queries  # noqa: F401
 from setmatch import queries
