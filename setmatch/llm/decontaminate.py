@@ -107,13 +107,12 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, spec: LeakSpec = LeakSpec(
     wanted = grams.select("key").distinct()
     own_id, own_tid = row_keys(docs)
     texts = docs.select(own_id.alias("id"), own_tid.alias("tid"), "text")
-    words = docs.select(own_id.alias("id"), "text").select("id", "text", valued(F.col("text")).alias("value"))
-    words = words.select("id", "text", words_of(template(F.col("value"))).alias("words"), *([words_of(F.col("value")).alias("values")] if bare_sizes else []))
+    told = texts.select("id", "tid", valued(F.col("text")).alias("value"))
+    words = told.select("id", "tid", words_of(template(F.col("value"))).alias("words"), *([words_of(F.col("value")).alias("values")] if bare_sizes else []))
     for s in bare_sizes:
         words = words.withColumn("places", F.filter(F.transform("words", lambda x, i: F.when(x.isin(NAME, NUMBER, UNIT), i)), lambda i: i.isNotNull())).withColumn(f"bare{s}", bare_starts(F.col("words"), F.col("places"), s, spec))
     hashed = F.concat(*(F.coalesce(windows_of(F.col("words"), s), F.array().cast("array<bigint>")) for s in sorted(sizes)), *(valued_at(F.col(f"bare{s}"), s) for s in bare_sizes)) if sizes else F.array().cast("array<bigint>")
-    # The digest stands below the explosion, so that it is computed once for a row.
-    keys = words.select("id", text_id(F.coalesce("text", F.lit("")).cast("binary")).alias("tid"), hashed.alias("keys")).select("id", "tid", F.explode("keys").alias("key"))
+    keys = words.select("id", "tid", F.explode(hashed).alias("key"))
     met = keys.join(F.broadcast(wanted) if n_grams <= spec.broadcast_windows else wanted, "key", "left_semi").select("id", "tid").distinct()
     hits = Stages(docs.sparkSession, "leaks").write(met, "hits")
     small = hits.count() <= spec.broadcast_rows
