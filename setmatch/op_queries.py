@@ -43,18 +43,25 @@ sql_twin("op_join_theta", "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM na
 sql_twin("op_join_interval", "SELECT d.i AS day, count(*) AS n FROM events JOIN (SELECT explode(sequence(0, 29)) AS i) d ON ts >= timestamp_ntz '2024-01-01' + make_dt_interval(d.i) AND ts < timestamp_ntz '2024-01-01' + make_dt_interval(d.i + 1) GROUP BY d.i", "SELECT d.i AS day, count(*) AS n FROM events JOIN (SELECT CAST(unnest(range(30)) AS INT) AS i) d ON ts >= TIMESTAMP '2024-01-01' + to_days(d.i) AND ts < TIMESTAMP '2024-01-01' + to_days(d.i + 1) GROUP BY d.i")
 
 
-@query("SELECT event_id, max(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM events")
+@query("SELECT a.event_id, b.ts AS before FROM (SELECT * FROM events WHERE event_type <> 'purchase') a ASOF LEFT JOIN (SELECT user_id, ts FROM events WHERE event_type = 'purchase') b ON a.user_id = b.user_id AND a.ts >= b.ts")
 def op_join_asof(spark, sf_dir):
-    """The last sighting of the same user before each event."""
-    past = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    return load(spark, sf_dir, "events").select("event_id", F.max("ts").over(past).alias("before"))
+    """Every other event with the user's last purchase up to it: both sides in one order, the last purchase carried on."""
+    events = load(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
+    bought = events.filter("event_type = 'purchase'").select(F.lit(None).cast("bigint").alias("event_id"), "user_id", "ts", F.lit(0).alias("side"))
+    both = bought.unionByName(events.filter("event_type <> 'purchase'").select("event_id", "user_id", "ts", F.lit(1).alias("side")))
+    past = Window.partitionBy("user_id").orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return both.withColumn("before", F.last(F.when(F.col("side") == 0, F.col("ts")), ignorenulls=True).over(past)).filter("side = 1").select("event_id", "before")
 
 
-@query(None, part=f"WITH m AS (SELECT * FROM ({W.SIXTEEN_SQL}) WHERE CAST('0x' || substr(sha256(item), 1, 4) AS BIGINT) % 64 = 0) SELECT a.site AS a, b.site AS b, a.item FROM m a JOIN m b ON a.item = b.item AND a.site < b.site")
+@query(f"WITH m AS ({W.SIXTEEN_SQL}), s AS (SELECT DISTINCT site FROM m), c AS (SELECT x.site AS a, y.site AS b, count(*) AS n FROM m x JOIN m y ON x.item = y.item AND x.site < y.site GROUP BY 1, 2) SELECT x.site AS a, y.site AS b, coalesce(n, 0) AS shared FROM s x CROSS JOIN s y LEFT JOIN c ON c.a = x.site AND c.b = y.site WHERE x.site < y.site")
 def op_cross(spark, sf_dir):
-    """Pairs of sites on every item they share, by an equi-join; tests hold brute force against it."""
+    """All pairs of sites, those with nothing in common too: a nested loop over the sites, of which there are few."""
     m = W.sixteen(spark, sf_dir)
-    return m.alias("a").join(m.alias("b"), "item").filter("a.site < b.site").select(F.col("a.site").alias("a"), F.col("b.site").alias("b"), "item")
+    sites = m.select("site").distinct()
+    pairs = sites.select(F.col("site").alias("a")).crossJoin(sites.select(F.col("site").alias("b"))).filter("a < b")
+    lists = m.groupBy("item").agg(F.sort_array(F.collect_set("site")).alias("held")).filter(F.size("held") > 1)
+    each = lists.select("held", F.posexplode("held").alias("i", "a")).select("a", F.explode(F.slice("held", F.col("i") + 2, F.size("held"))).alias("b"))
+    return pairs.join(each.groupBy("a", "b").agg(F.count(F.lit(1)).alias("n")), ["a", "b"], "left").select("a", "b", F.coalesce("n", F.lit(0)).alias("shared"))
 
 
 sql_twin("op_agg_distinct", "SELECT l_suppkey % 16 AS site, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY l_suppkey % 16")
@@ -78,7 +85,7 @@ def op_pivot(spark, sf_dir):
     return marked.groupBy("event_type").pivot("band", ["low", "high"]).count().na.fill(0)
 
 
-sql_twin("op_window_rank", "SELECT s_suppkey, rank() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS r, dense_rank() OVER (ORDER BY s_nationkey) AS d, ntile(4) OVER (ORDER BY s_suppkey) AS q FROM supplier")
+sql_twin("op_window_rank", "SELECT s_suppkey, rank() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS r, dense_rank() OVER (PARTITION BY s_nationkey % 5 ORDER BY s_nationkey) AS d, ntile(4) OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) AS q FROM supplier")
 sql_twin("op_window_lag", "SELECT m, n, n - lag(n) OVER (ORDER BY m) AS change FROM (SELECT year(l_shipdate) * 12 + month(l_shipdate) AS m, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY year(l_shipdate) * 12 + month(l_shipdate))")
 sql_twin("op_window_rows", "SELECT event_id, sum(1) OVER (PARTITION BY event_type ORDER BY ts, event_id ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS n FROM events", "SELECT event_id, CAST(sum(1) OVER (PARTITION BY event_type ORDER BY ts, event_id ROWS BETWEEN 9 PRECEDING AND CURRENT ROW) AS BIGINT) AS n FROM events")
 sql_twin("op_window_range", "SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY user_id RANGE BETWEEN 10 PRECEDING AND CURRENT ROW) AS n FROM events")

@@ -10,7 +10,8 @@ from pyspark.sql import functions as F
 from ..functions.hashing import bit_of
 from ..functions.sizing import FilterSpec
 from ..sources.tables import Bank
-from .filters import build_filters, exploded_bits
+from .bloom import others, probe, survivors
+from .filters import build_filters, exploded_bits, set_bits
 from .watchset import arrival
 
 
@@ -116,12 +117,23 @@ def true_rounds(submissions: DataFrame, policy: Policy) -> DataFrame:
     return submissions.select("round", F.col("site").alias("submitter"), "wire").join(held, ["round", "wire"]).filter("submitter <> other").select("round", "submitter", "wire", "other")
 
 
-def publish_round(spark: SparkSession, bank: Bank, wires: DataFrame, spec: FilterSpec, policy: Policy, sites: set[str]) -> None:
+def match_bank(wires: DataFrame, bank: DataFrame, spec: FilterSpec) -> DataFrame:
+    """``submitter, wire, other`` of a round's submissions against a stored bank: its master, then its site filters."""
+    sites = set_bits(bank.filter("kind = 'site'").select("site", "word", "bits"))
+    numbers = arrival(wires.select("site").unionByName(bank.filter("kind = 'site'").select("site")))
+    master = set_bits(bank.filter("kind = 'master'").select("word", "bits")).select("bit", F.lit(0).cast("bigint").alias("first"), F.lit(0).cast("bigint").alias("last"))
+    left = survivors(wires.join(F.broadcast(numbers), "site"), master, spec, "included")
+    table = sites.join(F.broadcast(numbers), "site").groupBy("bit", F.floor(F.col("seq") / 64).cast("int").alias("grp")).agg(F.bit_or(bit_of(F.col("seq"))).alias("mask"))
+    return others(probe(left, table, spec.site_bits, spec, max(spec.sites, numbers.count())), numbers)
+
+
+def publish_round(spark: SparkSession, bank: Bank, wires: DataFrame, spec: FilterSpec, policy: Policy, sites: set[str], version: int | None = None) -> None:
     """One round on a stored bank: the sites' filters are replaced, both masters gain the values, and they swap when due.
 
-    The driver keeps the names of the sites that have submitted since the last swap, in the manifest.
+    The driver keeps the names of the sites that have submitted since the last swap, in the manifest. With ``version`` the
+    round is put on that version of the bank (0: on none), so that it can be repeated; else on the one in force.
     """
-    state, old = bank.state() or {"version": 0, "seen": [], "since": 0}, bank.load()
+    state, old = (bank.state(version) or {"version": 0, "seen": [], "since": 0}, bank.load(version)) if version != 0 else ({"version": 0, "seen": [], "since": 0}, None)
     new = build_filters(wires, spec.site_bits, spec).select(F.lit("site").alias("kind"), "site", "word", "bits")
     values = build_filters(wires.withColumn("site", F.lit("*")), spec.master_bits, spec)
     masters = values.select(F.lit("master").alias("kind"), "site", "word", "bits")

@@ -32,20 +32,27 @@ class Bank:
     def _path(self, name: str):
         return self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
 
-    def save(self, filters: DataFrame, version: int, **state) -> None:
-        filters.write.mode("overwrite").partitionBy("kind").parquet(f"{self.root}/v{version}")
+    def _put(self, name: str, state: dict) -> None:
         out = self._fs.create(self._path("manifest.tmp"), True)
-        out.write(bytearray(json.dumps({"version": version, **state}).encode()))
+        out.write(bytearray(json.dumps(state).encode()))
         out.close()
-        if self._fs.exists(self._path("manifest.json")):
-            self._fs.delete(self._path("manifest.json"), False)
-        self._fs.rename(self._path("manifest.tmp"), self._path("manifest.json"))
+        if self._fs.exists(self._path(name)):
+            self._fs.delete(self._path(name), False)
+        self._fs.rename(self._path("manifest.tmp"), self._path(name))
+
+    def save(self, filters: DataFrame, version: int, **state) -> None:
+        """Writes a version, then its own manifest, then the one in force; saving a version again replaces it."""
+        filters.write.mode("overwrite").partitionBy("kind").parquet(f"{self.root}/v{version}")
+        self._put(f"manifest-{version}.json", {"version": version, **state})
+        self._put("manifest.json", {"version": version, **state})
 
-    def state(self) -> dict | None:
-        if not self._fs.exists(self._path("manifest.json")):
+    def state(self, version: int | None = None) -> dict | None:
+        """The manifest in force, or the one that a version was saved with."""
+        name = "manifest.json" if version is None else f"manifest-{version}.json"
+        if not self._fs.exists(self._path(name)):
             return None
-        return json.loads(self.spark.read.text(f"{self.root}/manifest.json", wholetext=True).first()[0])
+        return json.loads(self.spark.read.text(f"{self.root}/{name}", wholetext=True).first()[0])
 
-    def load(self) -> DataFrame | None:
-        state = self.state()
+    def load(self, version: int | None = None) -> DataFrame | None:
+        state = self.state(version)
         return None if state is None else self.spark.read.parquet(f"{self.root}/v{state['version']}").select("kind", "site", "word", "bits")

@@ -8,7 +8,9 @@ from setmatch import queries
 from setmatch.functions import sizing as Z
 from setmatch.operators import aging, bloom, exact, filters, notify
 from setmatch.operators.watchset import arrival, plan_spec, wires
+from setmatch.plans.planner import Engine
 from setmatch.sources.tables import Bank
+from setmatch.streaming.rounds import BankBroker, dropped, round_filters, run_to_end, sightings
 from tests.oracle import connect
 
 
@@ -118,15 +120,76 @@ def test_sparse_pairs_hold_all_items(spark):
     assert all(want[a, b] >= 6 for a in bits for b in bits if a < b and sites[a] & sites[b])
 
 
-def test_op_cross_is_brute_force_on_all_items(spark):
-    sf = "/root/testdata/sf0.001"
-    con = connect(sf)
-    rows = con.execute(queries.W.SIXTEEN_SQL).fetchall()
-    sites = {}
-    for site, item in rows:
-        sites.setdefault(site, []).append(item)
-    want = sorted((a, b, x) for a in sites for b in sites if a < b for x in sites[a] for y in sites[b] if x == y)
-    got = sorted(map(tuple, queries.QUERIES["op_cross"](spark, sf).collect()))
-    assert got == want and len(want) > 0
-    sampled = [r for r in got if int(hashlib.sha256(r[2].encode()).hexdigest()[:4], 16) % 64 == 0]
-    assert sampled == sorted(con.execute(queries.PARTS["op_cross"]).fetchall()) and len(sampled) < len(got)
+def test_runtime_filter_is_planned(spark):
+    on, off = (queries.QUERIES[f"runtime_filter_{x}"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString() for x in ("on", "off"))
+    assert "might_contain" in on and "might_contain" not in off
+
+
+def test_enlarging_needs_the_values(spark):
+    spec = Z.FilterSpec(n_hat=64, sites=2)
+    w = wires(members(spark, [(s, str(i)) for s in "ab" for i in range(20)]), spec)
+    small = filters.build_filters(w, spec.site_bits, spec)
+    rows = lambda df: {tuple(r) for r in df.select("site", "word", "bits").collect()}
+    assert rows(filters.resize(small, 512, 1024, spec, w)) == rows(filters.build_filters(w, 1024, spec))
+    assert rows(filters.resize(small, 512, 128, spec)) == rows(filters.build_filters(w, 128, spec))
+    with pytest.raises(ValueError, match="values"):
+        filters.resize(small, 512, 1024, spec)
+
+
+def test_stored_filters_of_sparse_sites_are_smaller(spark, tmp_path):
+    spec = Z.FilterSpec(n_hat=4096, sites=2)
+    few = wires(members(spark, [("a", str(i)) for i in range(100)]), spec)
+    many = wires(members(spark, [("a", str(i)) for i in range(4000)]), spec)
+    sizes = [filters.stored_bytes(filters.build_filters(w, spec.site_bits, spec), str(tmp_path / name)) for w, name in ((few, "few"), (many, "many"))]
+    bounds = [filters.transport_bits(filters.build_filters(w, spec.site_bits, spec), spec.site_bits).first()["bits"] for w in (few, many)]
+    assert sizes[0] < sizes[1] and bounds[0] < bounds[1] <= spec.site_bits
+
+
+def test_routes_of_large_and_small_filters_agree(spark, monkeypatch):
+    spec = Z.FilterSpec(n_hat=64, sites=1)
+    w = wires(members(spark, [("a", str(i)) for i in range(50)]), spec)
+    items = wires(members(spark, [("b", str(i)) for i in range(0, 300, 3)]), spec).select("wire")
+    for equal in (True, False):
+        small = {r.wire for r in bloom.route(items, items["wire"], w, 512, spec, equal).collect()}
+        monkeypatch.setattr(bloom, "BROADCAST_BYTES", 1)
+        assert small == {r.wire for r in bloom.route(items, items["wire"], w, 512, spec, equal).collect()}
+        monkeypatch.undo()
+    none = w.filter("wire < 0")
+    assert bloom.route(items, items["wire"], none, 512, spec).count() == 0 and bloom.route(items, items["wire"], none, 512, spec, False).count() == 100
+
+
+def test_engine_methods_agree_on_truth(spark):
+    m = members(spark, [(f"s{i % 3}", str(i % 40)) for i in range(100)])
+    engine = Engine()
+    truth = set(map(tuple, engine.match(m, "plain").collect()))
+    for method in ("hybrid", "two_stage"):
+        assert truth <= set(map(tuple, engine.match(m, method).collect()))
+    assert {r.n_sites for r in engine.match(m, "plain", detail="count").collect()} == {2}
+    with pytest.raises(ValueError, match="no method"):
+        engine.match(m, "guess")
+
+
+def test_bank_broker_rounds_repeat_without_harm(spark, tmp_path):
+    spec = Z.FilterSpec(n_hat=64, sites=2)
+    broker = BankBroker(spark, f"file://{tmp_path}", spec, aging.Policy(), {"a", "b"})
+    rounds = [wires(members(spark, [("a", f"x{i}") for i in range(20)] + [("b", f"y{i}") for i in range(20)]), spec), wires(members(spark, [("a", f"y{i}") for i in range(5)] + [("b", f"z{i}") for i in range(20)]), spec), wires(members(spark, [("a", f"z{i}") for i in range(20)]), spec)]
+    for n, w in enumerate(rounds):
+        broker(w, n)
+    told = lambda n: {tuple(r) for r in spark.read.parquet(f"{tmp_path}/told/batch={n}").collect()}
+    first, second = told(1), told(2)
+    assert {(s, w, o) for s, w, o in first if s == "a"} >= {("a", r.wire, "b") for r in rounds[1].filter("site = 'a'").collect()}
+    assert {("a", r.wire, "b") for r in rounds[2].collect()} <= second
+    bank = {tuple(r) for r in broker.bank.load().collect()}
+    broker(rounds[2], 2)
+    assert told(2) == second and {tuple(r) for r in broker.bank.load().collect()} == bank
+
+
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    import datetime as dt
+
+    for n, days in enumerate(([1, 2, 3, 9], [10, 2])):  # the last comes when its round is closed
+        rows = [(i, dt.datetime(2024, 1, d, 12), i, "s", 0.0, "") for i, d in enumerate(days)]
+        spark.createDataFrame(rows, "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    run = run_to_end(round_filters(sightings(spark, f"{tmp_path}/in", Z.FilterSpec(n_hat=64)), 512, Z.FilterSpec(n_hat=64)), str(tmp_path / "out"))
+    assert dropped(run) == 6  # the words of one value
+    assert {r.round.day for r in spark.read.parquet(f"{tmp_path}/out/out").collect()} == {1, 2, 3}
