@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import SecretHashes, Stages, WordHashes, pair_hash, tidy
-from .pieces import slices_of
+from .pieces import lists_of, slices_of
 
 CHUNK = 1 << 20  # symbols handled at once
 SHIFT = np.uint64(22)
@@ -64,8 +64,8 @@ def pack(start: np.ndarray, offset: np.ndarray, count: np.ndarray, flag: np.ndar
     return start << 26 | offset << 14 | (count - 1) << 2 | flag
 
 
-def unpack(packs: list[int]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    x = np.array(packs, np.int64)
+def unpack(packs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    x = np.asarray(packs, np.int64)
     return x >> 26, x >> 14 & 0xFFF, (x >> 2 & 0xFFF) + 1, x & 3
 
 
@@ -160,7 +160,7 @@ def table(held: list[tuple[int, np.ndarray]], part: pa.RecordBatch, ladder: Ladd
     return rows_like(part, doc, bucket, content, pack(start, offset, count, again.astype(np.int64)))
 
 
-def blocks_of(sym: np.ndarray, bucket: np.ndarray, packs: list[int], ladder: Ladder) -> tuple[np.ndarray, ...]:
+def blocks_of(sym: np.ndarray, bucket: np.ndarray, packs: np.ndarray, ladder: Ladder) -> tuple[np.ndarray, ...]:
     """Bucket, content, start, anchor offset and windows of the blocks of some runs of one document."""
     core, depth = deepen(base_ids(sym, ladder), ladder.base, ladder.core, ladder)
     wide, _ = deepen(core, depth, ladder.window, ladder)
@@ -179,7 +179,7 @@ def blocks_of(sym: np.ndarray, bucket: np.ndarray, packs: list[int], ladder: Lad
     return inner, ladder.pair(ladder.pair(wide[at], wide[at + windows - 1]), (windows << 12 | top).astype(np.uint64)), at, top, windows
 
 
-def windows_of(sym: np.ndarray, bucket: np.ndarray, packs: list[int], ladder: Ladder) -> tuple[np.ndarray, ...]:
+def windows_of(sym: np.ndarray, bucket: np.ndarray, packs: np.ndarray, ladder: Ladder) -> tuple[np.ndarray, ...]:
     """Bucket, content, start, offset and count (0 and 1) of the single windows of some blocks of one document."""
     wide, _ = deepen(base_ids(sym, ladder), ladder.base, ladder.core, ladder)
     wide, _ = deepen(wide, ladder.core, ladder.window, ladder)
@@ -198,10 +198,10 @@ def emit_finer(ladder: Ladder, refine):
         for batch in batches:
             for part in slices_of(batch, batch.schema.get_field_index("data"), 2 * CHUNK):
                 out: list[tuple] = []
-                for k, (data, buckets, packs) in enumerate(zip(*(part.column(c).to_pylist() for c in ("data", "buckets", "packs")), strict=True)):
-                    if not packs:
+                for k, (data, buckets, packs) in enumerate(zip(part.column("data").to_pylist(), lists_of(part, "buckets"), lists_of(part, "packs"), strict=True)):
+                    if not len(packs):
                         continue
-                    bucket, content, at, offset, count = refine(symbols(data, ladder, hashes), np.array(buckets, np.int64).view(np.uint64), packs, ladder)
+                    bucket, content, at, offset, count = refine(symbols(data, ladder, hashes), buckets.view(np.uint64), packs, ladder)
                     order = np.lexsort((at, content, bucket))
                     again = np.empty(len(at), np.int64)
                     again[order] = np.concatenate(([False], (content[order][1:] == content[order][:-1]) & (bucket[order][1:] == bucket[order][:-1])))[: len(at)]
@@ -260,9 +260,9 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
     return in_runs.unionByName(in_blocks).unionByName(single), stages
 
 
-def covered(packs: list[int] | None, n: int, window: int) -> np.ndarray:
+def covered(packs: np.ndarray, n: int, window: int) -> np.ndarray:
     """Which of ``n`` symbols a repeated window covers; what lies outside the sequence is ignored."""
-    if not packs:
+    if not len(packs):
         return np.zeros(n, bool)
     start, _, count, _ = unpack(packs)
     end = start + count - 1 + window

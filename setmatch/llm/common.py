@@ -132,6 +132,16 @@ class WordHashes(dict):
         return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 
+class PublicHashes(WordHashes):
+    """The same as the first half of the MD5 digest, which SQL has too."""
+
+    def __missing__(self, word: bytes) -> int:
+        value = int.from_bytes(hashlib.md5(word, usedforsecurity=False).digest()[:8], "big")
+        if len(self) < self.most:
+            self[word] = value
+        return value
+
+
 class SecretHashes(WordHashes):
     """The same under a key, so that nobody can write words that collide."""
 

@@ -24,6 +24,7 @@ gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import secrets
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -34,8 +35,9 @@ from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Stages, WordHashes, bytes_of, pair_hash, tidy
+from .common import K1, SecretHashes, Stages, WordHashes, bytes_of, pair_hash, tidy
 from .components import components
+from .pieces import slices_of
 
 
 @dataclass(frozen=True)
@@ -62,8 +64,8 @@ class NearSpec:
         return [f"q{k}" for k in range(self.planes * -(-(self.symbols + self.extra) // 64))]
 
 
-def shingle_set(data: bytes, size: int, hashes: WordHashes) -> np.ndarray:
-    """Sorted distinct 64-bit shingle hashes of the text with A-Z lower-cased."""
+def shingle_set(data: bytes, size: int, hashes: WordHashes, by: np.uint64 = K1) -> np.ndarray:
+    """Sorted distinct 64-bit shingle hashes of the text with A-Z lower-cased; keyed ones where ``hashes`` and ``by`` are."""
     words = data.lower().split()
     if not words:
         return np.zeros(0, np.uint64)
@@ -71,7 +73,7 @@ def shingle_set(data: bytes, size: int, hashes: WordHashes) -> np.ndarray:
     size = min(size, len(h))
     out = h[: len(h) - size + 1]
     for k in range(1, size):
-        out = pair_hash(out, h[k : len(h) - size + 1 + k])
+        out = pair_hash(out, h[k : len(h) - size + 1 + k], by)
     return np.unique(out)
 
 
@@ -153,11 +155,15 @@ def emit_keys(spec: NearSpec):
     return tidy(run)
 
 
-def emit_sets(spec: NearSpec):
+def emit_sets(spec: NearSpec, key: bytes):
+    """Whole sets for the check of links, under a key drawn for each job, so that no text can be written whose shingles collide."""
+    by = np.uint64(int.from_bytes(key[8:], "little") | 1)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
+        hashes = SecretHashes(key)
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingle_set(x, spec.shingle, hashes).tobytes() for x in batch.column(1).to_pylist()], pa.binary())], names=["id", "hashes"])
+            for part in slices_of(batch, 1):
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([shingle_set(x, spec.shingle, hashes, by).tobytes() for x in part.column(1).to_pylist()], pa.binary())], names=["id", "hashes"])
 
     return tidy(run)
 
@@ -209,7 +215,7 @@ def emit_linked(spec: NearSpec):
 
 def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec()) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row."""
-    stages = Stages(spark, "minhash")
+    stages, secret = Stages(spark, "minhash"), secrets.token_bytes(16)
     data = bytes_of(docs)
     sigs = stages.write(data.mapInArrow(emit_signatures(spec), ", ".join(["doc_id long, n long, k1 long, k2 long, sig binary", *(f"{q} long" for q in spec.check)])), "sigs")
     full = sigs.filter("n > 0 and doc_id is not null")
@@ -232,7 +238,7 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
         ids = stages.write(ids, f"{name}-ids")
         small = ids.count() <= spec.broadcast_ids
         wanted = ids.withColumnRenamed("id", "doc_id")
-        return stages.write(data.join(F.broadcast(wanted) if small else wanted, "doc_id", "left_semi").mapInArrow(emit_sets(spec), "id long, hashes binary"), f"{name}-sets")
+        return stages.write(data.join(F.broadcast(wanted) if small else wanted, "doc_id", "left_semi").mapInArrow(emit_sets(spec, secret), "id long, hashes binary"), f"{name}-sets")
 
     def linked(pairs: DataFrame, name: str, own: DataFrame | None = None) -> DataFrame:
         if own is None:
@@ -279,10 +285,11 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     room = (100 + spec.percent) * F.least(F.col("un") - F.col("at_u"), F.col("vn") - F.col("at_v")) >= spec.percent * (F.col("un") + F.col("vn"))
     across = a.join(b, "shingle").filter(apart_yet & room & alike("u", "v", spec)).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
     more = linked(stages.write(across.join(tried, ["u", "v"], "left_anti"), "across"), "across-links", own)
-    same = reps.filter("id <> rep").select(F.col("id").alias("u"), F.col("rep").alias("v"))
-    group = components(edges.unionByName(more).unionByName(same), stages, "final")
-    return (
-        sigs.select("doc_id", F.col("n").alias("n_shingles"))
-        .join(group.withColumnRenamed("id", "doc_id"), "doc_id", "left")
-        .select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"), F.coalesce(F.col("component") == F.col("doc_id"), F.lit(True)).alias("kept"))
-    )
+    # Copies hang on their representative alone, so no star of copies enters the components; written, so that the join can split them.
+    own_rep = stages.write(reps.groupBy(F.col("id").alias("doc_id")).agg(F.min("rep").alias("rep"), F.max("rep").alias("last")), "own-rep")
+    repeated = reps.join(own_rep.filter("rep <> last").select(F.col("doc_id").alias("id"), F.col("rep").alias("v")), "id").select(F.col("rep").alias("u"), "v")  # ids with several texts
+    group = stages.write(components(edges.unionByName(more).unionByName(repeated), stages, "final").select(F.col("id").alias("rep"), "component"), "groups")
+    of = own_rep.join(group, "rep", "left").select("doc_id", F.coalesce("component", "rep").alias("component"))
+    told = sigs.select("doc_id", F.col("n").alias("n_shingles")).join(of, "doc_id", "left")
+    component = F.coalesce("component", "doc_id")
+    return stages.last(told.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept")))

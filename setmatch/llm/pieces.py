@@ -135,3 +135,10 @@ def slices_of(batch: pa.RecordBatch, text: int, most: int = 2_000_000) -> Iterat
         stop = int(np.searchsorted(size, (size[start - 1] if start else 0) + most)) + 1
         yield batch.slice(start, stop - start)
         start = stop
+
+
+def lists_of(batch: pa.RecordBatch, name: str) -> list[np.ndarray]:
+    """The lists of numbers in a column as arrays, without a Python value for each; a null is an empty list."""
+    column = batch.column(name)
+    ends = np.cumsum(pc.fill_null(pc.list_value_length(column), 0).to_numpy(zero_copy_only=False), dtype=np.int64)
+    return np.split(column.flatten().to_numpy(zero_copy_only=False), ends[:-1]) if len(ends) else []

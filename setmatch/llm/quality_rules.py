@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pieces import slices_of
-from .common import WordHashes, pair_hash, tidy
+from .common import PublicHashes, WordHashes, pair_hash, tidy
 from .ngrams import joined, neighbours
 
 SYMBOLS, BREAKS = "#*$%&|<>", " \t\n\v\f\r"  # fixed values
@@ -51,7 +51,7 @@ def grams(split: list[list[bytes]], hashes: WordHashes, spec: RuleSpec) -> tuple
 
 def emit_counts(spec: RuleSpec):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, raw, target = WordHashes(), np.zeros(spec.buckets, np.int64), np.zeros(spec.buckets, np.int64)
+        hashes, raw, target = PublicHashes(), np.zeros(spec.buckets, np.int64), np.zeros(spec.buckets, np.int64)
         for batch in batches:
             for part in slices_of(batch, 0):
                 trusted = part.column(1).to_numpy(zero_copy_only=False).astype(bool)
@@ -81,7 +81,7 @@ def measures(texts: list[str], hashes: WordHashes, spec: RuleSpec, ratio: np.nda
 
 def emit_verdicts(spec: RuleSpec, ratio: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
+        hashes = PublicHashes()
         for batch in batches:
             for part in slices_of(batch, 1):
                 told = measures(part.column(1).to_pylist(), hashes, spec, ratio)
@@ -136,7 +136,7 @@ def emit_kept(spec: RuleSpec, ratio: np.ndarray, at: int):
     """The rows of the record batches whose text (column ``at``) is kept."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
+        hashes = PublicHashes()
         for batch in batches:
             for part in slices_of(batch, at):
                 kept = measures([x or "" for x in part.column(at).to_pylist()], hashes, spec, ratio)[6]

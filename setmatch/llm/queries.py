@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from . import bpe, decontaminate, line_dedup, minhash_dedup, quality_classifier, quality_rules, rlz_dedup, secret_scan, suffix_dedup, token_files
 from .common import Stages, documents, table
+from .oracles import ORACLES  # noqa: F401
 
 
 def op1_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -17,7 +18,7 @@ def op1_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality_rules.judge(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+    return quality_rules.judge(documents(spark, sf_dir), table(spark, sf_dir, "labels")).withColumn("score", F.round("score", 9))
 
 
 def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -42,7 +43,7 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = secret_scan.scan(spark, documents(spark, sf_dir))
+    found = secret_scan.scan(spark, documents(spark, sf_dir), words=secret_scan.word_list(_tokenizer_assets.path("byte_bpe_50k.tiktoken")))
     return found.select("doc_id", "no", F.sha2(F.col("value").cast("binary"), 256).alias("value_sha256"), F.length("value").cast("long").alias("length"), "vote", "secret")
 
 
@@ -61,4 +62,3 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_token_files, op2_quality_rules, op3_byte_bpe, op4_quality_classifier, op5_decontamination, op6_line_dedup, op7_suffix_dedup, op8_secret_scan, op9_minhash_dedup, op10_rlz_dedup, pipeline)}
-ORACLES: dict[str, str] = {}

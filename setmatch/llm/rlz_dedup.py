@@ -20,13 +20,14 @@ import hashlib
 from collections.abc import Iterator
 from typing import NamedTuple
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .anchors import NAMES, Ladder, repeated, unpack
 from .common import NULL_ID, named, rows_of, tidy
-from .pieces import slices_of
+from .pieces import lists_of, slices_of
 
 
 class Factor(NamedTuple):
@@ -38,29 +39,28 @@ class Factor(NamedTuple):
     ref_start: int | None = None
 
 
-def matches(found: list[tuple[int, int, int]], n: int, window: int) -> list[Factor]:
+Found = tuple[np.ndarray, np.ndarray, np.ndarray]  # packed runs, the doc_ids of their first copies and the packed runs there
+
+
+def matches(found: Found, n: int, window: int) -> list[Factor]:
     """Maximal matches by start: looked-up blocks that overlap at one distance in one reference document become one."""
-    start, _, count, _ = unpack([x[0] for x in found])
-    at, _, _, _ = unpack([x[2] for x in found])
-    rows = sorted((x[1], int(b - a), int(a), int(a + c - 1 + window)) for x, a, c, b in zip(found, start, count, at, strict=True))
-    out: list[Factor] = []
-    distance = None
-    for ref, away, a, b in rows:
-        if b > n:
-            continue
-        if out and (out[-1].ref, distance) == (ref, away) and a <= out[-1].end - window + 1:
-            out[-1] = out[-1]._replace(end=max(out[-1].end, b))
-        else:
-            out.append(Factor(a, b, ref, a + away))
-            distance = away
-    return sorted(out)
-
-
-def parse(found: list[tuple[int, int, int]] | None, n: int, window: int) -> list[Factor]:
-    """The factors of ``n`` words, one after another; ``found``: packed run, reference doc_id and packed reference run."""
+    start, _, count, _ = unpack(found[0])
+    away, end = unpack(found[2])[0] - start, start + count - 1 + window
+    order = np.lexsort((start, away, found[1]))
+    order = order[end[order] <= n]
+    if not len(order):
+        return []
+    start, end, away, ref = start[order], end[order], away[order], found[1][order]
+    new = np.flatnonzero(np.concatenate(([True], (ref[1:] != ref[:-1]) | (away[1:] != away[:-1]) | (start[1:] > end[:-1] - window + 1))))
+    first = start[new]
+    return sorted(map(Factor, first.tolist(), np.maximum.reduceat(end, new).tolist(), ref[new].tolist(), (first + away[new]).tolist()))
+
+
+def parse(found: Found, n: int, window: int) -> list[Factor]:
+    """The factors of ``n`` words, one after another."""
     out: list[Factor] = []
     at, best = 0, None
-    for m in [*matches(found or [], n, window), Factor(n, n)]:
+    for m in [*matches(found, n, window), Factor(n, n)]:
         while best is not None and m.start > at and best.end > at:  # nothing that starts up to here reaches farther
             out.append(Factor(at, best.end, best.ref, best.ref_start + at - best.start))
             at = best.end
@@ -80,9 +80,9 @@ def report(window: int, texts: bool):
         for batch in batches:
             for part in slices_of(batch, 1):
                 rows = []
-                for doc, data, found in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                for doc, data, *found in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), *(lists_of(part, c) for c in ("packed", "ref", "ref_packed")), strict=True):
                     words = data.split()
-                    factors = parse([(x["packed"], x["ref"], x["ref_packed"]) for x in found or ()], len(words), window)
+                    factors = parse(found, len(words), window)
                     kept = b" ".join(b" ".join(words[f.start : f.end]) for f in factors if f.ref is None)
                     gone = sum(f.end - f.start for f in factors if f.ref is not None)
                     told = [f._replace(ref=None if f.ref == NULL_ID else f.ref)._asdict() for f in factors if f.ref is not None] if texts else []
@@ -100,5 +100,5 @@ def remove_copied(spark: SparkSession, docs: DataFrame, window: int = 20, anchor
     data = rows_of(docs)
     found, stages = repeated(spark, data, Ladder("words", 1, anchor, window, 4), earlier=True, name="rlz")
     lists = found.groupBy(*NAMES).agg(F.collect_list(F.struct("packed", "ref", "ref_packed")).alias("found"))
-    told = data.join(lists, [*NAMES], "left").select(named(F.col("doc_id")), "data", "found")
+    told = data.join(lists, [*NAMES], "left").select(named(F.col("doc_id")), "data", "found.packed", "found.ref", "found.ref_packed")
     return stages.last(told.mapInArrow(report(window, texts), SCHEMA + (", kept string, factors array<struct<start: long, end: long, ref: long, ref_start: long>>" if texts else "")))

@@ -1,12 +1,14 @@
 """Secret scans: a wide net of candidates and a random forest that takes the false positives out; DataFrame functions only.
 
 Candidates are all unbroken runs of 12 key characters or more, and those of 6 or more right behind a name that tells of
-a secret and a colon or equals sign; dashes, underscores, dots and equals signs in front are stripped. A finding is described by its
-length, shares of character classes, transitions between classes, distinct characters, dictionary coverage (letters
-in runs made of frequent letter pairs and vowels in turn, and known plain words), path signs and neighbouring words.
+a secret and a colon or equals sign, where they may also hold other signs than a key does; dashes, underscores, dots and
+equals signs in front are stripped. A finding is described by its length, shares of character classes, transitions between
+classes, distinct characters, dictionary coverage (the share of its characters in runs of letters that are words of a
+vocabulary, ``words``, or hold known parts of words), path signs and neighbouring words.
 The forest is trained on labelled findings: a table of context, candidate and label that the caller gives, or a
 seeded recipe of issued-key formats, random tokens and passwords behind their usual names against ids, hashes of
-content, card and phone numbers, paths, versions, dates and long plain words.
+content, card and phone numbers, paths, versions, dates and long plain words. :func:`measure` gives its precision and recall
+on findings that it was not trained on.
 
 Defined cases: null and empty texts have no findings; every occurrence is a finding of its own, in order of position;
 rows that repeat a doc_id are scanned on their own; an empty table gives an empty result; other columns are ignored.
@@ -14,6 +16,7 @@ rows that repeat a doc_id are scanned on their own; an empty table gives an empt
 
 from __future__ import annotations
 
+import base64
 from dataclasses import dataclass
 
 from pyspark.ml.classification import RandomForestClassificationModel, RandomForestClassifier
@@ -28,7 +31,12 @@ HARMLESS = "commit sha sha1 sha256 md5 checksum digest hash uuid guid version bu
 KEY = r"[A-Za-z0-9+/_=\-.]"
 #: A candidate (fixed value): a whole run of key characters, its leading punctuation left out; short ones only where they are named.
 NAMED = rf"(?<=(?i:{TELLING.replace(' ', '|')})[\"']?\s{{0,2}}[:=]\s{{0,2}}[\"']?)"
-CANDIDATE = rf"(?<!{KEY})[_=\-.]*+([A-Za-z0-9+/]{KEY}{{11,}}+|{NAMED}[A-Za-z0-9+/]{KEY}{{5,10}}+)"
+SIGNED = rf"{KEY}*+[!@#$%^&*?~]"  # a value with other signs than a key's
+#: A candidate (fixed value): a whole run of key characters, its leading punctuation left out; where they are named, short ones and ones with other signs too.
+CANDIDATE = (
+    rf"(?:(?<!{KEY})(?!(?i:{TELLING.replace(' ', '|')})[=:]{SIGNED}[^\s\"'<>])[_=\-.]*+|{NAMED})"
+    rf"({NAMED}(?={SIGNED})[^\s\"'<>]{{6,}}+|[A-Za-z0-9+/]{KEY}{{11,}}+|{NAMED}[A-Za-z0-9+/]{KEY}{{5,10}}+)"
+)
 PLAIN = "the and ing ion ent tion ment ver for with that this from data file user name list item test main index config example value number string"
 
 
@@ -49,7 +57,22 @@ def share(value: Column, chars: str) -> Column:
     return F.length(F.regexp_replace(value, f"[^{chars}]", "")) / F.length(value)
 
 
-def features(value: Column, before: Column, after: Column) -> dict[str, Column]:
+def word_list(path: str, least: int = 4) -> list[str]:
+    """The lower-case words of a public vocabulary (base64 tokens with ranks) that stand behind a space; a file of fixed size."""
+    with open(path, "rb") as f:
+        tokens = [base64.b64decode(line.split()[0]) for line in f if line.strip()]
+    return sorted({t[1:].decode() for t in tokens if t[:1] == b" " and len(t) > least and t[1:].isalpha() and t[1:].islower() and t.isascii()})
+
+
+def word_share(value: Column, words: list[str]) -> Column:
+    """The share of a value's characters in runs of letters that are words; a capital begins a run."""
+    if not words:
+        return F.lit(0.0)
+    runs = F.transform(F.regexp_extract_all(value, F.lit("([A-Z]?[a-z]{3,}|[A-Z]{4,})"), F.lit(1)), F.lower)
+    return F.aggregate(F.filter(runs, lambda x: x.isin(words)), F.lit(0), lambda n, x: n + F.length(x)) / F.length(value)
+
+
+def features(value: Column, before: Column, after: Column, words: list[str]) -> dict[str, Column]:
     low, near = F.lower(value), F.lower(before)
     word = lambda words: "(?:^|[^a-z])(?:" + "|".join(words.split()) + r")[\"']?\s*(?:[:=]\s*)?[\"']?\s*$"
     own = lambda words: "(?:^|[^a-z])(?:" + "|".join(words.split()) + r")[=:]"
@@ -67,6 +90,7 @@ def features(value: Column, before: Column, after: Column) -> dict[str, Column]:
         "repeats": runs(value, r"(.)\1") / F.length(value),
         "longest_lower": F.coalesce(F.array_max(F.transform(F.regexp_extract_all(value, F.lit("([a-z]+)"), F.lit(1)), F.length)), F.lit(0)).cast("double"),
         "covered": 1 - F.length(F.regexp_replace(low, "|".join(sorted(PLAIN.split(), key=len, reverse=True)), "")) / F.length(value),
+        "words": word_share(value, words),
         "syllables": runs(low, "[bcdfghjklmnpqrstvwxz][aeiouy]") / F.length(value),
         "issued": F.regexp_like(value, F.lit(r"(?:^|=)(?:(?:AKIA|ASIA)[A-Z0-9]{16}$|gh[pousr]_[A-Za-z0-9]{36}|npm_[A-Za-z0-9]{36}|xox[bap]-|sk_live_|eyJ)")).cast("double"),
         "path": (F.regexp_like(value, F.lit("/.*/")) | F.regexp_like(near, F.lit(r"[/\\]$"))).cast("double"),
@@ -87,8 +111,8 @@ def findings(docs: DataFrame) -> DataFrame:
     return each.select("doc_id", "no", "f.*")
 
 
-def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
-    """Labelled findings, made from hashes of row numbers: ``value, before, after, label``."""
+def recipe(spark: SparkSession, spec: ForestSpec, begin: int = 0) -> DataFrame:
+    """Labelled findings, made from hashes of row numbers from ``begin`` on: ``value, before, after, label``."""
     i = F.col("id")
     draw = lambda salt: F.xxhash64(i, F.lit(salt))
     pick = lambda salt, *values: F.get(F.array(*map(F.lit, values)), F.pmod(draw(salt), F.lit(len(values))).cast("int"))
@@ -117,6 +141,8 @@ def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
         (F.substring(F.lower(letters), 1, 24), named, 1),
         (F.substring(F.upper(letters), 1, 20), named, 1),
         (F.substring(plain, 1, F.pmod(draw(33), F.lit(5)).cast("int") + 7), told, 1),
+        (F.concat(F.substring(plain, 1, F.pmod(draw(40), F.lit(5)).cast("int") + 3), pick(41, "!", "@", "#", "$", "?"), F.substring(digits, 1, 2), pick(42, "", "!", "%Q", "@x"), F.substring(letters, 1, 3)), F.concat(pick(43, "password", "passwd", "pwd", "secret"), pick(44, "=", ": ", "='")), 1),
+        (F.concat(pick(45, "john", "info", "jane", "sales"), F.lit("@"), F.substring(words, 1, 7), F.lit(".com")), pick(46, "key: ", "token: ", "private: "), 0),
         (hexed(40), other, 0),
         (F.concat(hexed(8), F.lit("-"), F.substring(long, 9, 4), F.lit("-4"), F.substring(long, 14, 3), F.lit("-a"), F.substring(long, 18, 3), F.lit("-"), F.substring(long, 22, 12)), pick(25, "uuid ", "id=", "and ", "see "), 0),
         (F.concat(F.lit("4"), F.substring(digits, 1, 15)), prose, 0),
@@ -137,20 +163,32 @@ def recipe(spark: SparkSession, spec: ForestSpec) -> DataFrame:
         (F.concat(pick(26, "password=", "token="), pick(27, "changeme123", "example1234", "xxxxxxxx1111", "your_token_1")), prose, 0),
     ]
     cases = F.array(*(F.struct(v.alias("value"), b.alias("before"), F.when(b.endswith('"'), '"').when(b.endswith("'"), "'").otherwise(" and").alias("after"), F.lit(label).cast("double").alias("label")) for v, b, label in kinds))
-    return spark.range(spec.examples).select(F.get(cases, F.pmod(i, F.lit(len(kinds))).cast("int")).alias("f")).select("f.*")
+    return spark.range(begin, begin + spec.examples).select(F.get(cases, F.pmod(i, F.lit(len(kinds))).cast("int")).alias("f")).select("f.*")
 
 
-def train(labelled: DataFrame, spec: ForestSpec = ForestSpec()) -> RandomForestClassificationModel:
+def train(labelled: DataFrame, spec: ForestSpec = ForestSpec(), words: list[str] | None = None) -> RandomForestClassificationModel:
     """``labelled``: value, before, after, label (1.0 a secret). Its size is the caller's; the recipe's is ``examples``."""
-    told = features(F.col("value"), F.col("before"), F.col("after"))
+    told = features(F.col("value"), F.col("before"), F.col("after"), words or [])
     rows = VectorAssembler(inputCols=[*told], outputCol="features").transform(labelled.select("label", *(c.alias(k) for k, c in told.items())))
     return RandomForestClassifier(numTrees=spec.trees, maxDepth=spec.depth, seed=spec.seed, featureSubsetStrategy="sqrt").fit(rows.select("label", "features"))
 
 
-def scan(spark: SparkSession, docs: DataFrame, labelled: DataFrame | None = None, spec: ForestSpec = ForestSpec()) -> DataFrame:
-    """``doc_id, no, value, vote, secret`` for every candidate finding."""
-    model = train(recipe(spark, spec) if labelled is None else labelled, spec)
-    told = features(F.col("value"), F.col("before"), F.col("after"))
-    rows = VectorAssembler(inputCols=[*told], outputCol="features").transform(findings(docs).select("doc_id", "no", "value", *(c.alias(k) for k, c in told.items())))
+def voted(model: RandomForestClassificationModel, found: DataFrame, spec: ForestSpec, words: list[str] | None = None) -> DataFrame:
+    """The columns of ``found`` (with value, before, after), the forest's vote, and whether it makes a secret."""
+    told = features(F.col("value"), F.col("before"), F.col("after"), words or [])
+    keep = [c for c in found.columns if c not in ("before", "after")]
+    rows = VectorAssembler(inputCols=[f"f_{k}" for k in told], outputCol="features").transform(found.select(*keep, *(c.alias(f"f_{k}") for k, c in told.items())))
     vote = F.get(vector_to_array("probability"), F.lit(1))
-    return model.transform(rows.select("doc_id", "no", "value", "features")).select("doc_id", "no", "value", vote.alias("vote"), (vote >= spec.least).alias("secret"))
+    return model.transform(rows.select(*keep, "features")).select(*keep, vote.alias("vote"), (vote >= spec.least).alias("secret"))
+
+
+def measure(model: RandomForestClassificationModel, labelled: DataFrame, spec: ForestSpec = ForestSpec(), words: list[str] | None = None) -> tuple[float, float]:
+    """Precision and recall on labelled findings."""
+    row = voted(model, labelled, spec, words).agg(F.count_if(F.col("secret") & (F.col("label") == 1)).alias("hit"), F.count_if("secret").alias("told"), F.count_if(F.col("label") == 1).alias("true")).first()
+    return row["hit"] / max(1, row["told"]), row["hit"] / max(1, row["true"])
+
+
+def scan(spark: SparkSession, docs: DataFrame, labelled: DataFrame | None = None, spec: ForestSpec = ForestSpec(), words: list[str] | None = None) -> DataFrame:
+    """``doc_id, no, value, vote, secret`` for every candidate finding."""
+    model = train(recipe(spark, spec) if labelled is None else labelled, spec, words)
+    return voted(model, findings(docs), spec, words).select("doc_id", "no", "value", "vote", "secret")

@@ -23,10 +23,10 @@ from pyspark.sql import functions as F
 
 from .anchors import NAMES, Ladder, covered, repeated
 from .common import named, rows_of, tidy
-from .pieces import slices_of
+from .pieces import lists_of, slices_of
 
 
-def cut(data: bytes, packs: list[int] | None, window: int) -> tuple[bytes, list[tuple[int, int]]]:
+def cut(data: bytes, packs: np.ndarray, window: int) -> tuple[bytes, list[tuple[int, int]]]:
     """What is left, and the maximal removed runs as [start, end)."""
     gone = covered(packs, len(data), window)
     edge = np.flatnonzero(np.diff(np.concatenate(([0], gone.view(np.int8), [0]))))
@@ -41,7 +41,7 @@ def report(window: int, texts: bool):
         for batch in batches:
             for part in slices_of(batch, 1):
                 rows = []
-                for doc, data, packs in zip(*(c.to_pylist() for c in part.columns), strict=True):
+                for doc, data, packs in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), lists_of(part, "packs"), strict=True):
                     kept, spans = cut(data, packs, window)
                     rows.append((doc, len(data), len(data) - len(kept), len(spans), hashlib.sha256(kept).hexdigest(), *([kept, [{"start": a, "end": b} for a, b in spans]] if texts else [])))
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=False)], names=names)
