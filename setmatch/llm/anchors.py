@@ -241,7 +241,7 @@ def repeated(spark: SparkSession, data: DataFrame, ladder: Ladder, earlier: bool
         return told.filter(hit).select(*NAMES, "packed", *where), told.filter((F.col("contents") > 1) & leads & ~again).select(*NAMES, "bucket", "packed")
 
     def finer(rows: DataFrame, refine, name: str) -> DataFrame:
-        ask = rows.groupBy(*NAMES).agg(F.collect_list(F.struct("bucket", "packed")).alias("ask"))
+        ask = rows.groupBy(*NAMES).agg(F.collect_set(F.struct("bucket", "packed")).alias("ask"))  # equal rows of one doc_id ask for the same
         asked = data.join(ask, [*NAMES]).select(*NAMES, "data", F.col("ask.bucket").alias("buckets"), F.col("ask.packed").alias("packs"))
         return stages.write(asked.mapInArrow(emit_finer(ladder, refine), row), name)
 
