@@ -18,7 +18,7 @@ class ShapeHashes(WordHashes):
     """Hash of a word's shape: its character classes with runs collapsed."""
 
     def __missing__(self, word: bytes) -> int:
-        value = xxhash.xxh3_64_intdigest(RUN.sub(rb"\1", word[:64].translate(SHAPE)), 7)
+        value = xxhash.xxh3_64_intdigest(RUN.sub(rb"\1", word.translate(SHAPE)), 7)
         if len(self) < self.most:
             self[word] = value
         return value

@@ -4,7 +4,8 @@ Features are indicators of hashed n-grams: words, word pairs, word shapes, pairs
 itself. Each is scaled by its class log-count ratio; on the scaled features a linear hinge-loss model is fitted by
 dual coordinate descent, and its margin is turned into a probability by a logistic curve fitted to the margins.
 The fit uses at most ``sample`` labelled rows, chosen by the hash of doc_id among those outside the held-out third
-(crc32(doc_id) mod 3 is 1 there). Only the text enters a score.
+(crc32(doc_id) mod 3 is 1 there), and of them as many, in that order, as have ``most_features`` features together, so that
+what reaches the driver is bounded in bytes as well. Only the text enters a score.
 
 Defined cases: null and empty texts get the score of no features; rows that repeat a doc_id are scored on their own;
 a doc_id with several label rows counts as its least quality; null labels and ids are not learned from; without
@@ -22,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pieces import slices_of
-from .common import WordHashes, pair_hash, tidy
+from .common import Stages, WordHashes, pair_hash, tidy
 from .ngrams import ShapeHashes, joined, neighbours
 
 
@@ -30,6 +31,7 @@ from .ngrams import ShapeHashes, joined, neighbours
 class NbSvmSpec:
     bits: int = 18
     sample: int = 12_000  # labelled rows fitted on, at most
+    most_features: int = 40_000_000  # features of all rows fitted on, at most; four bytes each on their way to the driver
     prior: float = 1.0
     cost: float = 0.1
     epochs: int = 15
@@ -135,7 +137,11 @@ def train(docs: DataFrame, labels: DataFrame, spec: NbSvmSpec = NbSvmSpec()) ->
     usable = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).filter("doc_id is not null and quality is not null").filter(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 != 1)
     chosen = usable.groupBy("doc_id").agg(F.min("quality").alias("quality")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(spec.sample)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id").select("doc_id", "quality", "text")
-    rows = sorted(texts.mapInArrow(emit_features(spec), "doc_id long, quality int, features binary").collect())
+    found = Stages(docs.sparkSession, "nbsvm").write(texts.mapInArrow(emit_features(spec), "doc_id long, quality int, features binary"), "features")
+    order = [F.xxhash64("doc_id"), "doc_id", "features"]
+    sizes = np.cumsum([r.n for r in found.orderBy(*order).limit(spec.sample).select(F.octet_length("features").alias("n")).collect()])
+    kept = int(np.searchsorted(sizes, 4 * spec.most_features, "right"))
+    rows = found.orderBy(*order).limit(max(1, kept)).collect()
     return fit([np.frombuffer(r.features, "<i4").astype(np.int64) for r in rows], np.array([r.quality for r in rows]), spec)
 
 

@@ -18,11 +18,12 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .pieces import slices_of
-from .common import PublicHashes, WordHashes, pair_hash, tidy
+from .common import NULL_ID, PublicHashes, WordHashes, pair_hash, tidy
 from .ngrams import joined, neighbours
 
 SYMBOLS, BREAKS = "#*$%&|<>", " \t\n\v\f\r"  # fixed values
@@ -35,7 +36,7 @@ class RuleSpec:
     threshold: float = -0.08
     min_words: int = 50
     repeat_percent: int = 50
-    broadcast_labels: int = 4_000_000  # label rows that may be broadcast; beyond that a shuffled join
+    broadcast_labels: int = 8_000_000  # label rows whose trusted ids, of eight bytes each, may be broadcast; beyond that a shuffled join
 
     @property
     def buckets(self) -> int:
@@ -49,12 +50,18 @@ def grams(split: list[list[bytes]], hashes: WordHashes, spec: RuleSpec) -> tuple
     return np.concatenate((pair_hash(h, h) >> shift, pairs >> shift)).astype(np.int64), np.concatenate((of, pair_of))
 
 
-def emit_counts(spec: RuleSpec):
+def emit_counts(spec: RuleSpec, trusted_ids: Broadcast | None):
+    """Counts of each bucket over a task's rows of (text, flag), or of (text, doc_id) where the trusted ids are given, in order."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, raw, target = PublicHashes(), np.zeros(spec.buckets, np.int64), np.zeros(spec.buckets, np.int64)
         for batch in batches:
             for part in slices_of(batch, 0):
-                trusted = part.column(1).to_numpy(zero_copy_only=False).astype(bool)
+                if trusted_ids is None:
+                    trusted = part.column(1).to_numpy(zero_copy_only=False).astype(bool)
+                else:
+                    ids, known = part.column(1).to_numpy(zero_copy_only=False), trusted_ids.value
+                    trusted = known[np.minimum(np.searchsorted(known, ids), len(known) - 1)] == ids if len(known) else np.zeros(len(ids), bool)
                 bucket, of = grams([x.encode().split() for x in part.column(0).to_pylist()], hashes, spec)
                 raw += np.bincount(bucket, minlength=spec.buckets)
                 target += np.bincount(bucket[trusted[of]], minlength=spec.buckets)
@@ -112,11 +119,14 @@ SCHEMA = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_line
 
 def log_ratios(docs: DataFrame, labels: DataFrame, spec: RuleSpec) -> np.ndarray:
     """log p_target / p_raw for every bucket; the result is as large as ``buckets``, whatever the corpus."""
-    trusted = labels.filter("quality = 1 and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id")).distinct().withColumn("trusted", F.lit(True))
+    spark = docs.sparkSession
+    trusted = labels.filter("quality = 1 and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
+    rows, ids = docs.select(F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id")), None
     if labels.count() <= spec.broadcast_labels:
-        trusted = F.broadcast(trusted)
-    flagged = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(trusted, "doc_id", "left").select("text", F.coalesce("trusted", F.lit(False)).alias("trusted"))
-    counts = flagged.mapInArrow(emit_counts(spec), "bucket long, raw long, target long").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).collect()
+        ids = spark.sparkContext.broadcast(np.sort(trusted.toPandas()["doc_id"].to_numpy(np.int64)))  # eight bytes an id
+    else:
+        rows = rows.join(trusted.withColumn("trusted", F.lit(True)), "doc_id", "left").select("text", F.coalesce("trusted", F.lit(False)).alias("trusted"))
+    counts = rows.mapInArrow(emit_counts(spec, ids), "bucket long, raw long, target long").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).collect()
     raw, target = np.zeros(spec.buckets), np.zeros(spec.buckets)
     for row in counts:
         raw[row.bucket], target[row.bucket] = row.raw, row.target
