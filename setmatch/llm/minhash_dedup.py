@@ -224,7 +224,7 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     one = reps.filter("id = rep").dropDuplicates(["id", "n", "sig"]).select("id", "n", "sig", *spec.check)
 
     keys = stages.write(one.select("id", "sig").mapInArrow(emit_keys(spec), "id long, key long"), "keys")
-    shared = stages.write(keys.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo < hi").select("key", "size"), "shared")
+    shared = stages.write(keys.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter("size > 1"), "shared")
     multi = stages.write(keys.join(shared, "key"), "multi")
     stages.drop("keys")
 

@@ -64,7 +64,7 @@ class Pieces:
     """``encode_pieces`` gives the ids of single pieces of the pattern, ``encode`` those of texts.
 
     Chunks that match ``odd`` are left to ``encode``. Once the remembered pieces take about ``most`` bytes all are
-    forgotten; a caller forgets them at the end of its task, so that an idle worker holds none.
+    forgotten; a caller whose worker goes on to other stages forgets them at the end of its task.
     """
 
     def __init__(self, pattern: str, encode_pieces: Callable[[list[str]], Ragged], encode: Callable[[list[str]], Ragged], odd: str | None = None, most: int = 48_000_000):

@@ -41,7 +41,7 @@ AT_ONCE = 12_000_000  # bytes of text encoded together
 
 @lru_cache(1)
 def piece_encoder(path: str) -> Pieces:
-    """The library's encoder, kept for the later tasks of a worker; its pieces are forgotten at the end of a task."""
+    """The library's encoder, kept with its remembered pieces, which are bounded in bytes, for the later tasks of a worker."""
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
@@ -88,20 +88,17 @@ def emit_blocks(path: str, end_id: int, block: int, group: int):
                 at += tokens
             held, size, grp = [], 0, grp + 1
 
-        try:
-            for batch in batches:
-                for rows in slices_of(batch, 1, AT_ONCE):
-                    lengths, flat = encoder.run(rows.column(1).to_pylist())
-                    for doc, ids in zip(rows.column(0).to_pylist(), np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
-                        own = np.append(ids, np.uint32(end_id))
-                        held.append((doc, own))
-                        size += len(own)
-                        if size >= group:
-                            yield from flush()
-            if held:
-                yield from flush()
-        finally:
-            encoder.forget()
+        for batch in batches:
+            for rows in slices_of(batch, 1, AT_ONCE):
+                lengths, flat = encoder.run(rows.column(1).to_pylist())
+                for doc, ids in zip(rows.column(0).to_pylist(), np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
+                    own = np.append(ids, np.uint32(end_id))
+                    held.append((doc, own))
+                    size += len(own)
+                    if size >= group:
+                        yield from flush()
+        if held:
+            yield from flush()
 
     return tidy(run)
 
