@@ -213,6 +213,11 @@ def emit_linked(spec: NearSpec):
     return tidy(run)
 
 
+def grown(side: DataFrame) -> DataFrame:
+    """A side that grows with the corpus: joined by sorted shuffle at every size, where a large group can be split, and never broadcast."""
+    return side.hint("merge")
+
+
 def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec()) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` for every row."""
     stages, secret = Stages(spark, "minhash"), secrets.token_bytes(16)
@@ -220,19 +225,19 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     sigs = stages.write(data.mapInArrow(emit_signatures(spec), ", ".join(["doc_id long, n long, k1 long, k2 long, sig binary", *(f"{q} long" for q in spec.check)])), "sigs")
     full = sigs.filter("n > 0 and doc_id is not null")
     rep = stages.write(full.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep")), "rep")  # written, so that the join can split a large group
-    reps = stages.write(full.join(rep, ["k1", "k2", "n"]).select(F.col("doc_id").alias("id"), "rep", "n", "sig", *spec.check), "reps")
+    reps = stages.write(full.join(grown(rep), ["k1", "k2", "n"]).select(F.col("doc_id").alias("id"), "rep", "n", "sig", *spec.check), "reps")
     one = reps.filter("id = rep").dropDuplicates(["id", "n", "sig"]).select("id", "n", "sig", *spec.check)
 
     keys = stages.write(one.select("id", "sig").mapInArrow(emit_keys(spec), "id long, key long"), "keys")
     shared = stages.write(keys.groupBy("key").agg(F.count(F.lit(1)).alias("size")).filter("size > 1"), "shared")
-    multi = stages.write(keys.join(shared, "key"), "multi")
+    multi = stages.write(keys.join(grown(shared), "key"), "multi")
     stages.drop("keys")
 
     def side(x: str) -> DataFrame:
         return one.select(F.col("id").alias(x), *(F.col(c).alias(x + c) for c in ("n", *spec.check)))
 
     def near(pairs: DataFrame, name: str) -> DataFrame:
-        return stages.write(pairs.join(side("u"), "u").join(side("v"), "v").filter(alike("u", "v", spec)).select("u", "v"), name)
+        return stages.write(pairs.join(grown(side("u")), "u").join(grown(side("v")), "v").filter(alike("u", "v", spec)).select("u", "v"), name)
 
     def sets_of(ids: DataFrame, name: str) -> DataFrame:
         ids = stages.write(ids, f"{name}-ids")
@@ -243,7 +248,7 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     def linked(pairs: DataFrame, name: str, own: DataFrame | None = None) -> DataFrame:
         if own is None:
             own = sets_of(pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct(), name)
-        wide = pairs.join(own.select(F.col("id").alias("u"), F.col("hashes").alias("hu")), "u").join(own.select(F.col("id").alias("v"), F.col("hashes").alias("hv")), "v")
+        wide = pairs.join(grown(own.select(F.col("id").alias("u"), F.col("hashes").alias("hu"))), "u").join(grown(own.select(F.col("id").alias("v"), F.col("hashes").alias("hv"))), "v")
         out = stages.write(wide.select("u", "v", "hu", "hv").mapInArrow(emit_linked(spec), "u long, v long"), name)
         stages.drop(f"{name}-sets")
         return out
@@ -251,18 +256,18 @@ def near_groups(spark: SparkSession, docs: DataFrame, spec: NearSpec = NearSpec(
     def stars(told: DataFrame, order: Column, name: str) -> DataFrame:
         """In every entry a pivot (least by ``order``) and the members of other components, each pair once."""
         pivot = stages.write(told.groupBy("key").agg(F.min(F.struct(order.alias("o"), "id", "c")).alias("p")).select("key", F.col("p.id").alias("pivot"), F.col("p.c").alias("pivot_c")), f"{name}-pivots")
-        pairs = told.join(pivot, "key").filter(F.col("c") != F.col("pivot_c"))
+        pairs = told.join(grown(pivot), "key").filter(F.col("c") != F.col("pivot_c"))
         return pairs.select(F.least("pivot", "id").alias("u"), F.greatest("pivot", "id").alias("v")).distinct()
 
     def apart(edges: DataFrame, of: DataFrame, name: str) -> DataFrame:
         """The entries whose members are in several components yet."""
         groups = components(edges, stages, f"{name}-groups")
-        told = of.select("key", "id", "weight").join(groups, "id", "left").select("key", "id", "weight", F.coalesce("component", "id").alias("c"))
+        told = of.select("key", "id", "weight").join(grown(groups), "id", "left").select("key", "id", "weight", F.coalesce("component", "id").alias("c"))
         split = told.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).filter("lo < hi").select("key")
-        return stages.write(told.join(split, "key"), name)
+        return stages.write(told.join(grown(split), "key"), name)
 
     weight = multi.groupBy("id").agg(F.sum("size").alias("weight"))  # who shares most entries with most others stands in the middle of a group
-    told = stages.write(multi.select("key", "id").join(weight, "id").withColumn("c", F.col("id")), "told-0")
+    told = stages.write(multi.select("key", "id").join(grown(weight), "id").withColumn("c", F.col("id")), "told-0")
     tried, edges = None, None
     for k in range(spec.rounds):
         pairs = stars(told, -F.col("weight") if k == 0 else F.xxhash64("key", "id", F.lit(k)), f"stars-{k}")

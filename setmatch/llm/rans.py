@@ -13,7 +13,7 @@ from functools import cached_property
 
 import numpy as np
 
-LANES, EVERY = 1024, 128
+LANES, EVERY = 1024, 256
 MAGIC = b"rAN1"
 HEAD = struct.Struct("<4sBIIIIIII")  # magic, precision, tokens, documents, steps, checkpoints, words, crc of the words, crc of the ids
 LOW, WORD = np.uint64(1 << 31), np.uint64(32)

@@ -36,7 +36,8 @@ ODD = r"[^\x{00}-\x{24F}\x{400}-\x{481}\x{2010}-\x{2027}\x{20AC}\x{3041}-\x{3096
 LETTERS = {b: 0x100 + k for k, b in enumerate(sorted({*range(256)} - {*PLAIN_BYTES}))}
 NULL_ID = -(1 << 63)
 BLOCK, GROUP = 1 << 20, 1 << 22  # tokens in a block and in a group, before whole documents
-AT_ONCE = 12_000_000  # bytes of text encoded together
+AT_ONCE = 16_000_000  # bytes of text encoded together
+PIECES = 140_000_000  # bytes of remembered pieces, about
 
 
 @lru_cache(1)
@@ -56,7 +57,7 @@ def piece_encoder(path: str) -> Pieces:
         """The library's merges alone: the pieces are cut already and written in the vocabulary's characters."""
         return ragged([[t.id for t in tokenize(x.encode().decode("latin-1").translate(LETTERS))] for x in pieces])
 
-    return Pieces(PATTERN, encode_pieces, encode, ODD)
+    return Pieces(PATTERN, encode_pieces, encode, ODD, PIECES)
 
 
 def pack(docs: list[tuple[int, np.ndarray]], block: int) -> tuple[bytes, list[tuple[int, bytes]]]:
