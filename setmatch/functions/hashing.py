@@ -21,11 +21,6 @@ def wire_hash(item: Column, key: str = "k", bits: int = 32) -> Column:
     return value.bitwiseAND(F.lit((1 << bits) - 1)) if bits % 4 else value
 
 
-def fast_wire_hash(item: Column, seed: int = 1, bits: int = 32) -> Column:
-    """A cheaper unkeyed family for benches."""
-    return F.xxhash64(item, F.lit(seed)).bitwiseAND(F.lit((1 << bits) - 1))
-
-
 def raw_indices(wire: Column, k: int) -> Column:
     """Second hash, made at the broker from the wire value alone: ``k`` numbers of 40 bits, six to a digest."""
     parts = []

@@ -120,7 +120,7 @@ class FilterSpec:
     n_hat: int = 1
     sites: int = 1
     sizing: str = "nested"  # or "plain"
-    rounding: str = "log"
+    rounding: str = "log"  # nearest in ratio: linear ``nearest`` takes 24,000 items to 16,384, and its filters overfill
     factor: int = 1  # 2: twice the power of two
     pow2_sites: bool = False
     wire_bits: int = 32

@@ -21,10 +21,14 @@ BROADCAST_ROWS = BROADCAST_BYTES // ROW_BYTES
 
 
 def pure_compare(filters: DataFrame, k: int) -> DataFrame:
-    """``a, b, common_bits, suspect`` for all pairs of sites; only pairs are known, never items."""
-    a = filters.select(F.col("site").alias("a"), "word", F.col("bits").alias("x"))
-    b = filters.select(F.col("site").alias("b"), "word", F.col("bits").alias("y"))
-    both = a.join(b, "word").filter("a < b").groupBy("a", "b").agg(F.sum(F.bit_count(F.col("x").bitwiseAND(F.col("y")))).cast("bigint").alias("common_bits"))
+    """``a, b, common_bits, suspect`` for all pairs of sites; only pairs are known, never items.
+
+    A word's row holds that word of every site, as many as there are sites; pairs are formed and summed inside it, so one
+    shuffle carries words and the next sums.
+    """
+    lists = filters.groupBy("word").agg(F.sort_array(F.collect_list(F.struct("site", "bits"))).alias("held")).filter(F.size("held") > 1)
+    each = lists.select("held", F.posexplode("held").alias("i", "x")).select("x", F.explode(F.slice("held", F.col("i") + 2, F.size("held"))).alias("y"))
+    both = each.groupBy(F.col("x.site").alias("a"), F.col("y.site").alias("b")).agg(F.sum(F.bit_count(F.col("x.bits").bitwiseAND(F.col("y.bits")))).cast("bigint").alias("common_bits"))
     return both.withColumn("suspect", F.col("common_bits") >= k)
 
 

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import wire_hash
 from ..functions.sizing import FilterSpec
+from ..sources.shared import shared_dir
 
 
 def canonical(*parts: Column) -> Column:
@@ -24,6 +27,13 @@ def wires(members: DataFrame, spec: FilterSpec) -> DataFrame:
     return members.select("site", wire_hash(F.col("item"), spec.key, spec.wire_bits).alias("wire")).distinct()
 
 
+def staged(wires: DataFrame) -> DataFrame:
+    """The same rows written once to the shared folder: the numbers, slices, master and items of a method all begin with them."""
+    path = f"{shared_dir(wires.sparkSession)}/wires-{uuid.uuid4().hex}"
+    wires.write.mode("overwrite").parquet(path)
+    return wires.sparkSession.read.schema(wires.schema).parquet(path)
+
+
 def plan_spec(members: DataFrame, **options) -> FilterSpec:
     """Estimates n per site (``n_hat``: avg, max or a number) and counts the sites: one row to the driver."""
     n_hat = options.pop("n_hat", "avg")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 
 from ..functions.sizing import FilterSpec
 from ..operators import bloom, exact, notify
-from ..operators.watchset import plan_spec, wires
+from ..operators.watchset import plan_spec, staged, wires
 
 
 def choose(spec: FilterSpec, limit: int = bloom.BROADCAST_ROWS) -> str:
@@ -30,7 +30,7 @@ class Engine:
 
     def match(self, members: DataFrame, method: str = "two_stage", mode: str = "shared", strategy: str = "auto", detail: str | None = None) -> DataFrame:
         spec = self.spec or plan_spec(members, sizing="plain" if method == "hybrid" else "nested")
-        values = wires(members, spec)
+        values = staged(wires(members, spec))
         strategy = choose(spec) if strategy == "auto" else strategy
         if method == "plain":
             found = exact.plain_match(values)

@@ -11,7 +11,7 @@ from . import workloads as W
 from .functions import sizing as Z
 from .functions.hashing import raw_indices, wire_hash
 from .operators import aging, bloom, exact, filters, notify
-from .operators.watchset import arrival, plan_spec, wires
+from .operators.watchset import arrival, plan_spec, staged, wires
 from .sources.tables import load
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -77,13 +77,13 @@ TWO = f"lft AS MATERIALIZED ({left('f < l')}), two AS ({hits(NOT_SELF, 'lft')})"
 def w3(spark, sf_dir, **options):
     members = W.sixteen(spark, sf_dir)
     spec = plan_spec(members, **options)
-    return wires(members, spec), spec
+    return staged(wires(members, spec)), spec
 
 
 def w2(spark, sf_dir, **options):
     members = W.moderate(spark, sf_dir)
     spec = plan_spec(members, **options)
-    return wires(members, spec), spec
+    return staged(wires(members, spec)), spec
 
 
 # Building blocks
