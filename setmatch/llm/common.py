@@ -143,17 +143,10 @@ class PublicHashes(WordHashes):
 
 
 class SecretHashes(WordHashes):
-    """The same under a key, so that nobody can write words that collide."""
+    """The same under a secret seed, so that words that collide cannot be written in advance."""
 
-    def __init__(self, key: bytes, most: int = 400_000):
-        super().__init__(0, most)
-        self.key = key
-
-    def __missing__(self, word: bytes) -> int:
-        value = int.from_bytes(hashlib.blake2b(word, digest_size=8, key=self.key).digest(), "little")
-        if len(self) < self.most:
-            self[word] = value
-        return value
+    def __init__(self, key: bytes, most: int = 300_000):
+        super().__init__(int.from_bytes(key[:8], "little"), most)
 
 
 K1, K2, K3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xC2B2AE3D27D4EB4F)

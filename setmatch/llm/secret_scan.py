@@ -34,8 +34,8 @@ NAMED = rf"(?<=(?i:{TELLING.replace(' ', '|')})[\"']?\s{{0,2}}[:=]\s{{0,2}}[\"']
 SIGNED = rf"{KEY}*+[!@#$%^&*?~]"  # a value with other signs than a key's
 #: A candidate (fixed value): a whole run of key characters, its leading punctuation left out; where they are named, short ones and ones with other signs too.
 CANDIDATE = (
-    rf"(?:(?<!{KEY})(?!(?i:{TELLING.replace(' ', '|')})[=:]{SIGNED}[^\s\"'<>])[_=\-.]*+|{NAMED})"
-    rf"({NAMED}(?={SIGNED})[^\s\"'<>]{{6,}}+|[A-Za-z0-9+/]{KEY}{{11,}}+|{NAMED}[A-Za-z0-9+/]{KEY}{{5,10}}+)"
+    rf"(?:(?<!{KEY})(?!(?i:{TELLING.replace(' ', '|')})[=:]{SIGNED}[^\s\"'<>])[_=\-.]*+|(?<==))"
+    rf"([A-Za-z0-9+/]{KEY}{{11,}}+(?![!@#$%^&*?~][^\s\"'<>])|(?={SIGNED}){NAMED}[^\s\"'<>]{{6,}}+|[A-Za-z0-9+/]{KEY}{{11,}}+|(?=[A-Za-z0-9+/]{KEY}{{5}}){NAMED}[A-Za-z0-9+/]{KEY}{{5,10}}+)"
 )
 PLAIN = "the and ing ion ent tion ment ver for with that this from data file user name list item test main index config example value number string"
 
