@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from setmatch.functions import sizing as Z
 from setmatch.functions.hashing import index_array, raw_indices
-from setmatch.operators import aging, round_blocks
+from setmatch.operators import aging, filters, round_blocks
 
 
 def test_index_array(spark):
@@ -34,3 +34,11 @@ def test_rounds_in_blocks(spark, sites, policy):
     assert sum(v[2] for v in want.values()) and sum(v[3] for v in want.values())
     got = round_blocks.measures(spark.createDataFrame(spans, "site string, wire bigint, first int, last int"), policy, rows=200, block=3, piece=64)
     assert {r[0]: tuple(r)[1:] for r in got.select("round", *round_blocks.COUNTS).collect()} == want
+
+
+def test_dense_is_one_sort(spark):
+    """All words of a filter of 2**24 bits with every second word set: words are not looked up one by one in a list of words."""
+    n = 1 << 18
+    words = spark.range(0, n, 2).select(F.lit("a").alias("site"), F.col("id").cast("int").alias("word"), (F.col("id") + 1).alias("bits"))
+    got = filters.dense(words, 64 * n, "site").first()
+    assert got.site == "a" and got.words[::2] == [w + 1 for w in range(0, n, 2)] and not any(got.words[1::2]) and len(got.words) == n
