@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from setmatch.functions import sizing as Z
 from setmatch.functions.hashing import index_array, raw_indices
-from setmatch.operators import aging, filters, round_blocks
+from setmatch.operators import aging, filters, round_blocks, sliced_counts
 
 
 def test_index_array(spark):
@@ -42,3 +42,23 @@ def test_dense_is_one_sort(spark):
     words = spark.range(0, n, 2).select(F.lit("a").alias("site"), F.col("id").cast("int").alias("word"), (F.col("id") + 1).alias("bits"))
     got = filters.dense(words, 64 * n, "site").first()
     assert got.site == "a" and got.words[::2] == [w + 1 for w in range(0, n, 2)] and not any(got.words[1::2]) and len(got.words) == n
+
+
+@pytest.mark.parametrize("sites", [3, 8, 130])
+def test_holders_are_counted_on_slices(spark, sites):
+    """Counts by hand; blocks of 8 sites and of all, values in several slices, sizes that are no whole bytes."""
+    import hashlib
+
+    rng = random.Random(sites)
+    rows = sorted({(s, rng.randrange(400)) for s in range(sites) for _ in range(12)})
+    values = spark.createDataFrame(rows, "seq int, wire bigint")
+    asked = values.select("wire").distinct()
+    bits = lambda w, m, k: {int(hashlib.sha256(f"{w}{':1' if i > 5 else ''}".encode()).hexdigest()[10 * (i % 6) :][:10], 16) % m for i in range(k)}
+    for k, sizes in ((6, [101]), (7, [68, 101, 203])):
+        held = [[set().union(*(bits(w, m, k) for s, w in rows if s == own)) for own in range(sites)] for m in sizes]
+        want = {w: [sum(bits(w, m, k) <= h for h in have) for m, have in zip(sizes, held, strict=True)] for _, w in rows}
+        for small in ({"rows": 50, "table_bytes": 1}, {}):
+            got = sliced_counts.holders(values, asked, sites, sizes[:1], k, each=True, **small)
+            assert {r.wire: r.n for r in got.collect()} == {w: n[0] for w, n in want.items()}
+            got = sliced_counts.holders(values, asked, sites, sizes, k, **small)
+            assert {r["size"]: r.n for r in got.collect()} == {t: sum(n[t] for n in want.values()) for t in range(len(sizes))}
