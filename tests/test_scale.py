@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from setmatch.functions import sizing as Z
 from setmatch.functions.hashing import index_array, raw_indices
-from setmatch.operators import aging, filters, round_blocks, sliced_counts
+from setmatch.operators import aging, bloom, filters, round_blocks, sliced_counts
 
 
 def test_index_array(spark):
@@ -62,3 +62,18 @@ def test_holders_are_counted_on_slices(spark, sites):
             assert {r.wire: r.n for r in got.collect()} == {w: n[0] for w, n in want.items()}
             got = sliced_counts.holders(values, asked, sites, sizes, k, **small)
             assert {r["size"]: r.n for r in got.collect()} == {t: sum(n[t] for n in want.values()) for t in range(len(sizes))}
+
+
+@pytest.mark.parametrize("m", [1 << 12, 1 << 44])
+def test_sparse_pairs_past_forty_bits(spark, m):
+    """Common bits by hand, with 70 sites; filters past 2**37 bits take indices of 60 bits."""
+    import hashlib
+
+    assert Z.unconfusable_bits(1_500_000, 6) == 1 << 44
+    rng, each = random.Random(5), (6, 10) if m <= 1 << 37 else (4, 15)
+    rows = sorted({(f"s{s:02}", rng.randrange(500)) for s in range(70) for _ in range(9)})
+    bits = lambda w: {int(hashlib.sha256(f"{w}{f':{i // each[0]}' if i >= each[0] else ''}".encode()).hexdigest()[each[1] * (i % each[0]) :][: each[1]], 16) % m for i in range(6)}
+    held = {s: set().union(*(bits(w) for t, w in rows if t == s)) for s, _ in rows}
+    want = {(a, b): n for a in held for b in held if a < b and (n := len(held[a] & held[b]))}
+    got = bloom.pure_compare_sparse(spark.createDataFrame(rows, "site string, wire bigint"), m, Z.FilterSpec(sites=70))
+    assert {(r.a, r.b): r.common_bits for r in got.collect()} == want and want
