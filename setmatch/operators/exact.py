@@ -66,6 +66,16 @@ def trusted_route(members: DataFrame, policy: DataFrame) -> DataFrame:
     return each.select("publisher", F.explode(F.array_intersect("sites", "allowed")).alias("subscriber"), "item").filter("publisher <> subscriber")
 
 
+def ordered_pairs(members: DataFrame) -> DataFrame:
+    """The pairs of :func:`brute_force` at any size: rows are put in order by item, and only neighbours of one item are compared.
+
+    The order is dealt to tasks by ranges of items; no item is in two of them.
+    """
+    held = members.repartitionByRange("item").groupBy("item").agg(F.sort_array(F.collect_set("site")).alias("held")).filter(F.size("held") > 1)
+    each = held.select("item", "held", F.posexplode("held").alias("i", "a"))
+    return each.select("a", F.explode(F.slice("held", F.col("i") + 2, F.size("held"))).alias("b"), "item")
+
+
 def brute_force(members: DataFrame) -> DataFrame:
     """Every row against every other without any hash; a baseline for small inputs alone."""
     a, b = members.select(F.col("site").alias("a"), F.col("item").alias("x")), members.select(F.col("site").alias("b"), F.col("item").alias("y"))

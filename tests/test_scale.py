@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from setmatch.functions import sizing as Z
 from setmatch.functions.hashing import index_array, raw_indices
-from setmatch.operators import aging, bloom, filters, round_blocks, sliced_counts
+from setmatch.operators import aging, bloom, exact, filters, round_blocks, sliced_counts
 
 
 def test_index_array(spark):
@@ -77,3 +77,12 @@ def test_sparse_pairs_past_forty_bits(spark, m):
     want = {(a, b): n for a in held for b in held if a < b and (n := len(held[a] & held[b]))}
     got = bloom.pure_compare_sparse(spark.createDataFrame(rows, "site string, wire bigint"), m, Z.FilterSpec(sites=70))
     assert {(r.a, r.b): r.common_bits for r in got.collect()} == want and want
+
+
+def test_pairs_in_order(spark):
+    """The same as all against all; and of 60,000 rows, whose pairs are 1.8e9, in seconds."""
+    rows = sorted({(f"s{i % 7}", str(i * i % 97)) for i in range(400)} | {("s1", ""), ("s2", ""), ("s3", "9"), ("s3", "99")})
+    members = spark.createDataFrame(rows, "site string, item string")
+    assert sorted(map(tuple, exact.ordered_pairs(members).collect())) == sorted(map(tuple, exact.brute_force(members).collect()))
+    many = spark.range(60_000).select(F.concat(F.lit("s"), (F.col("id") % 3).cast("string")).alias("site"), F.floor(F.col("id") / 3).cast("string").alias("item"))
+    assert exact.ordered_pairs(many).count() == 60_000
