@@ -7,7 +7,7 @@ import setmatch.op_queries  # noqa: F401
 from setmatch import queries
 
 SF = "/root/testdata/sf0.001"
-NAMES = """generated_match sizing_fpr_grid sizing_best_k sizing_pure_limit sizing_rehash_bits sizing_memory_table sizing_least_k sizing_common_bits sizing_chances"""
+NAMES = """generated_match sizing_fpr_grid sizing_best_k sizing_pure_limit sizing_rehash_bits sizing_memory_table sizing_least_k sizing_common_bits sizing_chances op_sql_fpr"""
 
 
 @pytest.fixture(scope="module")
