@@ -36,6 +36,18 @@ def test_rounds_in_blocks(spark, sites, policy):
     assert {r[0]: tuple(r)[1:] for r in got.select("round", *round_blocks.COUNTS).collect()} == want
 
 
+def test_rounds_in_wide_blocks(spark):
+    """A task holds more rounds than a byte has bits, over the end of a word, and each task's work is a partition of its own."""
+    rng = random.Random(5)
+    spans = spark.createDataFrame([(f"s{rng.randrange(4)}", rng.randrange(300), r, r + 11) for r in (*range(50, 80), 95) for _ in range(12)], "site string, wire bigint, first int, last int")
+    rows = lambda **to: sorted(map(tuple, round_blocks.measures(spans, aging.Policy("timer", 3), piece=64, **to).collect()))
+    want = rows(block=4)
+    assert len(want) == 53 and sum(r[4] for r in want) and rows(block=24) == want and rows(block=60, rows=100) == want
+    labels = round_blocks._spread(spark, 11)
+    dealt = spark.createDataFrame([(x,) for x in labels], "key int").repartition(11, "key").select(F.spark_partition_id().alias("p"))
+    assert len(set(labels)) == dealt.distinct().count() == 11
+
+
 def test_dense_is_one_sort(spark):
     """All words of a filter of 2**24 bits with every second word set: words are not looked up one by one in a list of words."""
     n = 1 << 18
