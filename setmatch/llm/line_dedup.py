@@ -1,11 +1,14 @@
 """Line dedup by content-defined chunks of lines; DataFrame functions only.
 
-Every line that holds a word is a boundary: a chunk runs from such a line to the next one (blank lines between them
-belong to it), and neighbouring chunks share a line. A boundary thus depends on its own line alone, and a passage of two
-worded lines or more is found wherever it stands. Chunks whose hash occurs more than once in the corpus are compared by
-SHA-256 digests of their bytes; the lines of every chunk but the first of its kind (least doc_id, then position) are
-removed. A line is only removed where an equal line stands earlier, so the first of each line always stays. Counting is
-a partial aggregation on the hash; texts travel once, to be cut.
+A worded line (one that holds a word) ends a chunk where the rolling hash of it and the ``span - 1`` worded lines before
+is 0 modulo ``divisor``, so a boundary depends on nearby lines alone and an inserted line moves at most a few of them.
+Neighbouring chunks share their boundary line, so two neighbouring worded lines, with what blank lines are between them,
+lie in one chunk. Chunks whose hash occurs more than once in the corpus are compared by their bytes, and all but the first
+of its kind (least doc_id, then position) are removed. A passage that is shorter than its chunks, or that stands
+among other lines, is found in a second round: the chunks that stay are cut at every worded line, and these least chunks
+go the same way. The first of each of them stands in a chunk that stays, so every repeated passage of two worded lines or
+more is found wherever it stands, and a line is only removed where an equal line stands earlier. Counting is a
+partial aggregation on the hash; bytes are only brought for chunks whose hash repeats.
 
 Defined cases: a null text stays null and takes no part; the empty text has no chunk; a row is known by
 doc_id and the hash of its text, so rows that repeat both are one document and are treated alike, and a null doc_id
@@ -19,6 +22,9 @@ from pyspark.sql import functions as F
 
 from .common import NULL_ID, Stages
 
+SPAN, DIVISOR = 3, 4
+PRIME, BASE = (1 << 31) - 1, 1_103_515_245  # products of two numbers below PRIME are longs
+
 
 def lines_of(text: Column) -> Column:
     return F.split(F.coalesce(text, F.lit("")), "\n", -1)
@@ -36,31 +42,75 @@ def with_chunks(rows: DataFrame, text: str) -> DataFrame:
     return worded.withColumn("bounds", chunk_bounds(F.col("worded")))
 
 
-def chunk_text(bound: Column) -> Column:
-    return F.array_join(F.slice(F.col("lines"), bound["a"] + 1, bound["b"] - bound["a"] + 1), "\n")
+def rolling(hashes: str, span: int) -> Column:
+    """At each place of a column of numbers below PRIME the rolling hash of the last ``span``, fewer at the start."""
+    term = lambda i, d: F.pmod(F.coalesce(F.get(F.col(hashes), i - d), F.lit(0).cast("long")) * F.lit(pow(BASE, d, PRIME)), F.lit(PRIME))
+    return F.transform(hashes, lambda h, i: F.pmod(sum((term(i, d) for d in range(1, span)), h), F.lit(PRIME)))
 
 
-def removed_chunks(held: DataFrame) -> DataFrame:
-    """``id, tid, gone``: the chunk numbers to remove from each document. ``held``: row, id, tid.
+def with_spans(split: DataFrame, span: int = SPAN, divisor: int = DIVISOR) -> DataFrame:
+    """Adds ``spans``, (a, b) for each chunk: its first and last worded line, as numbers in ``worded``.
 
-    Hashes that occur again and the first place of each digest are written before the joins with them, so that a chunk which
-    a third of all rows holds can be dealt to several tasks.
+    What a lambda asks for is a column of its own, as it would be made anew for each element.
     """
+    last = F.size("worded") - 1
+    hashed = split.withColumn("hashes", F.transform("worded", lambda i: F.pmod(F.xxhash64(F.get(F.col("lines"), i)), F.lit(PRIME))))
+    ends = F.filter(F.transform(rolling("hashes", span), lambda x, i: F.when((x % divisor == 0) & (i >= span - 1), i)), lambda i: i.isNotNull())
+    marked = hashed.withColumn("marks", F.concat(F.array(F.lit(0)), F.array_except(ends, F.array(last)), F.array(last)))
+    pairs = F.transform(F.slice("marks", 1, F.size("marks") - 1), lambda a, k: F.struct(a.alias("a"), F.get(F.col("marks"), k + 1).alias("b")))
+    return marked.withColumn("spans", F.when(last > 0, pairs)).drop("hashes", "marks")
+
+
+def chunk_text(a: Column, b: Column) -> Column:
+    """The lines from worded line ``a`` to worded line ``b``."""
+    first = F.get("worded", a)
+    return F.array_join(F.slice(F.col("lines"), first + 1, F.get("worded", b) - first + 1), "\n")
+
+
+def key_of(chunk: Column) -> Column:
+    """What chunks are counted by; whether they are equal is seen from their bytes."""
+    return F.xxhash64(chunk)
+
+
+def later_copies(stages: Stages, texts: DataFrame, chunks: DataFrame, name: str) -> DataFrame:
+    """``id, tid, a, b``: the chunks before which an equal one stands. ``texts``: id, tid, text; ``chunks``: id, tid, a, b, key.
+
+    Hashes that occur again and the first place of each chunk are written before the joins with them, so that a chunk which
+    a third of all rows holds can be dealt to several tasks. All sides grow with the corpus, so they are joined alike at every size.
+    """
+    again = stages.write(chunks.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("key"), f"{name}_again")
+    wanted = stages.write(chunks.join(again.hint("merge"), "key", "left_semi").groupBy("id", "tid").agg(F.collect_set(F.struct("a", "b")).alias("spans")), f"{name}_wanted")
+    split = with_chunks(texts.join(wanted.hint("merge"), ["id", "tid"]), "text")
+    asked = stages.write(split.select("id", "tid", F.explode(F.transform("spans", lambda s: F.struct(s["a"].alias("a"), s["b"].alias("b"), chunk_text(s["a"], s["b"]).alias("chunk")))).alias("c")).select("id", "tid", "c.*"), f"{name}_asked")
+    place = F.struct("id", "tid", "a")
+    first = stages.write(asked.groupBy("chunk").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).filter("n > 1").select("chunk", "first"), f"{name}_first")
+    later = stages.write(asked.join(first.hint("merge"), "chunk").filter(place != F.col("first")).select("id", "tid", "a", "b").distinct(), f"{name}_later")
+    for done in ("again", "wanted", "asked", "first"):
+        stages.drop(f"{name}_{done}")
+    return later
+
+
+def removed_chunks(held: DataFrame) -> DataFrame:
+    """``id, tid, gone``: the numbers of the least chunks to remove from each document. ``held``: row, id, tid."""
     stages = Stages(held.sparkSession, "lines")
-    chunked = with_chunks(held.select("id", "tid", F.col("row.text").alias("text")), "text")
-    chunks = chunked.select("id", "tid", F.posexplode(F.transform("bounds", chunk_text)).alias("no", "chunk"))
-    again = stages.write(chunks.select(F.xxhash64("chunk").alias("key")).groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("key"), "again")
-    rows = chunks.select("id", "tid", "no", F.xxhash64("chunk").alias("key"), F.unhex(F.sha2(F.col("chunk").cast("binary"), 256)).alias("digest"))
-    asked = stages.write(rows.join(again, "key", "left_semi").select("id", "tid", "no", "digest"), "asked")
-    place = F.struct("id", "tid", "no")
-    first = stages.write(asked.groupBy("digest").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("first")).filter("n > 1").select("digest", "first"), "first")
-    return asked.join(first, "digest").filter(place != F.col("first")).groupBy("id", "tid").agg(F.collect_set("no").alias("gone"))
+    texts = held.select("id", "tid", F.col("row.text").alias("text"))
+    least = lambda a, b: F.transform(F.sequence(a, b - 1), lambda k: key_of(chunk_text(k, k + 1)))
+    keyed = F.transform("spans", lambda s: F.struct(s["a"].alias("a"), s["b"].alias("b"), key_of(chunk_text(s["a"], s["b"])).alias("key"), least(s["a"], s["b"]).alias("least")))
+    chunks = stages.write(with_spans(with_chunks(texts, "text")).select("id", "tid", F.explode(keyed).alias("c")).select("id", "tid", "c.*"), "chunks")
+    whole = later_copies(stages, texts, chunks.select("id", "tid", "a", "b", "key"), "whole")
+    stay = chunks.join(whole.hint("merge"), ["id", "tid", "a"], "left_anti").select("id", "tid", "a", F.posexplode("least").alias("k", "key"))
+    parts = later_copies(stages, texts, stay.select("id", "tid", (F.col("a") + F.col("k")).alias("a"), (F.col("a") + F.col("k") + 1).alias("b"), "key"), "parts")
+    both = whole.select("id", "tid", F.explode(F.sequence("a", F.col("b") - 1)).alias("no")).unionByName(parts.select("id", "tid", F.col("a").alias("no")))
+    gone = stages.write(both.groupBy("id", "tid").agg(F.collect_set("no").alias("gone")), "gone")
+    for done in ("chunks", "whole_later", "parts_later"):
+        stages.drop(done)
+    return gone
 
 
 def remove_chunks(docs: DataFrame) -> DataFrame:
     """``row`` (the document as it was), ``kept`` (its text without removed chunks), ``n_lines, n_chunks, n_removed, n_removed_lines``."""
     held = docs.select(F.struct(*(docs[c] for c in docs.columns)).alias("row")).select("row", F.coalesce(F.col("row.doc_id").cast("long"), F.lit(NULL_ID)).alias("id"), F.coalesce(F.xxhash64("row.text"), F.lit(0)).alias("tid"))
-    split = with_chunks(held.join(removed_chunks(held), ["id", "tid"], "left").withColumn("text", F.col("row.text")), "text")
+    split = with_chunks(held.join(removed_chunks(held).hint("merge"), ["id", "tid"], "left").withColumn("text", F.col("row.text")), "text")
     lost = F.array_distinct(F.flatten(F.transform("gone", lambda k: F.sequence(F.get("bounds", k)["a"], F.get("bounds", k)["b"]))))
     cut = split.withColumn("lost", lost)
     stay = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "lost")
